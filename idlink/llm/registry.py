@@ -5,7 +5,7 @@ from __future__ import annotations
 from idlink import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from idlink.llm import byte_bpe, quality_rules
+from idlink.llm import byte_bpe, quality_rules, sharding, url_cascade
 from idlink.llm.common import table
 
 
@@ -13,13 +13,41 @@ def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.encoded(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+BLOCK, ALLOW = ["net/", "example.com/de/"], ["example.net/en/", "org/fr/"]
+
+
+def op4_url_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_cascade.judged(table(spark, sf_dir, "pages"), BLOCK, ALLOW)
+
+
+OP4_SQL = r"""
+WITH parts AS (
+  SELECT page_id,
+         translate(regexp_extract(coalesce(url, ''), '(?s)^.*?://([^/?#]*)([^?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+         regexp_extract(coalesce(url, ''), '(?s)^.*?://([^/?#]*)([^?#]*)', 2) AS path
+  FROM pages),
+rules(rule, rule_host, rule_path, rule_verdict) AS (
+  VALUES ('net/', 'net', '/', 'block'), ('example.com/de/', 'example.com', '/de/', 'block'),
+         ('example.net/en/', 'example.net', '/en/', 'allow'), ('org/fr/', 'org', '/fr/', 'allow')),
+fits AS (
+  SELECT p.page_id, host, path, rule, rule_verdict,
+         row_number() OVER (PARTITION BY p.page_id, host, path ORDER BY length(rule) DESC NULLS LAST) AS place
+  FROM parts p LEFT JOIN rules r ON (host = rule_host OR ends_with(host, '.' || rule_host)) AND starts_with(path, rule_path))
+SELECT page_id, host, path, rule, coalesce(rule_verdict, 'allow') AS verdict FROM fits WHERE place = 1
+"""
+
+
+def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.sharded(table(spark, sf_dir, "documents"), 24)
+
+
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.scored(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
 def queries() -> dict:
-    return {"op1_byte_bpe": op1_byte_bpe, "op9_quality_rules": op9_quality_rules}
+    return {"op1_byte_bpe": op1_byte_bpe, "op4_url_cascade": op4_url_cascade, "op7_sharding": op7_sharding, "op9_quality_rules": op9_quality_rules}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op4_url_cascade": OP4_SQL}
