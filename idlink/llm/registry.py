@@ -5,7 +5,7 @@ from __future__ import annotations
 from idlink import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from idlink.llm import byte_bpe, quality_rules, sharding, url_cascade
+from idlink.llm import byte_bpe, language_models, quality_rules, sharding, url_cascade
 from idlink.llm.common import table
 
 
@@ -41,12 +41,16 @@ def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.sharded(table(spark, sf_dir, "documents"), 24)
 
 
+def op8_language_models(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_models.identified(table(spark, sf_dir, "documents"))
+
+
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.scored(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
 def queries() -> dict:
-    return {"op1_byte_bpe": op1_byte_bpe, "op4_url_cascade": op4_url_cascade, "op7_sharding": op7_sharding, "op9_quality_rules": op9_quality_rules}
+    return {"op1_byte_bpe": op1_byte_bpe, "op4_url_cascade": op4_url_cascade, "op7_sharding": op7_sharding, "op8_language_models": op8_language_models, "op9_quality_rules": op9_quality_rules}
 
 
 def oracle_sql() -> dict[str, str]:
