@@ -5,7 +5,7 @@ from __future__ import annotations
 from idlink import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from idlink.llm import byte_bpe, language_models, quality_rules, sharding, url_cascade
+from idlink.llm import byte_bpe, language_models, quality_rules, sharding, shingle_join, url_cascade
 from idlink.llm.common import table
 
 
@@ -37,6 +37,10 @@ SELECT page_id, host, path, rule, coalesce(rule_verdict, 'allow') AS verdict FRO
 """
 
 
+def op6_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shingle_join.linked(table(spark, sf_dir, "documents"), size=4, percent=85)
+
+
 def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.sharded(table(spark, sf_dir, "documents"), 24)
 
@@ -50,7 +54,7 @@ def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_byte_bpe": op1_byte_bpe, "op4_url_cascade": op4_url_cascade, "op7_sharding": op7_sharding, "op8_language_models": op8_language_models, "op9_quality_rules": op9_quality_rules}
+    return {"op1_byte_bpe": op1_byte_bpe, "op4_url_cascade": op4_url_cascade, "op6_shingle_join": op6_shingle_join, "op7_sharding": op7_sharding, "op8_language_models": op8_language_models, "op9_quality_rules": op9_quality_rules}
 
 
 def oracle_sql() -> dict[str, str]:
