@@ -31,8 +31,7 @@ def mixed(h: np.ndarray, salt: int = 0) -> np.ndarray:
 
 def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """The column's bytes end to end, a null text having none, and where each text starts and the last ends."""
-    column = column.cast(pa.large_string()).fill_null("")
-    column = pa.concat_arrays([column])
+    column = column.cast(pa.large_binary()).fill_null(b"")
     _, starts, data = column.buffers()
     at = np.frombuffer(starts, np.int64)[column.offset : column.offset + len(column) + 1] if len(column) else np.zeros(1, np.int64)
     raw = np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8)
