@@ -5,7 +5,7 @@ from __future__ import annotations
 from idlink import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from idlink.llm import byte_bpe, language_models, quality_rules, repeated_bytes, sharding, shingle_join, url_cascade
+from idlink.llm import byte_bpe, language_models, prefix_hashes, quality_rules, repeated_bytes, sharding, shingle_join, url_cascade
 from idlink.llm.common import table
 
 
@@ -53,12 +53,16 @@ def op8_language_models(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_models.identified(table(spark, sf_dir, "documents"))
 
 
+def op10_prefix_hashes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return prefix_hashes.fingerprinted(table(spark, sf_dir, "documents"))
+
+
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.scored(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
 def queries() -> dict:
-    return {"op1_byte_bpe": op1_byte_bpe, "op3_repeated_bytes": op3_repeated_bytes, "op4_url_cascade": op4_url_cascade, "op6_shingle_join": op6_shingle_join, "op7_sharding": op7_sharding, "op8_language_models": op8_language_models, "op9_quality_rules": op9_quality_rules}
+    return {"op1_byte_bpe": op1_byte_bpe, "op3_repeated_bytes": op3_repeated_bytes, "op4_url_cascade": op4_url_cascade, "op6_shingle_join": op6_shingle_join, "op7_sharding": op7_sharding, "op8_language_models": op8_language_models, "op9_quality_rules": op9_quality_rules, "op10_prefix_hashes": op10_prefix_hashes}
 
 
 def oracle_sql() -> dict[str, str]:
