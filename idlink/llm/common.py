@@ -7,9 +7,12 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from idlink.llm.hashed_words import mixed
+
 #: Text bytes that a Python worker handles at once.
 SLICE_BYTES = 4 << 20
 
@@ -43,7 +46,7 @@ def slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int =
         yield batch.slice(start)
 
 
-def by_slice(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], dict]], schema: str) -> DataFrame:
+def by_slice(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], dict]], schema: str, column: str = "text") -> DataFrame:
     """Run make()(slice), a dict of columns, over every slice of the rows of `df`, without a shuffle."""
     spark_schema = df.sparkSession.createDataFrame([], schema).schema
     from pyspark.sql.pandas.types import to_arrow_schema
@@ -52,7 +55,7 @@ def by_slice(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], dict]]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         work = make()
-        for batch in slices(batches):
+        for batch in slices(batches, column):
             out = work(batch)
             arrays = [c if isinstance(c := out[f.name], pa.Array) and c.type == f.type else pa.array(c, type=f.type) if not isinstance(c, pa.Array) else c.cast(f.type) for f in arrow]
             yield pa.RecordBatch.from_arrays(arrays, schema=arrow)
@@ -69,3 +72,61 @@ def checkpointed(df: DataFrame) -> DataFrame:
         folder = df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-")
         context.setCheckpointDir(folder)
     return df.checkpoint(eager=True)
+
+
+def packed(df: DataFrame) -> DataFrame:
+    """`df` with each text compressed, as `packed`: what a shuffle of whole texts has to carry."""
+    names = [c for c in df.columns if c != "text"]
+    kinds = dict(df.dtypes)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pack = zstandard.ZstdCompressor(level=1).compress
+        for b in slices(batches):
+            data = [None if t is None else pack(t) for t in b.column("text").cast(pa.binary()).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*(b.column(c) for c in names), pa.array(data, pa.binary())], names=[*names, "packed"])
+
+    return df.mapInArrow(run, ", ".join([*(f"`{c}` {kinds[c]}" for c in names), "packed binary"]))
+
+
+def unpacked(column: pa.Array) -> list[bytes]:
+    """The texts' bytes; none for a null."""
+    unpack = zstandard.ZstdDecompressor().decompress
+    return [b"" if data is None else unpack(data) for data in column.to_pylist()]
+
+
+def sifted(df: DataFrame, ids: DataFrame, column: str, most_bits: int = 1 << 26) -> DataFrame:
+    """Rows of `df` whose long `column` may be among `ids` (one long column): all that are, and few others.
+
+    The Bloom filter that the tasks get has `most_bits` bits at most whatever
+    the number of ids, so that it only saves work, and a join must follow.
+    """
+    name = ids.columns[0]
+    bits = int(min(most_bits, max(1 << 10, 12 * ids.count())))
+
+    def places(keys: np.ndarray) -> list[np.ndarray]:
+        h = mixed(keys.astype(np.int64).view(np.uint64), 41)
+        return [(h + np.uint64(i) * (mixed(h, 43) | np.uint64(1))) % np.uint64(bits) for i in range(4)]
+
+    def set_bits(batches):
+        words = np.zeros((bits >> 3) + 1, np.uint8)
+        for b in batches:
+            for p in places(np.asarray(b.column(0).drop_null())):
+                np.bitwise_or.at(words, p >> np.uint64(3), np.uint8(1) << (p & np.uint64(7)).astype(np.uint8))
+        at = np.flatnonzero(words)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(words[at], pa.int16())], names=["at", "word"])
+
+    rows = ids.select(F.col(name).cast("long").alias("id")).mapInArrow(set_bits, "at long, word short").groupBy("at").agg(F.bit_or("word").alias("word")).toArrow()
+    words = np.zeros((bits >> 3) + 1, np.uint8)
+    words[np.asarray(rows["at"])] = np.asarray(rows["word"]).astype(np.uint8)
+    shared = df.sparkSession.sparkContext.broadcast(words)
+
+    def sift(batches):
+        words = shared.value
+        for b in batches:
+            keys = b.column(column)
+            ok = np.ones(b.num_rows, bool)
+            for p in places(np.asarray(keys.fill_null(0))):
+                ok &= (words[p >> np.uint64(3)] >> (p & np.uint64(7)).astype(np.uint8)) & np.uint8(1) == 1
+            yield b.filter(pa.array(ok))
+
+    return df.mapInArrow(sift, df.schema)

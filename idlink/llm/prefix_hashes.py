@@ -19,6 +19,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from idlink.llm.common import packed, slices, unpacked
+
 #: Moduli and bases of the two hashes.
 MODULI, BASES = (2147483647, 2147483629), (1103515245, 1297531781)
 _FIRST = -(1 << 63)
@@ -103,7 +105,7 @@ def fingerprinted(docs: DataFrame, ranges: int | None = None) -> DataFrame:
 
     The next document is the one of the next smaller id, after the last the
     first.  A null text counts as empty; a null id comes after all others; rows
-    that repeat an id are taken in the order of their texts.  Equal texts have
+    that repeat an id are taken in one fixed order.  Equal texts have
     equal fingerprints, and two empty ones a likeness of 1.  Other columns are
     ignored; an empty table gives no rows.
     """
@@ -121,14 +123,14 @@ def fingerprinted(docs: DataFrame, ranges: int | None = None) -> DataFrame:
     own = F.struct(F.col("bucket").cast("int").alias("bucket"), F.lit(0).alias("guest"))
     dealt = rows.withColumn("to", F.explode(F.array_compact(F.array(own, F.when(extra.isNotNull(), F.struct(extra.cast("int").alias("bucket"), F.lit(1).alias("guest")))))))
     dealt = dealt.select("doc_id", "at", "text", F.col("to.bucket").alias("bucket"), F.col("to.guest").alias("guest"))
-    lined = dealt.repartition(parts, "bucket").sortWithinPartitions("bucket", "guest", F.desc("at"), "text")
+    lined = packed(dealt).repartition(parts, "bucket").sortWithinPartitions("bucket", "guest", F.desc("at"), "packed")
 
     def run(batches):
         held = None
-        for b in batches:
+        for b in slices(batches, "packed", 1 << 20):
             out = {k: [] for k in ("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next")}
-            for doc_id, text, bucket, guest in zip(*(b.column(c).to_pylist() for c in ("doc_id", "text", "bucket", "guest")), strict=True):
-                prefixes = None
+            for doc_id, text, bucket, guest in zip(b.column("doc_id").to_pylist(), unpacked(b.column("packed")), b.column("bucket").to_pylist(), b.column("guest").to_pylist(), strict=True):
+                text, prefixes = text.decode("utf-8", "surrogatepass"), None
                 if held is not None and held[2] == bucket:
                     own_id, own_text, _, own = held
                     prefixes = Prefixes(text)
