@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from idlink.llm.common import by_slice, checkpointed, slices
+from idlink.llm.common import by_slice, checkpointed, packed, slices, unpacked
 from idlink.llm.hashed_words import mixed, utf8
 from idlink.llm.suffix_order import ordered
 
@@ -228,10 +228,9 @@ def _bytes_of(joined: DataFrame, length: int) -> DataFrame:
     """The bytes of each open block of each text."""
 
     def run(batches):
-        for b in slices(batches, limit=SLICE):
+        for b in slices(batches, "packed", SLICE):
             out = {k: [] for k in ("key", "doc", "tag", "start", "count", "bytes")}
-            for text, doc, tag, found in zip(b.column("text").to_pylist(), b.column("doc").to_pylist(), b.column("tag").to_pylist(), b.column("open").to_pylist(), strict=True):
-                raw = text.encode()
+            for raw, doc, tag, found in zip(unpacked(b.column("packed")), b.column("doc").to_pylist(), b.column("tag").to_pylist(), b.column("open").to_pylist(), strict=True):
                 for block in found:
                     for k, v in (("key", block["key"]), ("doc", doc), ("tag", tag), ("start", block["start"]), ("count", block["count"]), ("bytes", raw[block["start"] : block["start"] + block["count"] + length - 1])):
                         out[k].append(v)
@@ -284,18 +283,18 @@ def deduplicated(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, extra:
     place = F.struct("start", "count")
     of_doc = checkpointed(found.groupBy("doc", "tag").agg(F.collect_list(F.when(F.col("settled"), place)).alias("settled"), F.collect_list(F.when(~F.col("settled"), F.struct("key", "start", "count"))).alias("open")))
 
-    whole = rows.repartition(*_width(rows), "doc", "tag")
-    opened = whole.select("doc", "tag", "text").join(of_doc.where(F.size("open") > 0).select("doc", "tag", "open"), ["doc", "tag"])
+    # both joins read one shuffle of the texts: the columns are alike, and those joined on never null
+    whole = packed(rows).withColumns({"doc": F.coalesce("doc", F.lit(0)), "tag": F.coalesce("tag", F.lit(0))}).repartition(*_width(rows), "doc", "tag")
+    opened = whole.join(of_doc.where(F.size("open") > 0).select("doc", "tag", "open"), ["doc", "tag"])
     later = compared(_bytes_of(opened, length), length).groupBy("doc", "tag").agg(F.collect_list(place).alias("later"))
     joined = whole.join(of_doc.select("doc", "tag", "settled"), ["doc", "tag"], "left").join(later, ["doc", "tag"], "left")
     ranges = F.concat(F.coalesce("settled", F.array()), F.coalesce("later", F.array()))
-    joined = joined.select("doc_id", "text", F.transform(ranges, lambda r: r["start"]).alias("starts"), F.transform(ranges, lambda r: r["count"]).alias("counts"), *(f"x_{c}" for c in extra))
+    joined = joined.select("doc_id", "packed", F.transform(ranges, lambda r: r["start"]).alias("starts"), F.transform(ranges, lambda r: r["count"]).alias("counts"), *(f"x_{c}" for c in extra))
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
             out: dict[str, list] = {k: [] for k in ("n_bytes", "n_removed", "n_spans", "kept_sha256", "kept")}
-            for text, starts, counts in zip(*(batch.column(c).to_pylist() for c in ("text", "starts", "counts")), strict=True):
-                raw = text.encode()
+            for raw, starts, counts in zip(unpacked(batch.column("packed")), batch.column("starts").to_pylist(), batch.column("counts").to_pylist(), strict=True):
                 kept, removed, spans = kept_bytes(raw, list(zip(starts, counts, strict=True)), length)
                 for k, v in (("n_bytes", len(raw)), ("n_removed", removed), ("n_spans", spans), ("kept_sha256", hashlib.sha256(kept).hexdigest())):
                     out[k].append(v)
@@ -307,7 +306,7 @@ def deduplicated(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, extra:
 
     kinds = dict(joined.dtypes)
     schema = ", ".join(["doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string", *["kept string"] * keep_text, *(f"x_{c} {kinds[f'x_{c}']}" for c in extra)])
-    return by_slice(joined, make, schema).withColumnsRenamed({f"x_{c}": c for c in extra})
+    return by_slice(joined, make, schema, "packed").withColumnsRenamed({f"x_{c}": c for c in extra})
 
 
 def _width(df: DataFrame) -> list[int]:
