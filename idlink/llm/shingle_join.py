@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from idlink.llm.common import by_slice, checkpointed, slices, texts
+from idlink.llm.common import by_slice, checkpointed, packed, sifted, slices, texts, unpacked
 from idlink.llm.components import components
 from idlink.llm.hashed_words import mixed, shingle_sets
 
@@ -29,7 +29,7 @@ SUMMARY, FREQUENT = 40_000, 100_000
 #: Nodes of a frequent shingle that one task compares at most, about.
 SALT_ROWS = 2_000
 #: Ranges of hashes whose sizes bound the overlap of two sets.
-RANGES = 16
+RANGES = 128
 
 
 def frequent(docs: DataFrame, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -83,7 +83,7 @@ def nodes(docs: DataFrame, size: int, percent: int) -> DataFrame:
                 out["n"].append(n)
                 out["sig1"].append(int(mixed(h, 11).sum().view(np.int64)) if n else 0)
                 out["sig2"].append(int(mixed(h, 13).sum().view(np.int64)) if n else 0)
-                out["ranges"].append(np.bincount((h >> np.uint64(60)).astype(np.int64), minlength=RANGES).astype(np.int32))
+                out["ranges"].append(np.bincount((h >> np.uint64(64 - 7)).astype(np.int64), minlength=RANGES).clip(max=32767).astype(np.int16))
                 out["prefix"].append(h[order].view(np.int64))
                 parts = -(-count[order] // SALT_ROWS)
                 out["salts"].append(np.where(parts > 1, (doc_id or 0) * 2654435761 % 1_000_003 % np.maximum(1, parts), -1).astype(np.int32))
@@ -91,7 +91,7 @@ def nodes(docs: DataFrame, size: int, percent: int) -> DataFrame:
 
         return work
 
-    return by_slice(docs, make, "doc_id long, n int, sig1 long, sig2 long, ranges array<int>, prefix array<long>, salts array<int>")
+    return by_slice(docs, make, "doc_id long, n int, sig1 long, sig2 long, ranges array<smallint>, prefix array<long>, salts array<int>")
 
 
 def _overlap(percent: int, a, b):
@@ -103,20 +103,20 @@ def _filtered(pairs: DataFrame, info: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) that the length filter and the suffix filter (overlap by hash range) let pass."""
     side = lambda c: info.select(F.col("doc_id").alias(c), F.col("n").alias(f"n_{c}"), F.col("ranges").alias(f"r_{c}"))
     both = pairs.join(side("a"), "a").join(side("b"), "b")
-    common = F.aggregate(F.zip_with("r_a", "r_b", lambda x, y: F.least(x, y)), F.lit(0), lambda s, x: s + x)
+    common = F.aggregate(F.zip_with("r_a", "r_b", lambda x, y: F.least(x, y)), F.lit(0), lambda s, x: s + F.when(x == 32767, F.lit(1 << 24)).otherwise(x))
     return both.where((100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b")) & (common >= _overlap(percent, F.col("n_a"), F.col("n_b")))).select("a", "b").distinct()
 
 
 def verified(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
     """The pairs (a, b) whose texts' whole sets are similar enough."""
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    chosen = docs.join(wanted, "doc_id", "left_semi")
-    both = pairs.join(chosen.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b").join(chosen.select(F.col("doc_id").alias("a"), F.col("text").alias("text")), "a")
+    wanted = checkpointed(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
+    chosen = packed(sifted(docs, wanted, "doc_id"))
+    both = pairs.join(chosen.select(F.col("doc_id").alias("b"), F.col("packed").alias("packed_b")), "b").join(chosen.select(F.col("doc_id").alias("a"), "packed"), "a")
 
     def check(batches):
-        for b in slices(batches, limit=SLICE):
-            for b in slices([b], "text_b", SLICE):
-                left, right = shingle_sets(b.column("text"), size), shingle_sets(b.column("text_b"), size)
+        for b in slices(batches, "packed", SLICE):
+            for b in slices([b], "packed_b", SLICE):
+                left, right = (shingle_sets(pa.array(unpacked(b.column(c)), pa.binary()), size) for c in ("packed", "packed_b"))
                 yes = []
                 for x, y in zip(left, right, strict=True):
                     common = len(x) + len(y) - len(np.unique(np.concatenate([x, y])))
