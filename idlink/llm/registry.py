@@ -5,7 +5,7 @@ from __future__ import annotations
 from idlink import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from idlink.llm import byte_bpe, language_models, prefix_hashes, quality_rules, repeated_bytes, sharding, shingle_join, url_cascade
+from idlink.llm import byte_bpe, language_models, prefix_hashes, quality_rules, repeated_bytes, sharding, shingle_join, string_tiling, url_cascade
 from idlink.llm.common import table
 
 
@@ -41,6 +41,11 @@ SELECT page_id, host, path, rule, coalesce(rule_verdict, 'allow') AS verdict FRO
 """
 
 
+def op5_string_tiling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return string_tiling.tested(docs, table(spark, sf_dir, "benchmark")).drop("text")
+
+
 def op6_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shingle_join.linked(table(spark, sf_dir, "documents"), size=4, percent=85)
 
@@ -62,7 +67,7 @@ def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_byte_bpe": op1_byte_bpe, "op3_repeated_bytes": op3_repeated_bytes, "op4_url_cascade": op4_url_cascade, "op6_shingle_join": op6_shingle_join, "op7_sharding": op7_sharding, "op8_language_models": op8_language_models, "op9_quality_rules": op9_quality_rules, "op10_prefix_hashes": op10_prefix_hashes}
+    return {"op1_byte_bpe": op1_byte_bpe, "op3_repeated_bytes": op3_repeated_bytes, "op4_url_cascade": op4_url_cascade, "op5_string_tiling": op5_string_tiling, "op6_shingle_join": op6_shingle_join, "op7_sharding": op7_sharding, "op8_language_models": op8_language_models, "op9_quality_rules": op9_quality_rules, "op10_prefix_hashes": op10_prefix_hashes}
 
 
 def oracle_sql() -> dict[str, str]:
