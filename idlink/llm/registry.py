@@ -5,7 +5,7 @@ from __future__ import annotations
 from idlink import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from idlink.llm import byte_bpe, language_models, prefix_hashes, quality_rules, repeated_bytes, sharding, shingle_join, string_tiling, url_cascade
+from idlink.llm import byte_bpe, language_models, prefix_hashes, quality_rules, repeated_bytes, sharding, shingle_join, string_tiling, toxicity_network, url_cascade
 from idlink.llm.common import table
 
 
@@ -13,6 +13,10 @@ def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.encoded(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+def op2_toxicity_network(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity_network.scored(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op3_repeated_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeated_bytes.deduplicated(table(spark, sf_dir, "documents"))
 
@@ -67,7 +71,7 @@ def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_byte_bpe": op1_byte_bpe, "op3_repeated_bytes": op3_repeated_bytes, "op4_url_cascade": op4_url_cascade, "op5_string_tiling": op5_string_tiling, "op6_shingle_join": op6_shingle_join, "op7_sharding": op7_sharding, "op8_language_models": op8_language_models, "op9_quality_rules": op9_quality_rules, "op10_prefix_hashes": op10_prefix_hashes}
+    return {"op1_byte_bpe": op1_byte_bpe, "op2_toxicity_network": op2_toxicity_network, "op3_repeated_bytes": op3_repeated_bytes, "op4_url_cascade": op4_url_cascade, "op5_string_tiling": op5_string_tiling, "op6_shingle_join": op6_shingle_join, "op7_sharding": op7_sharding, "op8_language_models": op8_language_models, "op9_quality_rules": op9_quality_rules, "op10_prefix_hashes": op10_prefix_hashes}
 
 
 def oracle_sql() -> dict[str, str]:
