@@ -152,13 +152,20 @@ def learned(docs: DataFrame, labels: DataFrame, most: int = SAMPLE, parts: int =
     return fit(x, np.array([r["y"] for r in rows], float), names)
 
 
-def scored(docs: DataFrame, labels: DataFrame, most: int = SAMPLE, extra: tuple[str, ...] = ()) -> DataFrame:
+def scored(docs: DataFrame, labels: DataFrame, most: int = SAMPLE) -> DataFrame:
     """doc_id, held_out, score and predicted of every document, by its text alone.
 
     A null text counts as empty and is scored by the statistics of no
     characters; equal texts score alike; a null id is never held out; without
-    labels the score is 0.5.  Columns named in `extra` are carried along.
+    labels the score is 0.5.  Other columns are ignored.
     """
     score = compiled(*learned(docs, labels, most))
-    kept = docs.select(F.col("doc_id").cast("long").alias("doc_id"), *(F.col(c).alias(f"__{c}") for c in extra), *(m.cast("double").alias(k) for k, m in statistics(F.col("text").cast("string")).items()))
-    return kept.select("doc_id", (fold(F.col("doc_id"), 3) == 1).alias("held_out"), score.alias("score"), *(F.col(f"__{c}").alias(c) for c in extra)).withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), *(m.cast("double").alias(k) for k, m in statistics(F.col("text").cast("string")).items()))
+    return rows.select("doc_id", (fold(F.col("doc_id"), 3) == 1).alias("held_out"), score.alias("score")).withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
+
+
+def accepted(docs: DataFrame, ensemble: tuple[float, list[tuple[float, Rule]]], least: float = 0.5) -> DataFrame:
+    """The rows of `docs`, with all their columns, whose text scores `least` or more."""
+    row, measures = F.struct(*docs.columns).alias("row"), statistics(F.col("text").cast("string"))
+    rows = docs.select(row, *(m.cast("double").alias(k) for k, m in measures.items()))
+    return rows.where(compiled(*ensemble) >= least).select("row.*")

@@ -51,7 +51,7 @@ def op5_string_tiling(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shingle_join.linked(table(spark, sf_dir, "documents"), size=4, percent=85)
+    return shingle_join.linked(table(spark, sf_dir, "documents"), size=4, percent=85).drop("tag")
 
 
 def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -258,14 +258,15 @@ def kept_bytes(raw: bytes, ranges: list[tuple[int, int]], length: int) -> tuple[
     return b"".join(left), n_removed, n_spans
 
 
-def deduplicated(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, extra: tuple[str, ...] = (), keep_text: bool = False) -> DataFrame:
+def deduplicated(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, carry: bool = False) -> DataFrame:
     """Every document without the bytes covered by a string of `length` bytes that starts earlier too.
 
     Earlier: in a smaller doc_id, or before in the same document; strings are
     of one text, overlap, and are judged on the input.  Returns doc_id,
     n_bytes, n_removed, n_spans (maximal removed runs) and kept_sha256; with
-    keep_text the text that is left (a character cut in two goes whole), and
-    the columns named in `extra`.  A null text counts as empty, and one shorter
+    carry also `kept`, the text that is left (a character cut in two goes whole;
+    a null text stays null), and `row`, a struct of the document's other
+    columns.  A null text counts as empty, and one shorter
     than `length` stays.  A null id comes before all others.  Rows that repeat
     an id are at the same place: neither is earlier at equal starts.  An empty
     table gives no rows.
@@ -273,8 +274,9 @@ def deduplicated(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, extra:
     repeated = bool(docs.where(F.col("doc_id").isNotNull()).groupBy("doc_id").count().where("count > 1").limit(1).count()) or docs.where(F.col("doc_id").isNull()).limit(2).count() > 1
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     tag = F.xxhash64(text) if repeated else F.lit(0).cast("long")
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))).alias("doc"), tag.alias("tag"), text.alias("text"), *(F.col(c).alias(f"x_{c}") for c in extra))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))).alias("doc"), tag.alias("tag"), text.alias("text"), *([F.struct(F.col("text").isNull().alias("was_null"), F.struct(*(c for c in docs.columns if c != "text")).alias("row")).alias("carried")] if carry else []))
 
+    carried = ["carried"] * carry
     found = anchors(rows.select("doc", "tag", "text"), length, gram)
     key, block = W.partitionBy("what", "key"), W.partitionBy("what", "key", "sign")
     found = found.withColumns({"low": F.min("sign").over(key), "high": F.max("sign").over(key)}).withColumn("first", F.min(F.struct("doc", "start")).over(block))
@@ -289,7 +291,7 @@ def deduplicated(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, extra:
     later = compared(_bytes_of(opened, length), length).groupBy("doc", "tag").agg(F.collect_list(place).alias("later"))
     joined = whole.join(of_doc.select("doc", "tag", "settled"), ["doc", "tag"], "left").join(later, ["doc", "tag"], "left")
     ranges = F.concat(F.coalesce("settled", F.array()), F.coalesce("later", F.array()))
-    joined = joined.select("doc_id", "packed", F.transform(ranges, lambda r: r["start"]).alias("starts"), F.transform(ranges, lambda r: r["count"]).alias("counts"), *(f"x_{c}" for c in extra))
+    joined = joined.select("doc_id", "packed", F.transform(ranges, lambda r: r["start"]).alias("starts"), F.transform(ranges, lambda r: r["count"]).alias("counts"), *carried)
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
@@ -298,15 +300,18 @@ def deduplicated(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, extra:
                 kept, removed, spans = kept_bytes(raw, list(zip(starts, counts, strict=True)), length)
                 for k, v in (("n_bytes", len(raw)), ("n_removed", removed), ("n_spans", spans), ("kept_sha256", hashlib.sha256(kept).hexdigest())):
                     out[k].append(v)
-                if keep_text:
+                if carry:
                     out["kept"].append(kept.decode("utf-8", "ignore"))
-            return out | {c: batch.column(c) for c in ["doc_id", *(f"x_{c}" for c in extra)]}
+            return out | {c: batch.column(c) for c in ["doc_id", *carried]}
 
         return work
 
     kinds = dict(joined.dtypes)
-    schema = ", ".join(["doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string", *["kept string"] * keep_text, *(f"x_{c} {kinds[f'x_{c}']}" for c in extra)])
-    return by_slice(joined, make, schema, "packed").withColumnsRenamed({f"x_{c}": c for c in extra})
+    schema = ", ".join(["doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string", *["kept string"] * carry, *(f"{c} {kinds[c]}" for c in carried)])
+    out = by_slice(joined, make, schema, "packed")
+    if carry:
+        out = out.select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", F.when(F.col("carried.was_null"), F.lit(None)).otherwise(F.col("kept")).alias("kept"), F.col("carried.row").alias("row"))
+    return out
 
 
 def _width(df: DataFrame) -> list[int]:

@@ -87,11 +87,11 @@ def nodes(docs: DataFrame, size: int, percent: int) -> DataFrame:
                 out["prefix"].append(h[order].view(np.int64))
                 parts = -(-count[order] // SALT_ROWS)
                 out["salts"].append(np.where(parts > 1, (doc_id or 0) * 2654435761 % 1_000_003 % np.maximum(1, parts), -1).astype(np.int32))
-            return out | {"doc_id": batch.column("doc_id")}
+            return out | {c: batch.column(c) for c in ("doc_id", "tag")}
 
         return work
 
-    return by_slice(docs, make, "doc_id long, n int, sig1 long, sig2 long, ranges array<smallint>, prefix array<long>, salts array<int>")
+    return by_slice(docs, make, "doc_id long, tag long, n int, sig1 long, sig2 long, ranges array<smallint>, prefix array<long>, salts array<int>")
 
 
 def _overlap(percent: int, a, b):
@@ -127,7 +127,7 @@ def verified(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> Data
 
 
 def linked(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
-    """doc_id, n_shingles and component_id of every document.
+    """doc_id, tag (a hash of the text), n_shingles and component_id of every document.
 
     Words are runs of bytes other than ASCII blanks, A-Z lower-cased; a set is
     a text's distinct shingles of `size` words, of fewer words the whole
@@ -137,7 +137,7 @@ def linked(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     whose component is null.  Rows that repeat an id are judged each by its own
     text.  Other columns are ignored; an empty table gives no rows.
     """
-    docs = texts(docs)
+    docs = texts(docs).withColumn("tag", F.xxhash64("text"))
     every = checkpointed(nodes(docs, size, percent))
     usable = every.where((F.col("n") > 0) & F.col("doc_id").isNotNull())
     sets = usable.groupBy("sig1", "sig2", "n").agg(F.min("doc_id").alias("doc_id"), F.min_by(F.struct("ranges", "prefix", "salts"), "doc_id").alias("of")).select("sig1", "sig2", "n", "doc_id", "of.*")
@@ -175,6 +175,22 @@ def linked(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     whole = whole.join(merged.select(F.col("node").alias("component"), F.col("component").alias("merged")), "component", "left").select(F.col("node"), F.coalesce("merged", "component").alias("component"))
 
     owners = sets.select("sig1", "sig2", "n", F.col("doc_id").alias("node")).join(whole, "node").drop("node")
-    rows = every.select("doc_id", "n", "sig1", "sig2", (F.col("doc_id").isNotNull() & (F.col("n") > 0)).alias("usable"))
-    joined = rows.where("usable").join(owners, ["sig1", "sig2", "n"]).select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.col("component").alias("component_id"))
-    return joined.unionByName(rows.where("not usable").select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.col("doc_id").alias("component_id")))
+    rows = every.select("doc_id", "tag", "n", "sig1", "sig2", (F.col("doc_id").isNotNull() & (F.col("n") > 0)).alias("usable"))
+    joined = rows.where("usable").join(owners, ["sig1", "sig2", "n"]).select("doc_id", "tag", F.col("n").cast("long").alias("n_shingles"), F.col("component").alias("component_id"))
+    return joined.unionByName(rows.where("not usable").select("doc_id", "tag", F.col("n").cast("long").alias("n_shingles"), F.col("doc_id").alias("component_id")))
+
+
+def one_of_each(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
+    """The rows of `docs`, with all their columns, of the document of smallest id in each group of linked() ones.
+
+    Rows without an id or without words have no group and stay.  Of rows alike
+    in id and text the first stays, by the order of their other columns' hash.
+    """
+    groups = linked(docs, size, percent)
+    gone = groups.where("component_id != doc_id").select(F.col("doc_id").alias("__id"), F.col("tag").alias("__tag")).distinct()
+    tag = F.xxhash64(F.col("text").cast("string"))
+    kept = docs.join(gone, (docs["doc_id"].cast("long") == F.col("__id")) & (tag == F.col("__tag")), "left_anti")
+    if not groups.where(F.col("doc_id").isNotNull()).groupBy("doc_id", "tag").count().where("count > 1").limit(1).count():
+        return kept
+    place = F.row_number().over(W.partitionBy("doc_id", F.xxhash64("text")).orderBy(F.xxhash64(*(F.to_json(F.struct(c)) for c in docs.columns))))
+    return kept.withColumn("__place", F.when(F.col("doc_id").isNull(), 1).otherwise(place)).where("__place = 1").drop("__place")
