@@ -25,7 +25,7 @@ from idlink.llm.labelled import sample
 from idlink.llm.language_models import WIDTH, grams
 
 #: Rows to learn from at most, and the longest of them in bytes.
-SAMPLE, SAMPLE_BYTES = 8000, 1 << 17
+SAMPLE, SAMPLE_BYTES = 5000, 1 << 17
 #: Words of a window and between the starts of two.
 WINDOW, STRIDE = 32, 16
 INPUT, HIDDEN, FEATURES = 8, 8, 20_000
@@ -169,18 +169,24 @@ class Sample:
         self.text = np.repeat(np.arange(len(found)), self.sizes)
         self.windows = windows(self.sizes)
 
-    def odds(self, y: np.ndarray, least: int = 3) -> tuple[np.ndarray, np.ndarray]:
-        """The FEATURES codes that tell most of the label, sorted, with their log-odds."""
+    def features(self) -> tuple[np.ndarray, np.ndarray]:
+        """Codes of all words' features, and the word of each."""
+        parts = [features(self.vocabulary[i : i + 20_000]) for i in range(0, len(self.vocabulary), 20_000)]
+        return np.concatenate([c for c, _ in parts]), np.concatenate([(w + i * 20_000).astype(np.int32) for i, (_, w) in enumerate(parts)])
+
+    def odds(self, y: np.ndarray, use: np.ndarray, code: np.ndarray, of: np.ndarray, least: int = 3) -> tuple[np.ndarray, np.ndarray]:
+        """The FEATURES codes that tell most of the label in the texts of `use`, sorted, with their log-odds."""
         n = len(self.vocabulary)
         pairs = np.unique(self.text * np.int64(n) + self.words)
+        pairs = pairs[use[pairs // n]]
         word, label = pairs % n, y[pairs // n]
         seen = np.stack([np.bincount(word[label == k], minlength=n) for k in (0, 1)])
-        parts = [features(self.vocabulary[i : i + 50_000]) for i in range(0, n, 50_000)]
-        code = np.concatenate([c for c, _ in parts])
-        of = np.concatenate([w + i * 50_000 for i, (_, w) in enumerate(parts)])
-        codes, at = np.unique(code, return_inverse=True)
-        no, yes = (np.bincount(at, s[of], len(codes)) for s in seen)
-        share = [(s + 0.5) / (c + 1.0) for s, c in ((no, (y == 0).sum()), (yes, (y == 1).sum()))]
+        order = np.argsort(code)
+        new = np.concatenate([[True], code[order[1:]] != code[order[:-1]]])
+        first = np.flatnonzero(new)
+        codes = code[order[first]]
+        no, yes = (np.add.reduceat(s[of[order]], first) for s in seen)
+        share = [(s + 0.5) / (c + 1.0) for s, c in ((no, (y[use] == 0).sum()), (yes, (y[use] == 1).sum()))]
         lead = np.log(share[1] / share[0])
         sure = np.abs(lead) * np.sqrt(np.minimum(no, yes) + np.maximum(no, yes) * (np.minimum(no, yes) == 0) * 0.5)
         chosen = np.flatnonzero(no + yes >= least)
@@ -199,11 +205,10 @@ def trained(rows: list[str], y: np.ndarray, rounds: int = 3, epochs: int = 3, ba
     rng = np.random.default_rng(seed)
     aside = rng.random(len(y)) < 0.2
     fit = ~aside if len(np.unique(y[~aside])) == 2 else np.ones(len(y), bool)
-    inside = np.flatnonzero(fit)
-    part = Sample([rows[i] for i in inside])
-    net = Network(*part.odds(y[inside]))
-    parts = [features(data.vocabulary[i : i + 50_000]) for i in range(0, len(data.vocabulary), 50_000)]
-    at, of = net.rows(np.concatenate([c for c, _ in parts]), np.concatenate([w + i * 50_000 for i, (_, w) in enumerate(parts)]))
+    code, of = data.features()
+    net = Network(*data.odds(y, fit, code, of))
+    at, of = net.rows(code, of)
+    del code
     order = np.argsort(of, kind="stable")
     at, of = at[order], of[order]
     starts = np.searchsorted(of, np.arange(len(data.vocabulary) + 1))
@@ -274,7 +279,6 @@ def scored(docs: DataFrame, labels: DataFrame, most: int = SAMPLE) -> DataFrame:
     """
     rows = sample(docs.where(F.octet_length(F.col("text").cast("string")) <= SAMPLE_BYTES), labels, "toxic", 4, 2, most).select("text", "y").toArrow()
     net = trained(rows["text"].to_pylist(), np.asarray(rows["y"]).astype(np.int64))
-    del rows
     shared = docs.sparkSession.sparkContext.broadcast(net)
 
     def make():
