@@ -78,14 +78,14 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def packed(df: DataFrame) -> DataFrame:
-    """`df` with each text compressed, as `packed`: what a shuffle of whole texts has to carry."""
+def packed(df: DataFrame, chosen: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]] = iter) -> DataFrame:
+    """`df` with each text compressed, as `packed`: what a shuffle of whole texts has to carry; `chosen` may leave rows out before."""
     names = [c for c in df.columns if c != "text"]
     kinds = dict(df.dtypes)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pack = zstandard.ZstdCompressor(level=1).compress
-        for b in slices(batches):
+        for b in slices(chosen(batches)):
             data = [None if t is None else pack(t) for t in b.column("text").cast(pa.binary()).to_pylist()]
             yield pa.RecordBatch.from_arrays([*(b.column(c) for c in names), pa.array(data, pa.binary())], names=[*names, "packed"])
 
@@ -99,7 +99,7 @@ def unpacked(column: pa.Array) -> list[bytes]:
 
 
 def sifted(df: DataFrame, ids: DataFrame, column: str, most_bits: int = 1 << 26) -> DataFrame:
-    """Rows of `df` whose long `column` may be among `ids` (one long column): all that are, and few others.
+    """packed() rows of `df` whose long `column` may be among `ids` (one long column): all that are, and few others.
 
     The Bloom filter that the tasks get has `most_bits` bits at most whatever
     the number of ids, so that it only saves work, and a join must follow.
@@ -127,10 +127,9 @@ def sifted(df: DataFrame, ids: DataFrame, column: str, most_bits: int = 1 << 26)
     def sift(batches):
         words = shared.value
         for b in batches:
-            keys = b.column(column)
             ok = np.ones(b.num_rows, bool)
-            for p in places(np.asarray(keys.fill_null(0))):
+            for p in places(np.asarray(b.column(column).fill_null(0))):
                 ok &= (words[p >> np.uint64(3)] >> (p & np.uint64(7)).astype(np.uint8)) & np.uint8(1) == 1
             yield b.filter(pa.array(ok))
 
-    return df.mapInArrow(sift, df.schema)
+    return packed(df, sift)

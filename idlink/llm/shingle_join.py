@@ -19,11 +19,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from idlink.llm.common import by_slice, checkpointed, packed, sifted, slices, texts, unpacked
+from idlink.llm.common import by_slice, checkpointed, sifted, slices, texts, unpacked
 from idlink.llm.components import components
 from idlink.llm.hashed_words import mixed, shingle_sets
 
-SLICE = 2 << 20
+SLICE = 1 << 20
 #: Shingles that a task's summary of frequent ones holds, and those that all tasks keep together.
 SUMMARY, FREQUENT = 40_000, 100_000
 #: Nodes of a frequent shingle that one task compares at most, about.
@@ -110,7 +110,7 @@ def _filtered(pairs: DataFrame, info: DataFrame, percent: int) -> DataFrame:
 def verified(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
     """The pairs (a, b) whose texts' whole sets are similar enough."""
     wanted = checkpointed(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
-    chosen = packed(sifted(docs, wanted, "doc_id"))
+    chosen = sifted(docs.select("doc_id", "text"), wanted, "doc_id")
     both = pairs.join(chosen.select(F.col("doc_id").alias("b"), F.col("packed").alias("packed_b")), "b").join(chosen.select(F.col("doc_id").alias("a"), "packed"), "a")
 
     def check(batches):
@@ -146,14 +146,15 @@ def linked(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
 
     posed = sets.select("doc_id", "n", F.posexplode(F.arrays_zip("prefix", "salts")).alias("at", "token")).select(F.col("token.prefix").alias("h"), F.col("token.salts").alias("salt"), "at", "n", "doc_id")
     bucket = W.partitionBy("h", "salt")
-    posed = posed.withColumns({"many": F.count("*").over(bucket), "pivot": F.min(F.struct("n", "doc_id", "at")).over(bucket)})
+    index_at = lambda size: size - F.floor((size * (2 * percent) + (99 + percent)) / F.lit(100 + percent) + F.lit(1e-9)) + 1
+    leader = F.when(F.col("at") < index_at(F.col("n")), F.struct("n", "doc_id", "at"))
+    posed = posed.withColumns({"many": F.count("*").over(bucket), "pivot": F.min(leader).over(bucket)})
     posed = checkpointed(posed.where((F.col("many") > 1) | (F.col("salt") >= 0)))
 
     n, p = F.col("n"), F.col("pivot")
-    index_at = lambda size: size - F.floor((size * (2 * percent) + (99 + percent)) / F.lit(100 + percent) + F.lit(1e-9)) + 1
     possible = lambda n_a, at_a, n_b, at_b: (100 * n_a >= percent * n_b) & (at_a < index_at(n_a)) & (F.least(at_a, at_b) + F.least(n_a - at_a, n_b - at_b) >= _overlap(percent, n_a, n_b))
     first = posed.where((F.col("doc_id") != p["doc_id"]) & possible(p["n"], p["at"], n, F.col("at"))).select(p["doc_id"].alias("a"), F.col("doc_id").alias("b"))
-    tops = posed.where("many > 1 or salt >= 0").groupBy("h", "salt").agg(F.first("pivot").alias("pivot"))
+    tops = posed.where("pivot is not null").groupBy("h", "salt").agg(F.first("pivot").alias("pivot"))
     across = tops.join(tops.groupBy("h").agg(F.min("pivot").alias("top"), F.count("*").alias("salts")).where("salts > 1"), "h").select(F.col("top.doc_id").alias("a"), p["doc_id"].alias("b")).where("a != b")
     pairs = checkpointed(_filtered(first.unionByName(across).distinct(), info, percent))
     done = components(verified(pairs, docs, size, percent))
