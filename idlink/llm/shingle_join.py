@@ -28,8 +28,8 @@ SLICE = 1 << 20
 SUMMARY, FREQUENT = 40_000, 100_000
 #: Nodes of a frequent shingle that one task compares at most, about.
 SALT_ROWS = 2_000
-#: Ranges of hashes whose sizes bound the overlap of two sets.
-RANGES = 128
+#: Ranges of hashes whose sizes bound the overlap of two sets: a power of two, half the set's size or so.
+LEAST_RANGES, MOST_RANGES = 16, 1 << 15
 
 
 def frequent(docs: DataFrame, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -83,7 +83,7 @@ def nodes(docs: DataFrame, size: int, percent: int) -> DataFrame:
                 out["n"].append(n)
                 out["sig1"].append(int(mixed(h, 11).sum().view(np.int64)) if n else 0)
                 out["sig2"].append(int(mixed(h, 13).sum().view(np.int64)) if n else 0)
-                out["ranges"].append(np.bincount((h >> np.uint64(64 - 7)).astype(np.int64), minlength=RANGES).clip(max=32767).astype(np.int16))
+                out["ranges"].append(by_range(h))
                 out["prefix"].append(h[order].view(np.int64))
                 parts = -(-count[order] // SALT_ROWS)
                 out["salts"].append(np.where(parts > 1, (doc_id or 0) * 2654435761 % 1_000_003 % np.maximum(1, parts), -1).astype(np.int32))
@@ -91,7 +91,7 @@ def nodes(docs: DataFrame, size: int, percent: int) -> DataFrame:
 
         return work
 
-    return by_slice(docs, make, "doc_id long, tag long, n int, sig1 long, sig2 long, ranges array<smallint>, prefix array<long>, salts array<int>")
+    return by_slice(docs, make, "doc_id long, tag long, n int, sig1 long, sig2 long, ranges binary, prefix array<long>, salts array<int>")
 
 
 def _overlap(percent: int, a, b):
@@ -99,12 +99,37 @@ def _overlap(percent: int, a, b):
     return F.floor(((a + b) * percent + (99 + percent)) / F.lit(100 + percent) + F.lit(1e-9)).cast("int")
 
 
+def by_range(h: np.ndarray) -> bytes:
+    """How many hashes fall in each range, 255 for that or more."""
+    bits = (min(MOST_RANGES, max(LEAST_RANGES, len(h) // 2)) - 1).bit_length()
+    return np.bincount((h >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits).clip(max=255).astype(np.uint8).tobytes()
+
+
+def most_common(x: bytes, y: bytes) -> int:
+    """The most that two sets can have in common, by what they have in each range."""
+    a, b = (np.frombuffer(z, np.uint8).astype(np.int64) for z in (x, y))
+    if (a == 255).any() or (b == 255).any():
+        return 1 << 62
+    while len(a) > len(b):
+        a = a.reshape(-1, 2).sum(1)
+    while len(b) > len(a):
+        b = b.reshape(-1, 2).sum(1)
+    return int(np.minimum(a, b).sum())
+
+
 def _filtered(pairs: DataFrame, info: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) that the length filter and the suffix filter (overlap by hash range) let pass."""
     side = lambda c: info.select(F.col("doc_id").alias(c), F.col("n").alias(f"n_{c}"), F.col("ranges").alias(f"r_{c}"))
-    both = pairs.join(side("a"), "a").join(side("b"), "b")
-    common = F.aggregate(F.zip_with("r_a", "r_b", lambda x, y: F.least(x, y)), F.lit(0), lambda s, x: s + F.when(x == 32767, F.lit(1 << 24)).otherwise(x))
-    return both.where((100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b")) & (common >= _overlap(percent, F.col("n_a"), F.col("n_b")))).select("a", "b").distinct()
+    both = pairs.join(side("a"), "a").join(side("b"), "b").where(100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b"))
+
+    def run(batches):
+        for b in slices(slices(batches, "r_a", SLICE), "r_b", SLICE):
+            n, x, y = (np.asarray(b.column("n_a")).astype(np.int64) + np.asarray(b.column("n_b"))), b.column("r_a").to_pylist(), b.column("r_b").to_pylist()
+            least = -(-n * percent // (100 + percent))
+            keep = [most_common(i, j) >= k for i, j, k in zip(x, y, least.tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    return both.mapInArrow(run, "a long, b long").distinct()
 
 
 def verified(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
