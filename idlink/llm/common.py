@@ -99,7 +99,7 @@ def unpacked(column: pa.Array) -> list[bytes]:
 
 
 def sifted(df: DataFrame, ids: DataFrame, column: str, most_bits: int = 1 << 26) -> DataFrame:
-    """packed() rows of `df` whose long `column` may be among `ids` (one long column): all that are, and few others.
+    """Rows of `df` whose long `column` may be among `ids` (one long column): all that are, and few others; texts come packed().
 
     The Bloom filter that the tasks get has `most_bits` bits at most whatever
     the number of ids, so that it only saves work, and a join must follow.
@@ -132,4 +132,4 @@ def sifted(df: DataFrame, ids: DataFrame, column: str, most_bits: int = 1 << 26)
                 ok &= (words[p >> np.uint64(3)] >> (p & np.uint64(7)).astype(np.uint8)) & np.uint8(1) == 1
             yield b.filter(pa.array(ok))
 
-    return packed(df, sift)
+    return packed(df, sift) if "text" in df.columns else df.mapInArrow(sift, df.schema)

@@ -86,12 +86,12 @@ def nodes(docs: DataFrame, size: int, percent: int) -> DataFrame:
                 out["ranges"].append(by_range(h))
                 out["prefix"].append(h[order].view(np.int64))
                 parts = -(-count[order] // SALT_ROWS)
-                out["salts"].append(np.where(parts > 1, (doc_id or 0) * 2654435761 % 1_000_003 % np.maximum(1, parts), -1).astype(np.int32))
+                out["salts"].append(np.where(parts > 1, (doc_id or 0) * 2654435761 % 1_000_003 % np.maximum(1, np.minimum(parts, 32000)), -1).astype(np.int16))
             return out | {c: batch.column(c) for c in ("doc_id", "tag")}
 
         return work
 
-    return by_slice(docs, make, "doc_id long, tag long, n int, sig1 long, sig2 long, ranges binary, prefix array<long>, salts array<int>")
+    return by_slice(docs, make, "doc_id long, tag long, n int, sig1 long, sig2 long, ranges binary, prefix array<long>, salts array<smallint>")
 
 
 def _overlap(percent: int, a, b):
@@ -119,6 +119,8 @@ def most_common(x: bytes, y: bytes) -> int:
 
 def _filtered(pairs: DataFrame, info: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) that the length filter and the suffix filter (overlap by hash range) let pass."""
+    pairs = checkpointed(pairs)
+    info = sifted(info.select("doc_id", "n", "ranges"), pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "doc_id")
     side = lambda c: info.select(F.col("doc_id").alias(c), F.col("n").alias(f"n_{c}"), F.col("ranges").alias(f"r_{c}"))
     both = pairs.join(side("a"), "a").join(side("b"), "b").where(100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b"))
 
@@ -192,7 +194,11 @@ def linked(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     x, y = placed.alias("x"), placed.alias("y")
     c = F.col
     shorter = (c("x.n") < c("y.n")) | ((c("x.n") == c("y.n")) & (c("x.doc_id") < c("y.doc_id")))
-    apart = x.join(y, (c("x.h") == c("y.h")) & shorter & (c("x.component") != c("y.component")) & possible(c("x.n"), c("x.at"), c("y.n"), c("y.at"))).select(c("x.doc_id").alias("a"), c("y.doc_id").alias("b")).distinct()
+    alike = (c("x.h") == c("y.h")) & shorter & (c("x.component") != c("y.component")) & (100 * c("x.n") >= percent * c("y.n"))
+    found = x.join(y, alike).groupBy(c("x.doc_id").alias("a"), c("y.doc_id").alias("b"), c("x.n").alias("n_a"), c("y.n").alias("n_b")).agg(F.count("*").alias("common"), F.max(possible(c("x.n"), c("x.at"), c("y.n"), c("y.at"))).alias("ok"))
+    # what lies beyond the prefix that ends first can add no more than its set has left
+    beyond = lambda n: F.floor(n * percent / 100 + F.lit(1 - 1e-9)) - 1
+    apart = found.where(c("ok") & (c("common") + F.greatest(beyond(c("n_a")), beyond(c("n_b"))) >= _overlap(percent, c("n_a"), c("n_b")))).select("a", "b")
     apart = checkpointed(_filtered(apart, info, percent).join(pairs, ["a", "b"], "left_anti"))
     label = lambda name, to: done.select(F.col("node").alias(name), F.col("component").alias(to))
     more = verified(apart, docs, size, percent).join(label("a", "ca"), "a", "left").join(label("b", "cb"), "b", "left").select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b"))
