@@ -1,0 +1,802 @@
+"""Queries of the linkage methods, their baselines, measures and experiments, with SQL twins.
+
+Each is Query(name, DataFrame function, SQL or None).  The SQL builds on one
+chain of common table expressions over the base tables.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from idlink.operators import baselines, dom, explore, link, measure, resolve, rules, sections, seeds, select, tokens, trust
+from idlink.plans.state import materialised
+from idlink.sources import catalog
+from idlink.sources.tables import table
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+SQL: dict[str, str] = {}
+
+SHARES = (0.05, 0.2, 0.5, 1.0)
+SPLIT = r"list_distinct(list_filter(string_split_regex({0}, '[^\p{{L}}\p{{N}}]+'), lambda x: x <> ''))"
+
+
+def _gid(k: str) -> str:
+    return f"'G' || upper(substr(md5('g' || ({k})::BIGINT), 1, 7))"
+
+
+CP = f"""
+sold AS (SELECT DISTINCT l_suppkey AS s, l_partkey AS k FROM lineitem WHERE l_partkey % (1 + l_suppkey % 20) = 0),
+cp AS (
+  SELECT s || ':' || p_type AS section, s * 1000000000 + k AS page_id, s AS site, k AS truth, {_gid("k")} AS gid, p_name, p_brand, p_type, p_size,
+         concat_ws(' ', p_name, p_brand, CASE WHEN (7 * k + 13 * s) % 100 >= 9 THEN {_gid("k")} END) AS headline,
+         CASE WHEN (k + s) % 3 <> 0 THEN 'model ' || {_gid("k")} END AS spec,
+         CASE WHEN (3 * k + s) % 5 < 2 THEN 'Refurbished ' || {_gid("k")} END AS used,
+         'free shipping from ' || s AS banner,
+         'see also ' || {_gid("(13 * s + k % 3) % (SELECT count(*) FROM part)")} AS related,
+         'ref L' || ((7919 * k + 104729 * s) % 999983)::BIGINT AS sku,
+         CASE WHEN (11 * k + s) % 4 = 0 THEN 'accessories pack' ELSE 'fits ' || p_type || ' size ' || p_size END AS note
+  FROM sold JOIN part ON k = p_partkey)"""
+AP = CP + ",\nap AS (" + " UNION ALL ".join(f"SELECT section, section || '#{r}' AS rule_id, '{r}' AS region, page_id, {r} AS text FROM cp" for r in catalog.REGIONS) + ")"
+SIZES = CP + ",\nsizes AS (SELECT section, count(*) AS n_pages FROM cp GROUP BY section)"
+TESTED = """,
+tested AS (
+  SELECT section, rule_id, count(*) AS pages, 1 - count(text) / count(*) AS null_share,
+         CASE WHEN count(text) > 0 THEN count(DISTINCT text) / count(text) END AS distinct_share, count(DISTINCT text) AS values
+  FROM ap GROUP BY section, rule_id),
+valid AS (SELECT * FROM tested WHERE pages >= 5 AND null_share <= 0.5 AND distinct_share >= 0.9)"""
+TOK = rf""",
+tok AS (SELECT section, rule_id, page_id, unnest({SPLIT.format("text")}) AS token FROM ap WHERE text IS NOT NULL),
+df AS (SELECT token, count(DISTINCT page_id) AS pages, count(*) AS occurrences FROM tok GROUP BY token)"""
+CAND = """,
+vtok AS (SELECT * FROM tok WHERE rule_id IN (SELECT rule_id FROM valid)),
+cand AS (
+  SELECT section, rule_id, page_id, token AS ident, pages FROM vtok JOIN df USING (token)
+  QUALIFY row_number() OVER (PARTITION BY rule_id, page_id ORDER BY pages, token) = 1)"""
+EDGES = """,
+losers AS (SELECT DISTINCT token AS ident, v.section FROM vtok v JOIN cand c USING (rule_id, page_id) WHERE token <> ident),
+pairs AS (SELECT DISTINCT ident, rule_id, section FROM cand),
+flags AS (
+  SELECT ident, rule_id, section,
+         (EXISTS (SELECT 1 FROM losers l WHERE l.ident = p.ident AND l.section <> p.section))::INT AS lost,
+         ((SELECT count(DISTINCT page_id) FROM vtok v WHERE v.token = p.ident AND v.rule_id = p.rule_id) > 1)::INT AS reused
+  FROM pairs p)"""
+CHAIN = AP + TESTED + TOK + CAND
+GRAPH = CHAIN + EDGES + ",\nedges AS (SELECT *, 1.0::DOUBLE / (1 + lost + reused) AS w FROM flags)"
+
+
+def _unrolled(n: int) -> str:
+    out = ",\nr0 AS (SELECT DISTINCT rule_id, 0.5::DOUBLE AS b FROM edges)"
+    for i in range(1, n + 1):
+        out += f""",
+i{i} AS (SELECT ident, x / max(x) OVER () AS b FROM (SELECT ident, sum(w * b) AS x FROM edges JOIN r{i - 1} USING (rule_id) GROUP BY ident)),
+r{i} AS (SELECT rule_id, x / max(x) OVER () AS b FROM (SELECT rule_id, sum(w * b) AS x FROM edges JOIN i{i} USING (ident) GROUP BY rule_id))"""
+    return out
+
+
+BELIEFS = GRAPH + _unrolled(5)
+
+
+def query(name: str, sql: str | None = None):
+    def put(f):
+        QUERIES[name] = f
+        if sql is not None:
+            SQL[name] = sql
+        return f
+
+    return put
+
+
+# the catalogue pages' chain
+
+
+def _applied(spark, d, regions=catalog.REGIONS):
+    return catalog.applied(catalog.pages(spark, d), regions)
+
+
+def _tokens(spark, d):
+    return tokens.exploded(_applied(spark, d))
+
+
+def _kept_tokens(spark, d):
+    applied = _applied(spark, d)
+    return tokens.exploded(rules.of(rules.validate(applied), applied))
+
+
+def _frequency(spark, d):
+    return tokens.document_frequency(_tokens(spark, d))
+
+
+def _candidates(spark, d, basis="collection"):
+    return select.choose(_kept_tokens(spark, d), _frequency(spark, d), basis)
+
+
+def _edges(spark, d, **options):
+    words = materialised(_kept_tokens(spark, d))
+    return trust.edges(materialised(select.choose(words, _frequency(spark, d))), words, **options)
+
+
+def _sizes(spark, d):
+    return sections.sizes(catalog.pages(spark, d))
+
+
+# sections, tokens, choice
+
+
+@query("section_sizes", f"WITH {SIZES} SELECT section, n_pages FROM sizes")
+def _(spark, d):
+    return _sizes(spark, d)
+
+
+HEAD_TAIL = """
+, by_size AS (SELECT {mass}, {mass} * count(*) AS held FROM {table} GROUP BY {mass}),
+cut AS (SELECT min({mass}) AS threshold FROM (SELECT {mass}, sum(held) OVER (ORDER BY {mass} DESC) - held AS above, sum(held) OVER () AS total FROM by_size) WHERE 2 * above < total),
+classes AS (SELECT {key}, {mass}, CASE WHEN {mass} >= threshold THEN 'head' ELSE 'tail' END AS class FROM {table}, cut)"""
+
+
+@query("section_head_tail_catalogue", f"WITH {SIZES} {HEAD_TAIL.format(mass='n_pages', table='sizes', key='section')} SELECT section, n_pages, class FROM classes")
+def _(spark, d):
+    return sections.head_tail(_sizes(spark, d))
+
+
+RP = r"rp AS (SELECT page_id, html, url, regexp_extract(url, '(?s)^[^:/?#]+://([^/?#]*)/?([^/?#]*)', 1) AS host, regexp_extract(url, '(?s)^[^:/?#]+://([^/?#]*)/?([^/?#]*)', 2) AS category, concat_ws('/', host, category) AS section FROM pages)"
+
+
+@query("section_assign", f"WITH {RP} SELECT page_id, host, category, section FROM rp")
+def _(spark, d):
+    return sections.assign(table(spark, d, "pages", ["page_id", "url"])).select("page_id", "host", "category", "section")
+
+
+@query("section_head_tail_pages", f"WITH {RP}, sizes AS (SELECT section, count(*) AS n_pages FROM rp GROUP BY section) {HEAD_TAIL.format(mass='n_pages', table='sizes', key='section')} SELECT section, n_pages, class FROM classes")
+def _(spark, d):
+    return sections.head_tail(sections.sizes(sections.assign(table(spark, d, "pages", ["page_id", "url"]))))
+
+
+@query("section_head_tail_documents", f"WITH sizes AS (SELECT concat_ws('/', source, lang) AS section, count(*) AS n_pages FROM documents GROUP BY 1) {HEAD_TAIL.format(mass='n_pages', table='sizes', key='section')} SELECT section, n_pages, class FROM classes")
+def _(spark, d):
+    docs = table(spark, d, "documents", ["source", "lang"]).withColumn("section", F.concat_ws("/", "source", "lang"))
+    return sections.head_tail(sections.sizes(docs))
+
+
+OCC = ", occ AS (SELECT ident, count(DISTINCT page_id) AS n_occ FROM cand GROUP BY ident)"
+
+
+@query("ident_head_tail", f"WITH {CHAIN} {OCC} {HEAD_TAIL.format(mass='n_occ', table='occ', key='ident')} SELECT ident, n_occ, class FROM classes")
+def _(spark, d):
+    return sections.head_tail(explore.popularity(_candidates(spark, d), "pages").withColumnRenamed("popularity", "n_occ"), "n_occ", "ident")
+
+
+@query("token_df", f"WITH {AP} {TOK} SELECT * FROM df")
+def _(spark, d):
+    return _frequency(spark, d)
+
+
+@query("token_occurrences", f"WITH {AP}, every AS (SELECT page_id, unnest(list_filter(string_split_regex(text, '[^\\p{{L}}\\p{{N}}]+'), lambda x: x <> '')) AS token FROM ap WHERE text IS NOT NULL) SELECT token, count(DISTINCT page_id) AS pages, count(*) AS occurrences FROM every GROUP BY token")
+def _(spark, d):
+    return tokens.document_frequency(tokens.exploded(_applied(spark, d), distinct=False))
+
+
+@query("rarity", f"WITH {AP} {TOK} SELECT token, pages, occurrences, round(ln((SELECT count(DISTINCT page_id) FROM cp) / pages), 9) AS rarity FROM df")
+def _(spark, d):
+    return tokens.rarity(_frequency(spark, d), tokens.collection_size(_applied(spark, d))).withColumn("rarity", F.round("rarity", 9))
+
+
+@query("rarity_by_occurrences", f"WITH {AP} {TOK} SELECT token, pages, occurrences, round(ln((SELECT count(DISTINCT page_id) FROM cp) / occurrences), 9) AS rarity FROM df")
+def _(spark, d):
+    return tokens.rarity(_frequency(spark, d), tokens.collection_size(_applied(spark, d)), "occurrences").withColumn("rarity", F.round("rarity", 9))
+
+
+@query("choose_ident", f"WITH {CHAIN} SELECT * FROM cand")
+def _(spark, d):
+    return _candidates(spark, d)
+
+
+@query("choose_ident_local", f"WITH {CHAIN}, ldf AS (SELECT section, token, count(DISTINCT page_id) AS pages FROM vtok GROUP BY section, token) SELECT v.section, rule_id, page_id, token AS ident, ldf.pages FROM vtok v JOIN ldf USING (section, token) QUALIFY row_number() OVER (PARTITION BY rule_id, page_id ORDER BY ldf.pages, token) = 1")
+def _(spark, d):
+    return _candidates(spark, d, "section")
+
+
+@query("rank_tokens", f"WITH {CHAIN} SELECT section, rule_id, page_id, token, pages, row_number() OVER (PARTITION BY rule_id, page_id ORDER BY pages, token) AS place FROM vtok JOIN df USING (token) QUALIFY place <= 3")
+def _(spark, d):
+    return select.rank(_kept_tokens(spark, d), _frequency(spark, d), 3)
+
+
+# validation
+
+
+VALID_COLUMNS = "section, rule_id, pages, round(null_share, 9) AS null_share, round(distinct_share, 9) AS distinct_share, values"
+
+
+def _rounded(rule_rows):
+    return rule_rows.withColumns({c: F.round(c, 9) for c in ("null_share", "distinct_share")})
+
+
+for _name, _where, _options in (
+    ("validate_off", "true", {"enabled": False}),
+    ("validate_nulls", "pages >= 5 AND null_share <= 0.5", {"tests": ("null",)}),
+    ("validate_distinct", "pages >= 5 AND distinct_share >= 0.9", {"tests": ("distinct",)}),
+    ("validate_both", "pages >= 5 AND null_share <= 0.5 AND distinct_share >= 0.9", {}),
+    ("validate_strict", "pages >= 5 AND null_share <= 0.5 AND distinct_share = 1", {"distinctness": "strict"}),
+    ("validate_constant", "pages >= 5 AND null_share <= 0.5 AND values > 1", {"distinctness": "constant"}),
+):
+    query(_name, f"WITH {AP} {TESTED} SELECT {VALID_COLUMNS} FROM tested WHERE {_where}")(lambda spark, d, o=_options: _rounded(rules.validate(_applied(spark, d), **o)))
+
+
+@query("validation_audit", f"WITH {AP} {TESTED} SELECT CASE WHEN null_share > 0.5 THEN 'null' WHEN distinct_share >= 0.9 THEN 'kept' ELSE 'duplicate' END AS reason, count(*) AS n_rules FROM tested WHERE pages >= 5 GROUP BY 1")
+def _(spark, d):
+    return measure.validation_audit(rules.tested(_applied(spark, d)).where("pages >= 5"))
+
+
+@query("rule_counts", f"WITH {AP} {TESTED} SELECT section, count(*) AS n_rules FROM valid GROUP BY section")
+def _(spark, d):
+    return measure.rule_counts(rules.validate(_applied(spark, d)))
+
+
+# trust
+
+
+@query("discarded_elsewhere", f"WITH {CHAIN} {EDGES} SELECT DISTINCT ident, section, lost FROM flags")
+def _(spark, d):
+    words = _kept_tokens(spark, d)
+    return trust.discarded_elsewhere(select.choose(words, _frequency(spark, d)), words)
+
+
+@query("reused_here", f"WITH {CHAIN} {EDGES} SELECT ident, rule_id, reused FROM flags")
+def _(spark, d):
+    words = _kept_tokens(spark, d)
+    return trust.reused_here(select.choose(words, _frequency(spark, d)), words)
+
+
+@query("reused_here_chosen", f"WITH {CHAIN} SELECT ident, rule_id, (count(DISTINCT page_id) > 1)::INT AS reused FROM cand GROUP BY ident, rule_id")
+def _(spark, d):
+    words = _kept_tokens(spark, d)
+    return trust.reused_here(select.choose(words, _frequency(spark, d)), words, "chosen")
+
+
+for _name, _terms, _options in (
+    ("trust_edges", "lost + reused", {}),
+    ("trust_edges_lost_only", "lost", {"use_reused": False}),
+    ("trust_edges_reused_only", "reused", {"use_lost": False}),
+    ("trust_edges_flat", "0", {"use_lost": False, "use_reused": False}),
+):
+    query(_name, f"WITH {CHAIN} {EDGES} SELECT ident, rule_id, section, lost, reused, round(1.0::DOUBLE / (1 + {_terms}), 9) AS w FROM flags")(lambda spark, d, o=_options: _edges(spark, d, **o).withColumn("w", F.round("w", 9)))
+
+
+def _beliefs(spark, d, rounds=5, **options):
+    edges = materialised(_edges(spark, d))
+    idents, by_rule, _ = trust.reinforce(edges, eps=0.0, max_rounds=rounds, **options)
+    return edges, idents, by_rule
+
+
+@query("reinforce_r5", f"WITH {BELIEFS} SELECT 'ident' AS kind, ident AS key, round(b, 6) AS belief FROM i5 UNION ALL SELECT 'rule', rule_id, round(b, 6) FROM r5")
+def _(spark, d):
+    _, idents, by_rule = _beliefs(spark, d)
+    row = lambda df, kind: df.select(F.lit(kind).alias("kind"), "key", F.round("belief", 6).alias("belief"))
+    return row(idents, "ident").unionByName(row(by_rule, "rule"))
+
+
+@query("keep_half", f"WITH {BELIEFS} SELECT 'ident' AS kind, ident AS key FROM i5 WHERE b > 0.5 UNION ALL SELECT 'rule', rule_id FROM r5 WHERE b > 0.5")
+def _(spark, d):
+    _, idents, by_rule = _beliefs(spark, d)
+    return trust.keep(idents).select(F.lit("ident").alias("kind"), "key").unionByName(trust.keep(by_rule).select(F.lit("rule").alias("kind"), "key"))
+
+
+@query("keep_section_relative", f"WITH {BELIEFS}, sec AS (SELECT DISTINCT rule_id, section FROM edges) SELECT rule_id AS key, section, round(b, 6) AS belief FROM (SELECT *, max(b) OVER (PARTITION BY section) AS best FROM r5 JOIN sec USING (rule_id)) WHERE b > 0.5 * best")
+def _(spark, d):
+    edges, _, by_rule = _beliefs(spark, d)
+    return trust.keep_relative(by_rule, edges).withColumn("belief", F.round("belief", 6))
+
+
+SWEPT = (0.1, 0.3, 0.5, 0.7, 0.9)
+
+
+@query("threshold_sweep", f"WITH {BELIEFS} SELECT threshold::DOUBLE AS threshold, count(*) FILTER (b > threshold) AS kept, count(*) AS \"all\" FROM r5, (SELECT unnest([{', '.join(map(str, SWEPT))}]) AS threshold) GROUP BY threshold")
+def _(spark, d):
+    return trust.sweep(_beliefs(spark, d)[2], list(SWEPT))
+
+
+@query("reinforce_components")
+def _(spark, d):
+    return _beliefs(spark, d, scope="component")[2]
+
+
+@query("reinforce_sections")
+def _(spark, d):
+    return _beliefs(spark, d, scope="section")[2]
+
+
+@query("reinforce_l2")
+def _(spark, d):
+    return _beliefs(spark, d, norm="l2")[2]
+
+
+EXAMPLE = (("a", "r1", 1.0), ("a", "r2", 1.0), ("a", "r3", 1.0), ("a", "r4", 1.0), ("a", "r5", 1.0), ("a", "r6", 1.0), ("b", "r1", 1.0), ("b", "r3", 1.0), ("b", "r5", 1.0), ("b", "r6", 1.0), ("c", "r1", 1.0), ("c", "r2", 1.0), ("c", "r3", 1.0), ("d", "r2", 0.5), ("e", "r4", 0.5))
+
+
+@query("worked_beliefs", "WITH edges(ident, rule_id, w) AS (VALUES " + ", ".join(f"('{i}', '{r}', {w}::DOUBLE)" for i, r, w in EXAMPLE) + ")" + _unrolled(40) + " SELECT ident AS key, round(b, 3) AS belief FROM i40 UNION ALL SELECT rule_id, round(b, 3) FROM r40")
+def _(spark, d):
+    idents, by_rule, _ = trust.reinforce(spark.createDataFrame(EXAMPLE, "ident string, rule_id string, w double"), eps=1e-9)
+    return idents.unionByName(by_rule).withColumn("belief", F.round("belief", 3))
+
+
+# exploration steps
+
+
+@query("popularity", f"WITH {CHAIN} SELECT ident, count(DISTINCT section) AS popularity FROM cand GROUP BY ident")
+def _(spark, d):
+    return explore.popularity(_candidates(spark, d))
+
+
+MICRO = CP + r""",
+md AS (SELECT page_id, section, CASE site % 5 WHEN 0 THEN 'productID' WHEN 1 THEN 'sku' WHEN 2 THEN 'mpn' WHEN 3 THEN 'model' ELSE 'gtin13' END AS prop, gid AS value FROM cp WHERE ('0x' || substr(md5('m' || site), 1, 4))::BIGINT % 5 = 0),
+seeds AS (SELECT ident, CASE WHEN ('0x' || substr(md5('seed' || ident), 1, 8))::BIGINT / 4294967296.0 < 0.1 THEN 'seed' ELSE 'heldout' END AS role FROM (SELECT DISTINCT value AS ident FROM md))"""
+
+
+def _seeds(spark, d):
+    return seeds.from_microdata(catalog.microdata(catalog.pages(spark, d)))
+
+
+@query("seeds_split", f"WITH {MICRO} SELECT * FROM seeds")
+def _(spark, d):
+    return _seeds(spark, d)
+
+
+@query("microdata_only", f"WITH {MICRO} SELECT DISTINCT page_id, section, value AS ident FROM md")
+def _(spark, d):
+    return baselines.microdata_only(catalog.microdata(catalog.pages(spark, d)))
+
+
+SEEDED = CHAIN + MICRO[len(CP) :]
+
+
+@query("next_keywords", f"WITH {SEEDED} SELECT ident, count(DISTINCT section) AS popularity FROM cand WHERE ident NOT IN (SELECT ident FROM seeds WHERE role = 'seed') GROUP BY ident ORDER BY popularity DESC, ident LIMIT 50")
+def _(spark, d):
+    return explore.next_keywords(explore.popularity(_candidates(spark, d)), _seeds(spark, d).where("role = 'seed'"), 50)
+
+
+@query("next_keywords_random", f"WITH {SEEDED} SELECT DISTINCT ident FROM cand WHERE ident NOT IN (SELECT ident FROM seeds WHERE role = 'seed') ORDER BY md5('1:1:' || ident), ident LIMIT 50")
+def _(spark, d):
+    return explore.UniformRandom(50, 1).keywords(explore.popularity(_candidates(spark, d)), _seeds(spark, d).where("role = 'seed'"), 1)
+
+
+@query("search_hits", f"WITH {SEEDED} SELECT token, section, page_id, rule_id FROM tok WHERE token IN (SELECT ident FROM seeds WHERE role = 'seed')")
+def _(spark, d):
+    return explore.search(tokens.postings(_applied(spark, d)), _seeds(spark, d).where("role = 'seed'"))
+
+
+GATED = ", hits AS (SELECT section, count(DISTINCT page_id) AS hits FROM tok WHERE token IN (SELECT ident FROM seeds WHERE role = 'seed') GROUP BY section), sizes AS (SELECT section, count(*) AS n_pages FROM cp GROUP BY section), gated AS (SELECT section, hits, n_pages FROM hits JOIN sizes USING (section) WHERE hits >= 5 OR hits >= 0.1 * n_pages)"
+
+
+def _gated(spark, d):
+    hits = explore.search(tokens.postings(_applied(spark, d)), _seeds(spark, d).where("role = 'seed'"))
+    return explore.gate(explore.matches(hits), _sizes(spark, d), 5, 0.1)
+
+
+@query("section_gate", f"WITH {SEEDED} {GATED} SELECT * FROM gated")
+def _(spark, d):
+    return _gated(spark, d)
+
+
+@query("round_budget", f"WITH {SEEDED} {GATED} SELECT section, hits, n_pages, sum(n_pages) OVER (ORDER BY hits DESC, section ROWS UNBOUNDED PRECEDING)::BIGINT AS cost FROM gated QUALIFY cost <= 500 OR cost = n_pages")
+def _(spark, d):
+    return explore.bound(_gated(spark, d), 500, [F.desc("hits")])
+
+
+# resolution and linking
+
+
+HEADLINE = CHAIN + ", hc AS (SELECT * FROM cand WHERE rule_id LIKE '%#headline')"
+
+
+def _headlines(spark, d):
+    return _candidates(spark, d).where(F.col("rule_id").endswith("#headline"))
+
+
+COMPANIONS = HEADLINE + """,
+basket AS (SELECT DISTINCT section, ident FROM hc),
+companions AS (SELECT a.ident AS ident_a, b.ident AS ident_b, count(*) AS n_sections FROM basket a JOIN basket b ON a.section = b.section AND a.ident < b.ident GROUP BY 1, 2 HAVING count(*) >= 2)"""
+
+
+@query("companions", f"WITH {COMPANIONS} SELECT * FROM companions")
+def _(spark, d):
+    return resolve.companions(_headlines(spark, d))
+
+
+@query("reliable_ids", f"WITH {COMPANIONS} SELECT ident, count(*) AS n_companions FROM (SELECT ident_a AS ident FROM companions UNION ALL SELECT ident_b FROM companions) GROUP BY ident")
+def _(spark, d):
+    return resolve.reliable(resolve.companions(_headlines(spark, d)))
+
+
+BASKETS = {"s1": "ABC", "s2": "BCtu", "s3": "BCD", "s4": "ABCm", "s5": "ACmn", "s6": "tuv"}
+
+
+@query("basket_pairs", "WITH basket(section, ident) AS (VALUES " + ", ".join(f"('{s}', '{i}')" for s, ids in BASKETS.items() for i in ids) + ") SELECT a.ident AS ident_a, b.ident AS ident_b, count(*) AS n_sections FROM basket a JOIN basket b ON a.section = b.section AND a.ident < b.ident GROUP BY 1, 2")
+def _(spark, d):
+    rows = [(s, i) for s, ids in BASKETS.items() for i in ids]
+    return resolve.companions(spark.createDataFrame(rows, "section string, ident string"), 1)
+
+
+@query("ident_kind", f"WITH {CHAIN} SELECT ident, count(DISTINCT section) AS n_sections, CASE WHEN count(DISTINCT section) > 1 THEN 'global' ELSE 'local' END AS kind FROM cand GROUP BY ident")
+def _(spark, d):
+    return resolve.kind(_candidates(spark, d))
+
+
+@query("link_groups", f"WITH {HEADLINE} SELECT ident, 'all' AS sense, count(DISTINCT page_id) AS n_pages, count(DISTINCT section) AS n_sections FROM hc GROUP BY ident")
+def _(spark, d):
+    return link.groups(_headlines(spark, d))
+
+
+@query("link_counts", f"WITH {HEADLINE} SELECT ident, 'all' AS sense, count(DISTINCT page_id) AS n_pages, count(DISTINCT page_id) * (count(DISTINCT page_id) - 1) // 2 AS n_pairs FROM hc GROUP BY ident")
+def _(spark, d):
+    return link.counts(link.groups(_headlines(spark, d)))
+
+
+CLASSES = ", sizes AS (SELECT section, count(*) AS n_pages FROM cp GROUP BY section) " + HEAD_TAIL.format(mass="n_pages", table="sizes", key="section")
+
+
+@query("link_mix", f"WITH {HEADLINE} {CLASSES}, n AS (SELECT ident, count(*) FILTER (class = 'head') AS h, count(*) FILTER (class = 'tail') AS t FROM (SELECT DISTINCT ident, section, page_id FROM hc) JOIN classes USING (section) GROUP BY ident) SELECT sum(h * (h - 1) // 2)::BIGINT AS head_head, sum(t * (t - 1) // 2)::BIGINT AS tail_tail, sum(h * t)::BIGINT AS head_tail FROM n")
+def _(spark, d):
+    return measure.link_mix(_headlines(spark, d), sections.head_tail(_sizes(spark, d)))
+
+
+JUDGED = ", judged AS (SELECT a.page_id AS page_a, b.page_id AS page_b FROM cp a JOIN cp b ON a.truth = b.truth AND a.page_id < b.page_id WHERE a.truth % 20 = 0)"
+
+
+@query("link_recall", f"WITH {HEADLINE} {JUDGED}, linked AS (SELECT DISTINCT a.page_id AS page_a, b.page_id AS page_b FROM hc a JOIN hc b ON a.ident = b.ident AND a.page_id < b.page_id) SELECT *, round(found / \"true\", 6) AS recall FROM (SELECT (SELECT count(*) FROM judged SEMI JOIN linked USING (page_a, page_b)) AS found, (SELECT count(*) FROM judged) AS \"true\")")
+def _(spark, d):
+    cp = catalog.pages(spark, d)
+    sample = cp.where("truth % 20 = 0").select("page_id", F.col("truth").cast("string").alias("ident"), "section")
+    judged = link.pairs(sample).withColumn("same", F.lit(True))
+    names = sample.select("page_id")
+    mine = _headlines(spark, d).join(names, "page_id", "left_semi")
+    return measure.pair_recall(link.pairs(mine), judged)
+
+
+@query("head_only", f"WITH {CHAIN} {CLASSES} SELECT c.section, rule_id, page_id, ident, pages FROM cand c JOIN classes k ON c.section = k.section AND class = 'head'")
+def _(spark, d):
+    return baselines.head_only(_candidates(spark, d), sections.head_tail(_sizes(spark, d)))
+
+
+@query("senses")
+def _(spark, d):
+    rows = _candidates(spark, d).where(F.col("rule_id").endswith("#headline"))
+    return resolve.senses(rows, resolve.companions(rows))
+
+
+@query("resolve_gain")
+def _(spark, d):
+    """Pairwise quality where identifiers clash, with senses told apart and without."""
+    cp = materialised(catalog.pages(spark, d, clash=True))
+    rows = materialised(cp.select("section", "page_id", F.col("gid").alias("ident")))
+    senses = materialised(resolve.senses(rows, resolve.companions(rows)))
+    truth = cp.select("page_id", "truth")
+    whole = measure.pairwise(rows.select("page_id", F.col("ident").alias("cluster_id")), truth).withColumn("resolved", F.lit(False))
+    split = rows.join(senses, ["ident", "section"]).select("page_id", F.concat_ws("|", "ident", "sense").alias("cluster_id"))
+    return whole.unionByName(measure.pairwise(split, truth).withColumn("resolved", F.lit(True)))
+
+
+@query("partition")
+def _(spark, d):
+    return link.partition(_headlines(spark, d).where(F.col("ident").rlike("^G[0-9A-F]{7}$")))
+
+
+@query("partition_quality")
+def _(spark, d):
+    rows = _headlines(spark, d).where(F.col("ident").rlike("^G[0-9A-F]{7}$"))
+    return measure.pairwise(link.partition(rows), catalog.pages(spark, d).select("page_id", "truth"))
+
+
+# experiments: quality against keywords, noise
+
+
+DRAWN = "('0x' || substr(md5('subset' || section || '|' || gid), 1, 8))::BIGINT / 4294967296.0"
+SHARED = f", shares AS (SELECT unnest([{', '.join(map(str, SHARES))}])::DOUBLE AS share), kw AS (SELECT DISTINCT share, section, gid AS ident FROM cp, shares WHERE {DRAWN} < share), made AS (SELECT DISTINCT share, t.section, rule_id FROM tok t JOIN kw ON t.section = kw.section AND t.token = kw.ident)"
+
+
+def _keywords(spark, d, shares=SHARES):
+    gold = catalog.pages(spark, d).select("section", F.col("gid").alias("ident")).distinct()
+    each = F.explode(F.array(*map(F.lit, shares))).alias("share")
+    drawn = seeds.draw(F.concat_ws("|", "section", "ident"), "subset")
+    return gold.select("section", "ident", each).where(drawn < F.col("share"))
+
+
+def _made(spark, d, keywords):
+    words = _tokens(spark, d).select("section", "rule_id", F.col("token").alias("ident"))
+    return words.join(keywords, ["section", "ident"]).select("share", "section", "rule_id").distinct()
+
+
+def _extraction(spark, d, validated):
+    applied = _applied(spark, d)
+    made = _made(spark, d, _keywords(spark, d))
+    if validated:
+        made = made.join(rules.validate(applied).select("rule_id"), "rule_id", "left_semi")
+    texts = applied.where("text is not null")
+    got = texts.join(made.select("share", "rule_id"), "rule_id").select("share", "section", F.col("text").alias("value"))
+    each = F.explode(F.array(*map(F.lit, SHARES))).alias("share")
+    gold = texts.where(F.col("region").isin(*catalog.GOLDEN)).select("section", F.col("text").alias("value"), each)
+    return measure.macro(measure.value_prf(got, gold, ["share", "section"]), "share")
+
+
+def _extraction_sql(validated):
+    chosen = "SELECT * FROM made WHERE rule_id IN (SELECT rule_id FROM valid)" if validated else "SELECT * FROM made"
+    return f"""WITH {AP} {TESTED} {TOK} {SHARED}, chosen AS ({chosen}),
+    got AS (SELECT DISTINCT share, a.section, text AS value FROM ap a JOIN chosen USING (rule_id) WHERE text IS NOT NULL),
+    gold AS (SELECT DISTINCT share, section, text AS value FROM ap, shares WHERE text IS NOT NULL AND region IN ('headline', 'spec')),
+    prf AS (SELECT share, section, count(*) FILTER (g.value IS NOT NULL AND t.value IS NOT NULL) AS common, count(g.value) AS got, count(t.value) AS gold FROM got g FULL JOIN gold t USING (share, section, value) GROUP BY share, section)
+    SELECT share, round(avg(CASE WHEN got > 0 THEN common / got END), 6) AS precision, round(avg(CASE WHEN gold > 0 THEN common / gold END), 6) AS recall, count(*) AS groups FROM prf GROUP BY share"""
+
+
+# g.value is merged by USING in SQL: keep both sides apart
+def _apart(sql):
+    return sql.replace("SELECT share, section, count(*) FILTER (g.value IS NOT NULL AND t.value IS NOT NULL) AS common, count(g.value) AS got, count(t.value) AS gold FROM got g FULL JOIN gold t USING (share, section, value) GROUP BY share, section", "SELECT share, section, count(*) FILTER (a = 1 AND b = 1) AS common, count(*) FILTER (a = 1) AS got, count(*) FILTER (b = 1) AS gold FROM (SELECT share, section, value, max(a) AS a, max(b) AS b FROM (SELECT share, section, value, 1 AS a, 0 AS b FROM got UNION ALL SELECT share, section, value, 0, 1 FROM gold) GROUP BY ALL) GROUP BY share, section")
+
+
+query("extract_quality_on", _apart(_extraction_sql(True)))(lambda spark, d: _extraction(spark, d, True))
+query("extract_quality_off", _apart(_extraction_sql(False)))(lambda spark, d: _extraction(spark, d, False))
+
+
+@query("select_quality", f"WITH {CHAIN} SELECT *, round(\"right\" / found, 6) AS precision, round(\"right\" / \"true\", 6) AS recall FROM (SELECT (SELECT count(*) FROM (SELECT DISTINCT page_id, ident FROM cand) c JOIN cp ON c.page_id = cp.page_id AND ident = gid) AS \"right\", (SELECT count(*) FROM (SELECT DISTINCT page_id, ident FROM cand)) AS found, (SELECT count(*) FROM cp) AS \"true\")")
+def _(spark, d):
+    return measure.ident_prf(_candidates(spark, d), catalog.pages(spark, d).select("page_id", F.col("gid").alias("ident")))
+
+
+@query("noise_keywords", f"""WITH {AP} {TOK}, kw AS (SELECT DISTINCT section, gid AS ident FROM cp WHERE {DRAWN} < 0.2), n AS (SELECT section, count(*) AS n FROM kw GROUP BY section),
+wrong AS (SELECT section, token AS ident FROM (SELECT DISTINCT section, token FROM tok) t WHERE NOT EXISTS (SELECT 1 FROM kw WHERE kw.section = t.section AND kw.ident = t.token)),
+placed AS (SELECT w.section, w.ident, row_number() OVER (PARTITION BY w.section ORDER BY md5('noise|' || w.section || '|' || w.ident), w.ident) AS place, n FROM wrong w JOIN n USING (section))
+SELECT section, ident, true AS "right" FROM kw UNION ALL SELECT section, ident, false FROM placed WHERE place <= ceil(0.5 * n)""")
+def _(spark, d):
+    return seeds.corrupt(_keywords(spark, d, (0.2,)).select("section", "ident"), _tokens(spark, d), 0.5)
+
+
+@query("noise_rules")
+def _(spark, d):
+    """Mean number of rules a section, with and without validation, as keywords are spoilt."""
+    applied, words = _applied(spark, d), materialised(_tokens(spark, d))
+    right = materialised(_keywords(spark, d, (0.2,)).select("section", "ident"))
+    valid = materialised(rules.validate(applied).select("rule_id"))
+    out = None
+    for share in (0.0, 0.2, 0.5, 1.0):
+        keywords = (seeds.corrupt(right, words, share) if share else right).select("section", "ident")
+        made = words.withColumnRenamed("token", "ident").join(keywords, ["section", "ident"]).select("section", "rule_id").distinct()
+        count = lambda df, name: measure.rule_counts(df).agg(F.round(F.avg("n_rules"), 6).alias(name))
+        row = count(made, "rules_off").crossJoin(count(made.join(valid, "rule_id", "left_semi"), "rules_on")).withColumn("noise", F.lit(share))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("filter_quality")
+def _(spark, d):
+    """Identifiers kept by rarity alone, by global beliefs and by section-relative ones, under spoilt keywords."""
+    applied = _applied(spark, d)
+    words = materialised(_tokens(spark, d))
+    keywords = seeds.corrupt(_keywords(spark, d, (0.25,)).select("section", "ident"), words, 0.5).select("section", "ident")
+    made = words.withColumnRenamed("token", "ident").join(keywords, ["section", "ident"]).select("rule_id").distinct()
+    valid = rules.of(rules.validate(rules.of(made, applied)), applied)
+    kept = materialised(tokens.exploded(valid))
+    candidates = materialised(select.choose(kept, _frequency(spark, d)))
+    edges = materialised(trust.edges(candidates, kept))
+    idents, by_rule, _ = trust.reinforce(edges, max_rounds=5)
+    gold = catalog.pages(spark, d).select("page_id", F.col("gid").alias("ident"))
+    ways = {
+        "none": candidates,
+        "rarity": candidates.join(select.by_rarity(candidates, top_share=0.5).select("ident"), "ident", "left_semi"),
+        "beliefs": candidates.join(trust.keep(idents).select(F.col("key").alias("ident")), "ident", "left_semi"),
+        "section_relative": candidates.join(trust.keep_relative(by_rule, edges).select(F.col("key").alias("rule_id")), "rule_id", "left_semi"),
+    }
+    out = None
+    for name, rows in ways.items():
+        row = measure.ident_prf(rows, gold).withColumn("filter", F.lit(name))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("rarity_filter", f"WITH {CHAIN} SELECT ident, min(pages) AS pages FROM cand GROUP BY ident HAVING min(pages) <= 10")
+def _(spark, d):
+    return select.by_rarity(_candidates(spark, d), max_pages=10)
+
+
+def _per_page_sql(source):
+    return f", per AS (SELECT page_id, count(DISTINCT rule_id) AS n_rules FROM {source} GROUP BY page_id) SELECT n_rules, count(*) AS n_page_ids, (SELECT quantile_cont(n_rules, 0.5) FROM per)::DOUBLE AS median FROM per GROUP BY n_rules"
+
+
+@query("rules_per_page_before", f"WITH {CHAIN} {_per_page_sql('(SELECT * FROM ap WHERE text IS NOT NULL)')}")
+def _(spark, d):
+    return measure.spread(_applied(spark, d).where("text is not null"), "page_id")
+
+
+@query("rules_per_page_after", f"WITH {CHAIN} {_per_page_sql('cand')}")
+def _(spark, d):
+    return measure.spread(_candidates(spark, d), "page_id")
+
+
+@query("rules_per_section", f"WITH {CHAIN}, per AS (SELECT section, count(DISTINCT rule_id) AS n_rules FROM cand GROUP BY section) SELECT n_rules, count(*) AS n_sections, (SELECT quantile_cont(n_rules, 0.5) FROM per)::DOUBLE AS median FROM per GROUP BY n_rules")
+def _(spark, d):
+    return measure.spread(_candidates(spark, d), "section")
+
+
+@query("filter_survivors", f"WITH {BELIEFS}, kept AS (SELECT * FROM cand WHERE rule_id IN (SELECT rule_id FROM (SELECT *, max(b) OVER (PARTITION BY section) AS best FROM r5 JOIN (SELECT DISTINCT rule_id, section FROM edges) USING (rule_id)) WHERE b > 0.5 * best)) " + " UNION ALL ".join(f"SELECT '{n}' AS stage, count(DISTINCT rule_id) AS rules, count(DISTINCT ident) AS idents, (SELECT count(*) FROM (SELECT page_id FROM {t} GROUP BY page_id HAVING count(DISTINCT rule_id) <= 3)) AS pages_up_to_3 FROM {t}" for n, t in (("before", "cand"), ("after", "kept"))))
+def _(spark, d):
+    words = materialised(_kept_tokens(spark, d))
+    candidates = materialised(select.choose(words, _frequency(spark, d)))
+    edges = materialised(trust.edges(candidates, words))
+    _, by_rule, _ = trust.reinforce(edges, eps=0.0, max_rounds=5)
+    kept = candidates.join(trust.keep_relative(by_rule, edges).select(F.col("key").alias("rule_id")), "rule_id", "left_semi")
+    return measure.survivors(candidates, kept)
+
+
+# measures over the chosen identifiers
+
+
+@query("section_coverage", f"WITH {CHAIN} SELECT *, round(covered / sections, 6) AS share FROM (SELECT (SELECT count(DISTINCT section) FROM cand) AS covered, (SELECT count(DISTINCT section) FROM cp) AS sections)")
+def _(spark, d):
+    return measure.section_coverage(_candidates(spark, d), _sizes(spark, d))
+
+
+@query("ident_recall", f"WITH {SEEDED} SELECT *, CASE WHEN heldout > 0 THEN round(found / heldout, 6) END AS recall FROM (SELECT (SELECT count(*) FROM seeds WHERE role = 'heldout' AND ident IN (SELECT ident FROM cand)) AS found, (SELECT count(*) FROM seeds WHERE role = 'heldout') AS heldout)")
+def _(spark, d):
+    return measure.ident_recall(_candidates(spark, d), _seeds(spark, d).where("role = 'heldout'").select("ident"))
+
+
+@query("ident_density", f"WITH {CHAIN} SELECT count(DISTINCT ident) AS idents, count(*) AS occurrences, count(DISTINCT page_id) AS pages, round(count(*) / count(DISTINCT page_id), 6) AS per_page FROM (SELECT DISTINCT page_id, ident FROM cand)")
+def _(spark, d):
+    return measure.ident_density(_candidates(spark, d))
+
+
+@query("region_tokens", f"WITH {AP} {TOK} SELECT rule_id, round(avg(n), 6) AS mean_tokens, count(*) AS pages FROM (SELECT rule_id, page_id, count(*) AS n FROM tok GROUP BY rule_id, page_id) GROUP BY rule_id")
+def _(spark, d):
+    return measure.region_tokens(_tokens(spark, d))
+
+
+@query("in_text_share", f"WITH {CHAIN} SELECT count(*) FILTER (n >= 4) AS in_text, count(*) AS chosen, round(count(*) FILTER (n >= 4) / count(*), 6) AS share FROM cand JOIN (SELECT rule_id, page_id, count(*) AS n FROM vtok GROUP BY rule_id, page_id) USING (rule_id, page_id)")
+def _(spark, d):
+    return measure.in_text_share(_candidates(spark, d), _kept_tokens(spark, d), 4)
+
+
+@query("id_presence", f"WITH {AP} {TOK} SELECT count(DISTINCT t.page_id) AS with_ident, (SELECT count(*) FROM cp) AS pages, round(count(DISTINCT t.page_id) / (SELECT count(*) FROM cp), 6) AS share FROM tok t JOIN cp ON t.page_id = cp.page_id AND token = gid WHERE rule_id LIKE '%#headline'")
+def _(spark, d):
+    cp = catalog.pages(spark, d)
+    held = tokens.split(F.col("headline"))
+    return cp.agg(F.sum(F.array_contains(held, F.col("gid")).cast("long")).alias("with_ident"), F.count("*").alias("pages")).withColumn("share", F.round(F.col("with_ident") / F.col("pages"), 6))
+
+
+# attributes and shapes
+
+
+SPELLED = "unnest([{'attr': 'brand', 'value': p_brand}, {'attr': 'type' || sp, 'value': p_type}, {'attr': 'size' || sp, 'value': p_size::VARCHAR}, {'attr': 'name' || sp, 'value': p_name}], recursive := true)"
+ATTRS = CP + f", att AS (SELECT section, page_id, {SPELLED} FROM (SELECT *, CASE WHEN site % 3 = 0 THEN '' ELSE '_' || site % 7 END AS sp FROM cp))"
+
+
+def _attrs(spark, d):
+    return catalog.attributes(catalog.pages(spark, d))
+
+
+@query("attr_spread", f"WITH {ATTRS} SELECT attr, count(DISTINCT section) AS n_sections, round(count(DISTINCT section) / (SELECT count(DISTINCT section) FROM cp), 6) AS share FROM att GROUP BY attr")
+def _(spark, d):
+    rows = _attrs(spark, d).select("section", F.explode(F.map_keys("attrs")).alias("attr"))
+    total = rows.agg(F.count_distinct("section").alias("total"))
+    return rows.groupBy("attr").agg(F.count_distinct("section").alias("n_sections")).crossJoin(F.broadcast(total)).select("attr", "n_sections", F.round(F.col("n_sections") / F.col("total"), 6).alias("share"))
+
+
+@query("attr_pair_spread", f"WITH {ATTRS}, sa AS (SELECT DISTINCT section, attr FROM att) SELECT a.attr AS attr_a, b.attr AS attr_b, count(*) AS n_sections FROM sa a JOIN sa b ON a.section = b.section AND a.attr < b.attr GROUP BY 1, 2")
+def _(spark, d):
+    rows = _attrs(spark, d).select("section", F.explode(F.map_keys("attrs")).alias("ident")).distinct()
+    return resolve.companions(rows, 1).withColumnsRenamed({"ident_a": "attr_a", "ident_b": "attr_b"})
+
+
+@query("attr_match_cost", f"WITH {ATTRS} SELECT attr, sum(n * (n - 1) // 2)::BIGINT AS pairs, count(*) AS values FROM (SELECT attr, value, count(*) AS n FROM att GROUP BY attr, value) GROUP BY attr")
+def _(spark, d):
+    return baselines.attr_match_cost(_attrs(spark, d))
+
+
+@query("attr_match", f"WITH {ATTRS}, few AS (SELECT * FROM att WHERE page_id % 1000000000 % 40 = 0) SELECT a.page_id AS page_a, b.page_id AS page_b, count(*) AS shared FROM few a JOIN few b ON a.attr = b.attr AND a.value = b.value AND a.page_id < b.page_id AND a.section <> b.section GROUP BY 1, 2 HAVING count(*) >= 4")
+def _(spark, d):
+    """On every fortieth product: comparing all pages by their attributes is what this baseline can't do."""
+    return baselines.attr_match(_attrs(spark, d).where("page_id % 1000000000 % 40 = 0"), 4)
+
+
+SHAPE = "regexp_replace(regexp_replace({0}, '\\p{{L}}', 'A', 'g'), '\\p{{N}}', '9', 'g')"
+
+
+@query("id_shapes", f"WITH {AP} {TOK} SELECT {SHAPE.format('token')} AS shape, count(*) AS n FROM (SELECT DISTINCT token FROM tok) WHERE {SHAPE.format('token')} LIKE '%9%' GROUP BY 1")
+def _(spark, d):
+    rows = _tokens(spark, d).select("token").distinct().select(tokens.shape(F.col("token")).alias("shape"))
+    return rows.where(F.col("shape").contains("9")).groupBy("shape").agg(F.count("*").alias("n"))
+
+
+@query("id_shapes_documents", f"WITH w AS (SELECT DISTINCT doc_id, unnest(list_filter(string_split_regex(text, '[^\\p{{L}}\\p{{N}}]+'), lambda x: x <> '')) AS token FROM documents) SELECT {SHAPE.format('token')} AS shape, count(*) AS n FROM w WHERE {SHAPE.format('token')} LIKE '%9%' GROUP BY 1")
+def _(spark, d):
+    words = table(spark, d, "documents", ["doc_id", "text"]).select("doc_id", F.explode(F.array_distinct(tokens.split(F.col("text")))).alias("token"))
+    return words.select(tokens.shape(F.col("token")).alias("shape")).where(F.col("shape").contains("9")).groupBy("shape").agg(F.count("*").alias("n"))
+
+
+@query("shape_filter", f"WITH {AP} {TOK}, sh AS (SELECT DISTINCT token, {SHAPE.format('token')} AS shape FROM tok WHERE {SHAPE.format('token')} LIKE '%9%'), top AS (SELECT shape FROM sh GROUP BY shape ORDER BY count(*) DESC, shape LIMIT 3) SELECT token, shape FROM sh WHERE shape IN (SELECT shape FROM top)")
+def _(spark, d):
+    return baselines.shape_filter(_tokens(spark, d), 3)
+
+
+# raw pages
+
+
+def _raw(spark, d):
+    return sections.assign(table(spark, d, "pages", ["page_id", "url", "html"]))
+
+
+@query("leaves_sql", f"WITH {RP} " + " UNION ALL ".join(f"SELECT page_id, section, '{name}' AS region, i - 1 AS place, found[i] AS text FROM (SELECT page_id, section, regexp_extract_all(html, '{pattern.replace(chr(92) + chr(34), chr(34))}', 1) AS found FROM rp), range(1, 10000) t(i) WHERE i <= len(found)" for name, pattern in dom.SQL_REGIONS))
+def _(spark, d):
+    return dom.leaves_sql(_raw(spark, d)).withColumn("place", F.col("place").cast("long"))
+
+
+@query("mirror_links", f"WITH {RP}, h AS (SELECT DISTINCT section, regexp_extract(html, '(?s)<h1>(.*?)</h1>', 1) AS heading FROM rp) SELECT a.section AS section_a, b.section AS section_b, count(*) AS shared FROM h a JOIN h b ON a.heading = b.heading AND a.section < b.section GROUP BY 1, 2")
+def _(spark, d):
+    rows = _raw(spark, d).select("section", F.regexp_extract("html", r"(?s)<h1>(.*?)</h1>", 1).alias("heading")).distinct()
+    a, b = rows.alias("a"), rows.alias("b")
+    return a.join(b, (F.col("a.heading") == F.col("b.heading")) & (F.col("a.section") < F.col("b.section"))).groupBy(F.col("a.section").alias("section_a"), F.col("b.section").alias("section_b")).agg(F.count("*").alias("shared"))
+
+
+@query("dom_leaves")
+def _(spark, d):
+    return dom.leaves(_raw(spark, d)).select("section", "page_id", "leaf_id", "text", F.size("trail").alias("depth"))
+
+
+def _learner(spark, d, **options):
+    return explore.Learner(materialised(dom.leaves(catalog.rendered(catalog.pages(spark, d)))), **options)
+
+
+@query("rules_generated")
+def _(spark, d):
+    leaves = materialised(dom.leaves(catalog.rendered(catalog.pages(spark, d))))
+    words = leaves.select("section", "page_id", "leaf_id", F.explode(tokens.split(F.col("text"))).alias("token"))
+    return rules.generate(explore.search(words, _seeds(spark, d)), leaves)
+
+
+@query("rules_applied")
+def _(spark, d):
+    leaves = materialised(dom.leaves(catalog.rendered(catalog.pages(spark, d))))
+    words = leaves.select("section", "page_id", "leaf_id", F.explode(tokens.split(F.col("text"))).alias("token"))
+    return _rounded(rules.tested(rules.apply(rules.generate(explore.search(words, _seeds(spark, d)), leaves), leaves)))
+
+
+@query("explore_history")
+def _(spark, d):
+    learner = _learner(spark, d)
+    total = learner.sizes.agg(F.sum("n_pages")).first()[0]
+    _, history = explore.run(learner, _seeds(spark, d).where("role = 'seed'"), explore.EvidenceFirst(k=2000, min_hits=5), budget=max(100, total // 3), max_rounds=6)
+    return measure.page_cost(spark, history)
+
+
+def _replayed(spark, d, policy, budget, rounds=12):
+    words = materialised(_tokens(spark, d))
+    candidates = materialised(_headlines(spark, d).where(F.col("ident").rlike("^G[0-9A-F]{7}$")).select("section", "page_id", "ident"))
+    return explore.replay(words.select("token", "section", "page_id"), candidates, materialised(_sizes(spark, d)), _seeds(spark, d).where("role = 'seed'"), policy, budget, rounds)
+
+
+def _policies(k):
+    return explore.EvidenceFirst(k=k, min_hits=5), explore.UniformRandom(k=k)
+
+
+@query("policy_rounds")
+def _(spark, d):
+    """What both policies find, round by round, under the same bound of pages."""
+    out = None
+    total = _sizes(spark, d).agg(F.sum("n_pages")).first()[0]
+    for policy in _policies(max(10, total // 19)):
+        found, _ = _replayed(spark, d, policy, max(50, total // 8))
+        found = materialised(found)
+        curve = measure.discovery_curve(found, "ident").select("round", F.col("total").alias("idents")).join(measure.discovery_curve(found, "section").select("round", F.col("total").alias("sections")), "round", "left").join(measure.link_curve(found), "round").withColumn("policy", F.lit(policy.name))
+        out = curve if out is None else out.unionByName(curve)
+    return out
+
+
+@query("policy_budget_sweep")
+def _(spark, d):
+    """Sections and identifiers found in few rounds as the bound shrinks."""
+    out = None
+    total = _sizes(spark, d).agg(F.sum("n_pages")).first()[0]
+    for share in (50, 10):
+        for policy in _policies(max(10, total // 19)):
+            found, _ = _replayed(spark, d, policy, max(20, total // share), 4)
+            row = found.agg(F.count_distinct("section").alias("sections"), F.count_distinct("ident").alias("idents")).select(F.lit(policy.name).alias("policy"), F.lit(max(20, total // share)).alias("budget"), "sections", "idents")
+            out = row if out is None else out.unionByName(row)
+    return out
