@@ -33,7 +33,7 @@ LEAF_CHARS, LEAF_BYTES, LEAF_IDS = 2048, 32, 4096
 #: Characters that a match of the pattern may depend on beyond its end.
 LOOKAHEAD = 3
 #: Matches whose tokens a worker remembers, and the longest of them in characters.
-MEMORY, MEMORY_CHARS = 400_000, 48
+MEMORY, MEMORY_CHARS = 250_000, 48
 
 
 class BytePairs:

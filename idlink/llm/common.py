@@ -14,16 +14,23 @@ from pyspark.sql import functions as F
 
 from idlink.llm.hashed_words import mixed
 
-#: Text bytes that a Python worker handles at once.
-SLICE_BYTES = 4 << 20
+#: Text bytes that a Python worker handles at once, and the most rows that are sent to it at once.
+SLICE_BYTES, BATCH_ROWS = 4 << 20, 500
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def small_batches(df: DataFrame) -> DataFrame:
+    """`df`, in a session that sends few rows to a worker at once: whole texts may be long, and both sides hold a batch."""
+    df.sparkSession.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
+    return df
+
+
 def texts(docs: DataFrame) -> DataFrame:
     """doc_id and text alone: other columns never reach an operator."""
+    small_batches(docs)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
 
@@ -61,7 +68,7 @@ def by_slice(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], dict]]
             arrays = [c if isinstance(c := out[f.name], pa.Array) and c.type == f.type else pa.array(c, type=f.type) if not isinstance(c, pa.Array) else c.cast(f.type) for f in arrow]
             yield pa.RecordBatch.from_arrays(arrays, schema=arrow)
 
-    return df.mapInArrow(run, schema)
+    return small_batches(df).mapInArrow(run, schema)
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -89,7 +96,7 @@ def packed(df: DataFrame, chosen: Callable[[Iterator[pa.RecordBatch]], Iterator[
             data = [None if t is None else pack(t) for t in b.column("text").cast(pa.binary()).to_pylist()]
             yield pa.RecordBatch.from_arrays([*(b.column(c) for c in names), pa.array(data, pa.binary())], names=[*names, "packed"])
 
-    return df.mapInArrow(run, ", ".join([*(f"`{c}` {kinds[c]}" for c in names), "packed binary"]))
+    return small_batches(df).mapInArrow(run, ", ".join([*(f"`{c}` {kinds[c]}" for c in names), "packed binary"]))
 
 
 def unpacked(column: pa.Array) -> list[bytes]:

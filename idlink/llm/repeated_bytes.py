@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from idlink.llm.common import by_slice, checkpointed, packed, slices, unpacked
+from idlink.llm.common import by_slice, checkpointed, packed, slices, small_batches, unpacked
 from idlink.llm.hashed_words import mixed, utf8
 from idlink.llm.suffix_order import ordered
 
@@ -118,7 +118,7 @@ def frequent(docs: DataFrame, length: int, gram: int) -> np.ndarray:
         keep = n > 1
         yield pa.RecordBatch.from_arrays([pa.array(h[keep].view(np.int64)), pa.array(n[keep])], names=["h", "n"])
 
-    counts = docs.select("text").mapInArrow(count, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).where(F.col("n") >= LEAST).orderBy(F.desc("n"), "h").limit(FREQUENT)
+    counts = small_batches(docs).select("text").mapInArrow(count, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).where(F.col("n") >= LEAST).orderBy(F.desc("n"), "h").limit(FREQUENT)
     h = np.asarray(counts.select("h").toArrow()["h"]).astype(np.int64).view(np.uint64)
     bits = np.zeros(FILTER_BITS >> 3, np.uint8)
     bit = h & np.uint64(FILTER_BITS - 1)

@@ -17,7 +17,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from idlink.llm.common import slices
+from idlink.llm.common import slices, small_batches
 from idlink.llm.hashed_words import shingles, utf8, words
 
 #: Words of a seed and of the shortest tile, and the share of an item that tells contamination.
@@ -180,5 +180,5 @@ def tested(docs: DataFrame, benchmark: DataFrame, least: int = LEAST, threshold:
                 columns = {"coverage": pa.array(coverage, pa.float64()), "item_id": pa.array(item_id, pa.int64()), "n_items": pa.array(n_items, pa.int64())}
                 yield pa.RecordBatch.from_arrays([columns.get(c, b.column(c)) for c in names], names=names)
 
-        docs = docs.mapInArrow(run, docs.schema)
+        docs = small_batches(docs).mapInArrow(run, docs.schema)
     return docs.withColumn("contaminated", F.col("n_items") > 0)
