@@ -71,7 +71,7 @@ def nodes(docs: DataFrame, size: int, percent: int) -> DataFrame:
         often, times = shared.value
 
         def work(batch: pa.RecordBatch) -> dict:
-            out: dict[str, list] = {k: [] for k in ("n", "sig1", "sig2", "ranges", "prefix", "salts")}
+            out: dict[str, list] = {k: [] for k in ("n", "sig1", "sig2", "ranges", "sketch", "prefix", "salts")}
             ids = batch.column("doc_id").to_pylist()
             for doc_id, h in zip(ids, shingle_sets(batch.column("text"), size), strict=True):
                 n = len(h)
@@ -84,6 +84,7 @@ def nodes(docs: DataFrame, size: int, percent: int) -> DataFrame:
                 out["sig1"].append(int(mixed(h, 11).sum().view(np.int64)) if n else 0)
                 out["sig2"].append(int(mixed(h, 13).sum().view(np.int64)) if n else 0)
                 out["ranges"].append(by_range(h))
+                out["sketch"].append(np.bincount((h >> np.uint64(58)).astype(np.int64), minlength=64).clip(max=127).astype(np.int8))
                 out["prefix"].append(h[order].view(np.int64))
                 parts = -(-count[order] // SALT_ROWS)
                 out["salts"].append(np.where(parts > 1, (doc_id or 0) * 2654435761 % 1_000_003 % np.maximum(1, np.minimum(parts, 32000)), -1).astype(np.int16))
@@ -91,7 +92,7 @@ def nodes(docs: DataFrame, size: int, percent: int) -> DataFrame:
 
         return work
 
-    return by_slice(docs, make, "doc_id long, tag long, n int, sig1 long, sig2 long, ranges binary, prefix array<long>, salts array<smallint>")
+    return by_slice(docs, make, "doc_id long, tag long, n int, sig1 long, sig2 long, ranges binary, sketch array<tinyint>, prefix array<long>, salts array<smallint>")
 
 
 def _overlap(percent: int, a, b):
@@ -167,7 +168,7 @@ def linked(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     docs = texts(docs).withColumn("tag", F.xxhash64("text"))
     every = checkpointed(nodes(docs, size, percent))
     usable = every.where((F.col("n") > 0) & F.col("doc_id").isNotNull())
-    sets = usable.groupBy("sig1", "sig2", "n").agg(F.min("doc_id").alias("doc_id"), F.min_by(F.struct("ranges", "prefix", "salts"), "doc_id").alias("of")).select("sig1", "sig2", "n", "doc_id", "of.*")
+    sets = usable.groupBy("sig1", "sig2", "n").agg(F.min("doc_id").alias("doc_id"), F.min_by(F.struct("ranges", "sketch", "prefix", "salts"), "doc_id").alias("of")).select("sig1", "sig2", "n", "doc_id", "of.*")
     sets = checkpointed(sets)
     info = sets.select("doc_id", "n", "ranges")
 
@@ -191,10 +192,12 @@ def linked(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     placed = posed.select("h", "at", "n", "doc_id").join(done.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     mixed_up = placed.groupBy("h").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low != high").select("h")
     placed = checkpointed(placed.join(mixed_up, "h", "left_semi"))
-    x, y = placed.alias("x"), placed.alias("y")
+    sketched = placed.join(sifted(sets.select("doc_id", "sketch"), placed.select("doc_id").distinct(), "doc_id"), "doc_id")
+    x, y = sketched.alias("x"), sketched.alias("y")
     c = F.col
     shorter = (c("x.n") < c("y.n")) | ((c("x.n") == c("y.n")) & (c("x.doc_id") < c("y.doc_id")))
-    alike = (c("x.h") == c("y.h")) & shorter & (c("x.component") != c("y.component")) & (100 * c("x.n") >= percent * c("y.n"))
+    least = F.aggregate(F.zip_with("x.sketch", "y.sketch", lambda i, j: F.least(i, j).cast("int")), F.lit(0), lambda s, i: s + F.when(i == 127, F.lit(1 << 24)).otherwise(i))
+    alike = (c("x.h") == c("y.h")) & (c("x.component") != c("y.component")) & shorter & (100 * c("x.n") >= percent * c("y.n")) & (least >= _overlap(percent, c("x.n"), c("y.n")))
     found = x.join(y, alike).groupBy(c("x.doc_id").alias("a"), c("y.doc_id").alias("b"), c("x.n").alias("n_a"), c("y.n").alias("n_b")).agg(F.count("*").alias("common"), F.max(possible(c("x.n"), c("x.at"), c("y.n"), c("y.at"))).alias("ok"))
     # what lies beyond the prefix that ends first can add no more than its set has left
     beyond = lambda n: F.floor(n * percent / 100 + F.lit(1 - 1e-9)) - 1
