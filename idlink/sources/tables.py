@@ -55,5 +55,5 @@ def write_partitioned(df: DataFrame, path: str, *keys: str) -> DataFrame:
 
 def bounded(df: DataFrame, most_bytes: int) -> DataFrame:
     """`df` marked for broadcast if its estimated size stays within `most_bytes`, else as it is."""
-    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString()))
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     return F.broadcast(df) if size <= most_bytes else df
