@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from idlink.llm.common import checkpointed
 
 #: Rows that one task ranks, about.
-BUCKET_ROWS = 20_000
+BUCKET_ROWS = 2_000
 
 
 def _before(counts: DataFrame, keys: list[str], order: str) -> DataFrame:
