@@ -198,7 +198,7 @@ def _(spark, d):
     return _candidates(spark, d, "section")
 
 
-@query("rank_tokens", f"WITH {CHAIN} SELECT section, rule_id, page_id, token, pages, row_number() OVER (PARTITION BY rule_id, page_id ORDER BY pages, token) AS place FROM vtok JOIN df USING (token) QUALIFY place <= 3")
+@query("rank_tokens", f"WITH {CHAIN} SELECT section, rule_id, page_id, token, pages, row_number() OVER (PARTITION BY rule_id, page_id ORDER BY pages, token)::INT AS place FROM vtok JOIN df USING (token) QUALIFY place <= 3")
 def _(spark, d):
     return select.rank(_kept_tokens(spark, d), _frequency(spark, d), 3)
 

@@ -244,7 +244,7 @@ def _(s, d):
 # windows
 
 
-@query("win_rank", "SELECT p_partkey, row_number() OVER w AS rn, rank() OVER v AS rk, dense_rank() OVER v AS dr, round(percent_rank() OVER v, 6) AS pr, round(cume_dist() OVER v, 6) AS cd, ntile(4) OVER w AS nt FROM part WINDOW w AS (PARTITION BY p_type ORDER BY p_retailprice, p_partkey), v AS (PARTITION BY p_type ORDER BY p_size)")
+@query("win_rank", "SELECT p_partkey, row_number() OVER w::INT AS rn, rank() OVER v::INT AS rk, dense_rank() OVER v::INT AS dr, round(percent_rank() OVER v, 6) AS pr, round(cume_dist() OVER v, 6) AS cd, ntile(4) OVER w::INT AS nt FROM part WINDOW w AS (PARTITION BY p_type ORDER BY p_retailprice, p_partkey), v AS (PARTITION BY p_type ORDER BY p_size)")
 def _(s, d):
     w, v = W.partitionBy("p_type").orderBy("p_retailprice", "p_partkey"), W.partitionBy("p_type").orderBy("p_size")
     return table(s, d, "part").select("p_partkey", F.row_number().over(w).alias("rn"), F.rank().over(v).alias("rk"), F.dense_rank().over(v).alias("dr"), F.round(F.percent_rank().over(v), 6).alias("pr"), F.round(F.cume_dist().over(v), 6).alias("cd"), F.ntile(4).over(w).alias("nt"))
@@ -322,7 +322,7 @@ def _(s, d):
 # functions
 
 
-@query("fn_string", r"SELECT p_partkey, upper(p_name) AS u, length(trim(p_name)) AS n, substr(p_type, 2, 3) AS sub, concat_ws('-', p_brand, p_type) AS cat, split_part(p_brand, '#', 2) AS part2, regexp_extract(p_brand, '([0-9]+)', 1) AS digits, regexp_replace(p_name, '[aeiou]', '*', 'g') AS masked, translate(p_type, 'AEIOU', '12345') AS tr, lpad(p_size::VARCHAR, 4, '0') AS padded, instr(p_name, 'a') AS pos, levenshtein(p_brand, p_type) AS lev, md5(p_name) AS m, sha256(p_name) AS sha, base64(encode(p_brand)) AS b64 FROM part")
+@query("fn_string", r"SELECT p_partkey, upper(p_name) AS u, length(trim(p_name))::INT AS n, substr(p_type, 2, 3) AS sub, concat_ws('-', p_brand, p_type) AS cat, split_part(p_brand, '#', 2) AS part2, regexp_extract(p_brand, '([0-9]+)', 1) AS digits, regexp_replace(p_name, '[aeiou]', '*', 'g') AS masked, translate(p_type, 'AEIOU', '12345') AS tr, lpad(p_size::VARCHAR, 4, '0') AS padded, instr(p_name, 'a')::INT AS pos, levenshtein(p_brand, p_type)::INT AS lev, md5(p_name) AS m, sha256(p_name) AS sha, base64(encode(p_brand)) AS b64 FROM part")
 def _(s, d):
     p = table(s, d, "part")
     return p.select("p_partkey", F.upper("p_name").alias("u"), F.length(F.trim("p_name")).alias("n"), F.substring("p_type", 2, 3).alias("sub"), F.concat_ws("-", "p_brand", "p_type").alias("cat"), F.split_part("p_brand", F.lit("#"), F.lit(2)).alias("part2"), F.regexp_extract("p_brand", "([0-9]+)", 1).alias("digits"), F.regexp_replace("p_name", "[aeiou]", "*").alias("masked"), F.translate("p_type", "AEIOU", "12345").alias("tr"), F.lpad(c("p_size").cast("string"), 4, "0").alias("padded"), F.instr("p_name", "a").alias("pos"), F.levenshtein("p_brand", "p_type").alias("lev"), F.md5("p_name").alias("m"), F.sha2("p_name", 256).alias("sha"), F.base64(F.encode("p_brand", "UTF-8")).alias("b64"))
