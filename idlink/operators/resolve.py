@@ -1,9 +1,8 @@
 """Identifiers that mean different things in different places.
 
-The published description of this step is incomplete; what stands here is
-reconstructed from its overview: identifiers that share many sections with
-others are reliable, and one whose sections fall apart by such company has
-several senses.
+A reconstruction of this engine's own: identifiers that share many sections
+with others are reliable, and one whose sections fall apart by such company
+has several senses.
 """
 
 from __future__ import annotations

@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from idlink.operators import dom, explore, link, measure, resolve, rules, sections, seeds, select, tokens, trust
-from idlink.plans import paper
+from idlink.plans import methods
 from idlink.sources import catalog
 
 SF = "/root/testdata/sf0.001"
@@ -30,7 +30,7 @@ def graph(spark, cp):
 
 def test_worked_beliefs(spark):
     """Beliefs converge to the expected values by the largest belief, whatever the start."""
-    edges = spark.createDataFrame(paper.EXAMPLE, "ident string, rule_id string, w double")
+    edges = spark.createDataFrame(methods.EXAMPLE, "ident string, rule_id string, w double")
     for alpha in (0.5, 0.1):
         idents, by_rule, rounds = trust.reinforce(edges, alpha, eps=1e-9)
         r = {x["key"]: x["belief"] for x in by_rule.collect()}
@@ -43,7 +43,7 @@ def test_worked_beliefs(spark):
 
 
 def test_components_keep_their_own_best(spark):
-    rows = [*paper.EXAMPLE, ("z", "q1", 1.0), ("z", "q2", 0.5)]
+    rows = [*methods.EXAMPLE, ("z", "q1", 1.0), ("z", "q2", 0.5)]
     edges = spark.createDataFrame([(i, r, w, r[0]) for i, r, w in rows], "ident string, rule_id string, w double, section string")
     whole = {x["key"]: x["belief"] for x in trust.reinforce(edges, eps=1e-9)[1].collect()}
     parts = {x["key"]: x["belief"] for x in trust.reinforce(edges, eps=1e-9, scope="component")[1].collect()}
@@ -93,7 +93,7 @@ def test_regions_behave_as_built(graph):
 
 
 def test_basket_pairs_and_reliable(spark):
-    rows = [(s, i) for s, ids in paper.BASKETS.items() for i in ids]
+    rows = [(s, i) for s, ids in methods.BASKETS.items() for i in ids]
     baskets = spark.createDataFrame(rows, "section string, ident string")
     pairs = {(r["ident_a"], r["ident_b"]): r["n_sections"] for r in resolve.companions(baskets, 1).collect()}
     assert pairs[("B", "C")] == 4 and pairs[("A", "C")] == 3 and pairs[("A", "B")] == 2 and len(pairs) == 18

@@ -9,10 +9,10 @@ import os
 import duckdb
 import pytest
 
-from idlink.plans import paper, relational
+from idlink.plans import methods, relational
 
 SF = "/root/testdata/sf0.001"
-QUERIES, SQL = {**paper.QUERIES, **relational.QUERIES}, {**paper.SQL, **relational.SQL}
+QUERIES, SQL = {**methods.QUERIES, **relational.QUERIES}, {**methods.SQL, **relational.SQL}
 #: Those that take long run under the driver's own comparison alone.
 SLOW = {"explore_history", "policy_rounds", "policy_budget_sweep"}
 
