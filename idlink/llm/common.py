@@ -54,7 +54,7 @@ def slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int =
         yield batch.slice(start)
 
 
-def by_slice(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], dict]], schema: str, column: str = "text") -> DataFrame:
+def by_slice(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], dict]], schema: str, column: str = "text", limit: int = SLICE_BYTES) -> DataFrame:
     """Run make()(slice), a dict of columns, over every slice of the rows of `df`, without a shuffle."""
     spark_schema = df.sparkSession.createDataFrame([], schema).schema
     from pyspark.sql.pandas.types import to_arrow_schema
@@ -63,7 +63,7 @@ def by_slice(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], dict]]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         work = make()
-        for batch in slices(batches, column):
+        for batch in slices(batches, column, limit):
             out = work(batch)
             arrays = [c if isinstance(c := out[f.name], pa.Array) and c.type == f.type else pa.array(c, type=f.type) if not isinstance(c, pa.Array) else c.cast(f.type) for f in arrow]
             yield pa.RecordBatch.from_arrays(arrays, schema=arrow)

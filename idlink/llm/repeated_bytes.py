@@ -32,7 +32,7 @@ SLICE, PIECE = 2 << 20, 4 << 20
 #: Anchors that a task's summary of frequent ones holds, those kept of all tasks, the least count, and bits of their filter.
 SUMMARY, FREQUENT, LEAST, FILTER_BITS = 50_000, 400_000, 6, 1 << 24
 #: Anchors that a task settles among themselves before the shuffle, and block bytes that it sorts at once.
-CHUNK_ROWS, SORT_BYTES = 400_000, 6 << 20
+CHUNK_ROWS, SORT_BYTES = 200_000, 2 << 20
 _BASE = 0x9E3779B97F4A7C15
 
 
@@ -308,7 +308,7 @@ def deduplicated(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, carry:
 
     kinds = dict(joined.dtypes)
     schema = ", ".join(["doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string", *["kept string"] * carry, *(f"{c} {kinds[c]}" for c in carried)])
-    out = by_slice(joined, make, schema, "packed")
+    out = by_slice(joined, make, schema, "packed", SLICE >> 1)
     if carry:
         out = out.select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", F.when(F.col("carried.was_null"), F.lit(None)).otherwise(F.col("kept")).alias("kept"), F.col("carried.row").alias("row"))
     return out
