@@ -57,18 +57,20 @@ def lottery(seed: int, n: int, key: str) -> Column:
 
 @dataclass(frozen=True)
 class EvidenceFirst:
-    """Popular identifiers first, and sections where matches have gathered."""
+    """Popular identifiers first, and sections where matches have gathered: those of most matching pages, or of the largest share."""
 
     k: int = 100_000
     min_hits: int = 100
     min_share: float = 0.10
     name: str = "evidence_first"
+    order: str = "hits"
 
     def keywords(self, popularity: DataFrame, used: DataFrame, n: int) -> DataFrame:
         return next_keywords(popularity, used, self.k).select("ident")
 
     def sections(self, matches: DataFrame, sizes: DataFrame, n: int) -> tuple[DataFrame, list[Column]]:
-        return gate(matches, sizes, self.min_hits, self.min_share), [F.desc("hits")]
+        by = [F.desc("hits")] if self.order == "hits" else [F.desc(F.col("hits") / F.col("n_pages")), F.desc("hits")]
+        return gate(matches, sizes, self.min_hits, self.min_share), by
 
 
 @dataclass(frozen=True)

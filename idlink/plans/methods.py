@@ -773,7 +773,8 @@ def _replayed(spark, d, policy, budget, rounds=12):
 
 
 def _policies(k):
-    return explore.EvidenceFirst(k=k, min_hits=5), explore.UniformRandom(k=k)
+    by_share = explore.EvidenceFirst(k=k, min_hits=5, name="evidence_first_share", order="share")
+    return explore.EvidenceFirst(k=k, min_hits=5), by_share, explore.UniformRandom(k=k)
 
 
 @query("policy_rounds")
