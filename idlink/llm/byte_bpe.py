@@ -33,7 +33,7 @@ LEAF_CHARS, LEAF_BYTES, LEAF_IDS = 2048, 32, 4096
 #: Characters that a match of the pattern may depend on beyond its end.
 LOOKAHEAD = 3
 #: Matches whose tokens a worker remembers, and the longest of them in characters.
-MEMORY, MEMORY_CHARS = 250_000, 48
+MEMORY, MEMORY_CHARS = 350_000, 48
 
 
 class BytePairs:
@@ -100,7 +100,7 @@ class BytePairs:
     def codes(self, match: str) -> bytes:
         """The match's ids as little-endian 32-bit integers."""
         if (known := self.known.get(match)) is None:
-            known = np.array(self.piece(match.encode()), "<u4").tobytes()
+            known = b"".join(t.to_bytes(4, "little") for t in self.piece(match.encode()))
             if len(match) <= MEMORY_CHARS:
                 if len(self.known) > MEMORY:
                     self.known.clear()
