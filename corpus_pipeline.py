@@ -43,7 +43,9 @@ def repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return string_tiling.tested(docs, table(spark, sf_dir, "benchmark")).where("not contaminated").select(*docs.columns)
+    rows = docs.select("text", F.struct(*(c for c in docs.columns if c != "text")).alias("row"))
+    clean = string_tiling.tested(rows, table(spark, sf_dir, "benchmark")).where("not contaminated")
+    return clean.select(*((F.col("text") if c == "text" else F.col(f"row.`{c}`")).alias(c) for c in docs.columns))
 
 
 def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -19,13 +19,17 @@ def test_stages_keep_columns_and_take_effect(spark, tmp_path):
 
 
 def test_stages_take_odd_and_empty_tables(spark, odd_docs, no_docs):
-    for docs in (odd_docs, no_docs):
+    from pyspark.sql import functions as F
+
+    for docs in (odd_docs.withColumns({"coverage": F.lit(7.0), "n_removed": F.lit("x"), "component_id": F.lit(1), "log_words": F.lit(2)}), no_docs):
         n = docs.count()
         for name, stage in corpus_pipeline.STAGES:
             rows = stage(spark, docs, SF)
             assert rows.count() <= n
             if name != "encoding":
-                assert rows.columns == docs.columns
+                assert rows.dtypes == docs.dtypes
+                if n and rows.count():
+                    assert {tuple(r) for r in rows.select("coverage", "n_removed", "component_id", "log_words").collect()} == {(7.0, "x", 1, 2)}
 
 
 def test_run(spark):
