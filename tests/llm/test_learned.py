@@ -113,6 +113,26 @@ def test_language_models_are_distributions():
         assert np.exp(models.of(after)[:, 0].astype(float)).sum() == pytest.approx(1, abs=0.01)
 
 
+def test_language_models_keep_every_gram(odd_docs, spark, monkeypatch):
+    """Models kept as tables give what models sent to the tasks give, from the counts of all grams."""
+    sent = language_models.learned(odd_docs, most_sent=1 << 40)
+    kept = language_models.learned(odd_docs, most_sent=0)
+    assert isinstance(sent, language_models.Models) and isinstance(kept, language_models.Tables)
+    assert kept.seen[-1].count() == len(sent.codes[-1])
+    assert [len(c) for c in sent.codes] == [s.count() for s in kept.seen]
+    rare = {r["code"]: r["p"] for r in kept.of(spark.createDataFrame([(int(c),) for c in sent.codes[-1]], "code long")).collect()}
+    expected = dict(zip(sent.codes[-1].tolist(), np.exp(sent.of(sent.codes[-1]).astype(float)), strict=True))
+    assert all(rare[c] == pytest.approx(expected[c], rel=1e-4) for c in expected)
+    key = lambda r: (str(r["doc_id"]), r["entropy"] or 0)
+    a, b = (sorted(language_models.entropies(odd_docs, m).collect(), key=key) for m in (sent, kept))
+    assert len(a) == len(b) == odd_docs.count()
+    for x, y in zip(a, b, strict=True):
+        assert (x["doc_id"], x["letters"], x["lang_pred"]) == (y["doc_id"], y["letters"], y["lang_pred"])
+        assert x["score"] == pytest.approx(y["score"], abs=1e-4) and (x["entropy"] or 0) == pytest.approx(y["entropy"] or 0, rel=1e-4)
+    monkeypatch.setattr(language_models, "MOST_SENT", 0)
+    assert language_models.identified(odd_docs).count() == odd_docs.count()
+
+
 def test_language_odd_rows(odd_docs, no_docs):
     rows = language_models.identified(odd_docs).collect()
     assert len(rows) == odd_docs.count()
