@@ -116,6 +116,10 @@ for _how in ("left", "right", "full"):
     query(f"join_{_how}", f"SELECT c_custkey, o_orderkey FROM (SELECT * FROM customer WHERE c_custkey % 3 = 0) {_how.upper()} JOIN (SELECT * FROM orders WHERE o_orderkey % 5 = 0) ON c_custkey = o_custkey")(
         lambda s, d, h=_how: table(s, d, "customer").where("c_custkey % 3 = 0").join(table(s, d, "orders").where("o_orderkey % 5 = 0"), c("c_custkey") == c("o_custkey"), h).select("c_custkey", "o_orderkey")
     )
+# the same joins of whole tables; unmatched are customers none of whose orders is within twenty times their balance, and orders beyond it
+WITHIN = "c_custkey = o_custkey AND o_totalprice < 20 * c_acctbal"
+for _how in ("left", "right", "full"):
+    query(f"join_{_how}_whole", f"SELECT c_custkey, o_orderkey FROM customer {_how.upper()} JOIN orders ON {WITHIN}")(lambda s, d, h=_how: table(s, d, "customer").join(table(s, d, "orders"), F.expr(WITHIN), h).select("c_custkey", "o_orderkey"))
 query("join_semi", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_totalprice > 300000)")(lambda s, d: table(s, d, "customer", ["c_custkey"]).join(table(s, d, "orders").where("o_totalprice > 300000"), c("c_custkey") == c("o_custkey"), "left_semi"))
 query("join_anti", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_custkey IS NOT NULL)")(lambda s, d: table(s, d, "customer", ["c_custkey"]).join(table(s, d, "orders"), c("c_custkey") == c("o_custkey"), "left_anti"))
 query("join_cross", "SELECT n_name, r_name FROM nation, region")(lambda s, d: table(s, d, "nation", ["n_name"]).crossJoin(table(s, d, "region", ["r_name"])))
@@ -167,6 +171,13 @@ def _(s, d):
     return x.join(y, c("k").eqNullSafe(c("j"))).agg(F.count("*").alias("n"))
 
 
+@query("join_nullsafe_whole", "WITH a AS (SELECT CASE WHEN o_orderstatus <> 'P' THEN o_orderpriority END AS k, count(*) AS n FROM orders GROUP BY 1), b AS (SELECT CASE WHEN o_orderstatus <> 'O' THEN o_orderpriority END AS k, count(*) AS n FROM orders GROUP BY 1) SELECT sum(a.n * b.n)::BIGINT AS n FROM a JOIN b ON a.k IS NOT DISTINCT FROM b.k")
+def _(s, d):
+    """Pairs of all orders with equal keys, nulls among them, from the counts of each key."""
+    side = lambda status, k, n: table(s, d, "orders").groupBy(F.when(c("o_orderstatus") != status, c("o_orderpriority")).alias(k)).agg(F.count("*").alias(n))
+    return side("P", "k", "x").join(side("O", "j", "y"), c("k").eqNullSafe(c("j"))).agg(F.sum(c("x") * c("y")).alias("n"))
+
+
 @query("join_salted", "SELECT p_brand, count(*) AS n FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY p_brand")
 def _(s, d):
     """A hot part's rows go to eight tasks, and the part to each of them."""
@@ -181,6 +192,12 @@ def _(s, d):
     return table(s, d, "customer", ["c_custkey"]).where("c_custkey < 50").lateralJoin(best)
 
 
+@query("join_lateral_whole", "SELECT c_custkey, o_orderkey FROM customer JOIN orders ON o_custkey = c_custkey QUALIFY row_number() OVER (PARTITION BY c_custkey ORDER BY o_totalprice DESC, o_orderkey) <= 2")
+def _(s, d):
+    best = table(s, d, "orders").where(c("o_custkey") == c("c_custkey").outer()).orderBy(F.desc("o_totalprice"), "o_orderkey").limit(2).select("o_orderkey")
+    return table(s, d, "customer", ["c_custkey"]).lateralJoin(best)
+
+
 # aggregates
 
 
@@ -298,6 +315,23 @@ query("set_except", _keys_sql("EXCEPT"))(lambda s, d: _keys(s, d, 2).subtract(_k
 query("set_except_all", _keys_sql("EXCEPT ALL"))(lambda s, d: _keys(s, d, 2).exceptAll(_keys(s, d, 3)))
 
 
+def _buyers(s, d, done):
+    """Customers of the finished orders, or of all others: each order is on one side."""
+    return table(s, d, "orders").where(c("o_orderstatus").eqNullSafe("F") == F.lit(done)).select(c("o_custkey").alias("k"))
+
+
+def _buyers_sql(op):
+    return f"SELECT o_custkey AS k FROM orders WHERE o_orderstatus IS NOT DISTINCT FROM 'F' {op} SELECT o_custkey FROM orders WHERE o_orderstatus IS DISTINCT FROM 'F'"
+
+
+query("set_union_all_whole", _buyers_sql("UNION ALL"))(lambda s, d: _buyers(s, d, True).unionByName(_buyers(s, d, False)))
+query("set_union_whole", _buyers_sql("UNION"))(lambda s, d: _buyers(s, d, True).union(_buyers(s, d, False)).distinct())
+query("set_intersect_whole", _buyers_sql("INTERSECT"))(lambda s, d: _buyers(s, d, True).intersect(_buyers(s, d, False)))
+query("set_intersect_all_whole", _buyers_sql("INTERSECT ALL"))(lambda s, d: _buyers(s, d, True).intersectAll(_buyers(s, d, False)))
+query("set_except_whole", _buyers_sql("EXCEPT"))(lambda s, d: _buyers(s, d, True).subtract(_buyers(s, d, False)))
+query("set_except_all_whole", _buyers_sql("EXCEPT ALL"))(lambda s, d: _buyers(s, d, True).exceptAll(_buyers(s, d, False)))
+
+
 def _sql(s, d, text, *names):
     for n in names:
         table(s, d, n).createOrReplaceTempView(n)
