@@ -29,6 +29,20 @@ def attr_match(attrs: DataFrame, min_shared: int) -> DataFrame:
     return a.join(b, same).groupBy(F.col("a.page_id").alias("page_a"), F.col("b.page_id").alias("page_b")).agg(F.count("*").alias("shared")).where(F.col("shared") >= min_shared)
 
 
+def attr_classes(attrs: DataFrame, size: int) -> DataFrame:
+    """What attr_match links where pages have `size` attributes and must share them all: classes of equal attributes.
+
+    page_b, its section and the least page of its class, page_a (itself
+    included), with the class's pages and its pairs of pages across sections,
+    which are counted and not built.
+    """
+    full = F.map_filter("attrs", lambda a, v: v.isNotNull())
+    rows = attrs.select("page_id", "section", F.array_sort(F.map_entries(full)).alias("held")).where(F.size("held") == size)
+    inside = rows.groupBy("held", "section").agg(F.count("*").alias("n"), F.min("page_id").alias("least"))
+    classes = inside.groupBy("held").agg(F.min("least").alias("page_a"), F.sum("n").alias("n_pages"), F.sum(F.expr("n * (n - 1) div 2")).alias("inside"))
+    return rows.join(classes, "held").select("page_a", F.col("page_id").alias("page_b"), "section", "n_pages", (F.expr("n_pages * (n_pages - 1) div 2") - F.col("inside")).alias("n_pairs"))
+
+
 def attr_match_cost(attrs: DataFrame) -> DataFrame:
     """How many pairs attr_match would compare, by attribute name, without comparing them."""
     rows = attrs.select("page_id", F.explode("attrs").alias("attr", "value"))

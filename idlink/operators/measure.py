@@ -124,6 +124,25 @@ def pair_recall(links: DataFrame, judged: DataFrame) -> DataFrame:
     return true.join(links, ["page_a", "page_b"], "left_semi").agg(F.count("*").alias("found")).crossJoin(true.agg(F.count("*").alias("true"))).withColumn("recall", F.round(F.try_divide(F.col("found").cast("double"), F.col("true")), 6))
 
 
+def whole_recall(candidates: DataFrame, truth: DataFrame) -> DataFrame:
+    """pair_recall() of the pairs that share an identifier, over all pages of (page_id, truth), from counts.
+
+    Pages are grouped by truth and set of identifiers.  Of two groups of a
+    truth, all page pairs are linked or none; a group that shares several
+    identifiers with another is one pair of groups.
+    """
+    pairs = lambda c: F.expr(f"{c} * ({c} - 1) div 2")
+    sets = candidates.groupBy("page_id").agg(F.array_sort(F.collect_set("ident")).alias("idents"))
+    groups = truth.join(sets, "page_id").groupBy("truth", "idents").agg(F.count("*").alias("n"))
+    within = groups.agg(F.coalesce(F.sum(pairs("n")), F.lit(0)).alias("within"))
+    held = groups.select("truth", "idents", "n", F.explode("idents").alias("ident"))
+    a, b = held.alias("a"), held.alias("b")
+    met = a.join(b, (F.col("a.truth") == F.col("b.truth")) & (F.col("a.ident") == F.col("b.ident")) & (F.col("a.idents") < F.col("b.idents")))
+    across = met.select(F.col("a.truth").alias("truth"), F.col("a.idents").alias("x"), F.col("b.idents").alias("y"), (F.col("a.n") * F.col("b.n")).alias("n")).distinct().agg(F.coalesce(F.sum("n"), F.lit(0)).alias("across"))
+    true = truth.groupBy("truth").agg(F.count("*").alias("n")).agg(F.coalesce(F.sum(pairs("n")), F.lit(0)).alias("true"))
+    return within.crossJoin(across).crossJoin(true).select((F.col("within") + F.col("across")).alias("found"), "true").withColumn("recall", F.round(F.try_divide(F.col("found").cast("double"), F.col("true")), 6))
+
+
 def pairwise(partition: DataFrame, truth: DataFrame) -> DataFrame:
     """Pairwise precision and recall, and purity, of a partition (page_id, cluster_id) against (page_id, truth), from counts."""
     cells = partition.join(truth, "page_id").groupBy("cluster_id", "truth").agg(F.count("*").alias("n"))

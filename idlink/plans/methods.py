@@ -454,6 +454,12 @@ def _(spark, d):
     return measure.pair_recall(link.pairs(mine), judged)
 
 
+@query("link_recall_whole", f"WITH {HEADLINE}, held AS (SELECT DISTINCT page_id, truth, ident FROM cp JOIN (SELECT page_id, ident FROM hc) USING (page_id)), sizes AS (SELECT truth, count(*) AS n FROM cp GROUP BY truth), linked AS (SELECT DISTINCT a.page_id AS page_a, b.page_id AS page_b FROM held a JOIN held b ON a.truth = b.truth AND a.ident = b.ident AND a.page_id < b.page_id) SELECT *, round(found / \"true\", 6) AS recall FROM (SELECT (SELECT count(*) FROM linked) AS found, (SELECT sum(n * (n - 1) // 2)::BIGINT FROM sizes) AS \"true\")")
+def _(spark, d):
+    """All products; pages are counted by product and set of identifiers, and no page pair is built."""
+    return measure.whole_recall(_headlines(spark, d), catalog.pages(spark, d).select("page_id", "truth"))
+
+
 @query("head_only", f"WITH {CHAIN} {CLASSES} SELECT c.section, rule_id, page_id, ident, pages FROM cand c JOIN classes k ON c.section = k.section AND class = 'head'")
 def _(spark, d):
     return baselines.head_only(_candidates(spark, d), sections.head_tail(_sizes(spark, d)))
@@ -696,6 +702,12 @@ def _(spark, d):
     return baselines.attr_match(_attrs(spark, d).where("page_id % 1000000000 % 40 = 0"), 4)
 
 
+@query("attr_match_whole", f"WITH {ATTRS}, sets AS (SELECT page_id, section, string_agg(attr || chr(31) || value, chr(30) ORDER BY attr) AS held FROM att GROUP BY page_id, section HAVING count(value) = 4), classes AS (SELECT held, min(page_id) AS page_a FROM sets GROUP BY held) SELECT page_a, page_id AS page_b, section, n_pages, n_pages * (n_pages - 1) // 2 - inside AS n_pairs FROM sets JOIN classes USING (held) JOIN (SELECT held, sum(n)::BIGINT AS n_pages, sum(n * (n - 1) // 2)::BIGINT AS inside FROM (SELECT held, section, count(*) AS n FROM sets GROUP BY 1, 2) GROUP BY held) USING (held)")
+def _(spark, d):
+    """All pages: those that agree on all four attributes are a class, linked through its first page; pairs across sections are counted."""
+    return baselines.attr_classes(_attrs(spark, d), 4)
+
+
 SHAPE = "regexp_replace(regexp_replace({0}, '\\p{{L}}', 'A', 'g'), '\\p{{N}}', '9', 'g')"
 
 

@@ -4,7 +4,9 @@ from collections import Counter
 
 import pytest
 
-from idlink.plans import relational
+from idlink.operators import baselines, link, measure
+from idlink.plans import methods, relational
+from idlink.sources import catalog
 
 SF = "/root/testdata/sf0.001"
 
@@ -46,3 +48,34 @@ def test_sets_take_every_order(spark, orders):
     expected = {"union_all": a + b, "union": Counter(set(a) | set(b)), "intersect": Counter(set(a) & set(b)), "intersect_all": a & b, "except": Counter(set(a) - set(b)), "except_all": a - b}
     for name, kept in expected.items():
         assert Counter(k for (k,) in rows(spark, f"set_{name}_whole")) == kept
+
+
+def test_attr_classes_hold_every_match(spark):
+    attrs = catalog.attributes(catalog.pages(spark, SF))
+    expected = {(r["page_a"], r["page_b"]) for r in baselines.attr_match(attrs, 4).collect()}
+    found = methods.QUERIES["attr_match_whole"](spark, SF).collect()
+    assert {r["page_b"] for r in found} == {r["page_id"] for r in attrs.collect()}
+    classes = {}
+    for r in found:
+        classes.setdefault(r["page_a"], []).append((r["page_b"], r["section"]))
+    assert expected == {(p, q) for held in classes.values() for p, s in held for q, t in held if p < q and s != t}
+    assert len(expected) == sum(n for _, n in {(r["page_a"], r["n_pairs"]) for r in found})
+
+
+def test_whole_recall_counts_every_product(spark):
+    pages = catalog.pages(spark, SF)
+    judged = link.pairs(pages.select("page_id", "truth", "section").withColumnRenamed("truth", "ident"))
+    (row,) = methods.QUERIES["link_recall_whole"](spark, SF).collect()
+    links = link.pairs(methods._headlines(spark, SF))
+    assert row["true"] == judged.count() > 0 and row["found"] == judged.join(links, ["page_a", "page_b"], "left_semi").count()
+
+
+def test_whole_recall_of_pages_with_several_identifiers(spark):
+    truth = spark.createDataFrame([(i, i // 5) for i in range(15)], "page_id long, truth long")
+    held = [(0, "a"), (0, "b"), (1, "a"), (1, "b"), (2, "b"), (2, "c"), (3, "c"), (5, "a"), (6, "c"), (7, "a"), (10, "x")]
+    (row,) = measure.whole_recall(spark.createDataFrame(held, "page_id long, ident string"), truth).collect()
+    by = {}
+    for p, i in held:
+        by.setdefault(p, set()).add(i)
+    found = sum(1 for p in by for q in by if p < q and p // 5 == q // 5 and by[p] & by[q])
+    assert (row["found"], row["true"]) == (found, 30)
