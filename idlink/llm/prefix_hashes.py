@@ -3,7 +3,10 @@
 A text's modular prefix array answers in constant time whether two spans are
 equal, and by binary search how far two texts agree from given places on.  The
 fingerprint is the hash of the whole; the likeness of two texts is the share of
-the longer one that their longest common beginning and ending cover.
+the longer one that their longest common beginning and ending cover.  That
+falls with the first edit near each end, so the covered share goes with it: of
+the longer text, what lies in any passage of SPAN code points or more that the
+other has at any place, found by the hashes of all spans.
 
 Each document also meets its neighbour in descending order of ids: rows are
 dealt to ranges of ids, sorted there, and the first row of each range goes to
@@ -23,15 +26,20 @@ from idlink.llm.common import packed, slices, unpacked
 
 #: Moduli and bases of the two hashes.
 MODULI, BASES = (2147483647, 2147483629), (1103515245, 1297531781)
+#: Code points of the shortest passage that counts as shared at any place.
+SPAN = 32
+#: No hash of a span: those have 62 bits.
+_NONE = np.uint64((1 << 64) - 1)
 _FIRST = -(1 << 63)
-_tables = [np.ones(1, np.uint64) for _ in MODULI]
+_tables = {sign: [np.ones(1, np.uint64) for _ in MODULI] for sign in (1, -1)}
 
 
-def _powers(which: int, n: int) -> np.ndarray:
-    table, m = _tables[which], MODULI[which]
+def _powers(which: int, n: int, sign: int = 1) -> np.ndarray:
+    """The first n powers of the base, or of its inverse."""
+    table, m = _tables[sign][which], MODULI[which]
     while len(table) < n:
-        table = np.concatenate([table, table * np.uint64(pow(BASES[which], len(table), m)) % np.uint64(m)])
-    _tables[which] = table
+        table = np.concatenate([table, table * np.uint64(pow(BASES[which], sign * len(table), m)) % np.uint64(m)])
+    _tables[sign][which] = table
     return table[:n]
 
 
@@ -50,6 +58,8 @@ class Prefixes:
             terms = (codes[agreed:].astype(np.uint64) + np.uint64(1)) * _powers(which, self.n)[agreed:] % np.uint64(m)
             own[agreed + 1 :] = (np.cumsum(terms, dtype=np.uint64) + own[agreed]) % np.uint64(m)
             self.arrays.append(own)
+        self._spans: np.ndarray | None = None
+        self._held: tuple[np.ndarray, np.uint64, np.ndarray] | None = None
 
     def same(self, i: int, other: Prefixes, j: int, n: int) -> bool:
         """Whether n code points from i on here are those from j on in the other text."""
@@ -77,11 +87,72 @@ class Prefixes:
             low, high = (middle, high) if self.same(i - middle, other, j - middle, middle) else (low, middle - 1)
         return low
 
-    def likeness(self, other: Prefixes) -> float:
+    def ends(self, other: Prefixes) -> tuple[int, int]:
+        """Code points of the longest common beginning and ending."""
+        return self.forward(0, other, 0), self.backward(self.n, other, other.n)
+
+    def likeness(self, other: Prefixes, ends: tuple[int, int] | None = None) -> float:
+        longest = max(self.n, other.n)
+        if not longest:
+            return 1.0
+        return min(longest, sum(ends or self.ends(other))) / longest
+
+    def spans(self) -> np.ndarray:
+        """A hash of the SPAN code points from each place on, the same wherever they stand."""
+        if self._spans is None:
+            self._spans = self._hashed(0, self.n)
+        return self._spans
+
+    def _hashed(self, start: int, stop: int) -> np.ndarray:
+        size = max(stop - start - SPAN + 1, 0)
+        key = np.zeros(size, np.uint64)
+        if size:
+            for which, m in enumerate(MODULI):
+                own = self.arrays[which]
+                sums = (own[start + SPAN : stop + 1] + np.uint64(m) - own[start : start + size]) % np.uint64(m)
+                key = (key << np.uint64(31)) | (sums * _powers(which, start + size, -1)[start:] % np.uint64(m))
+        return key
+
+    def spans_of(self, begin: Prefixes, n: int, end: Prefixes) -> None:
+        """Take over the spans of two texts whose beginnings, n code points of the first, make up this one."""
+        first, last = begin.spans()[: max(n - SPAN + 1, 0)], end.spans()[: max(self.n - n - SPAN + 1, 0)]
+        seam = self._hashed(len(first), self.n - len(last))
+        self._spans = np.concatenate([first, seam, last])
+
+    def has(self, spans: np.ndarray) -> np.ndarray:
+        """Which of the spans this text has: a hash table, and a list of those whose place another took."""
+        if self._held is None:
+            own = self.spans()
+            mask = np.uint64((2 << len(own).bit_length()) - 1)
+            table = np.full(int(mask) + 1, _NONE, np.uint64)
+            table[own & mask] = own
+            self._held = table, mask, own[table[own & mask] != own]
+        table, mask, displaced = self._held
+        found = table[spans & mask]
+        hit = found == spans
+        open_ = np.flatnonzero(~hit & (found != _NONE)) if len(displaced) else []
+        if len(open_):
+            hit[open_] = np.isin(spans[open_], displaced)
+        return hit
+
+    def _shared(self, hit: np.ndarray, ends: tuple[int, int]) -> int:
+        """How many code points the spans that start at the hits, the beginning and the ending cover."""
+        change = np.zeros(self.n + 1, np.int64)
+        at = np.flatnonzero(hit)
+        change[at] += 1
+        change[at + SPAN] -= 1
+        for start, stop in ((0, ends[0]), (self.n - ends[1], self.n)):
+            change[start] += 1
+            change[stop] -= 1
+        return int(np.count_nonzero(np.cumsum(change)))
+
+    def covered(self, other: Prefixes, ends: tuple[int, int] | None = None) -> float:
+        """The share of the longer text in passages that the other has; the lesser of what each text has in common, so that a repeated passage doesn't make a short text like a long one."""
         longest = max(self.n, other.n)
         if not longest:
             return 1.0
-        return min(longest, self.forward(0, other, 0) + self.backward(self.n, other, other.n)) / longest
+        ends = ends or self.ends(other)
+        return min(self._shared(other.has(self.spans()), ends), other._shared(self.has(other.spans()), ends)) / longest
 
     def fingerprint(self) -> str:
         return f"{self.n:x}-" + "".join(f"{int(a[-1]):08x}" for a in self.arrays)
@@ -106,7 +177,7 @@ def fingerprinted(docs: DataFrame, ranges: int | None = None) -> DataFrame:
     The next document is the one of the next smaller id, after the last the
     first.  A null text counts as empty; a null id comes after all others; rows
     that repeat an id are taken in one fixed order.  Equal texts have
-    equal fingerprints, and two empty ones a likeness of 1.  Other columns are
+    equal fingerprints, and two empty ones a likeness and covered share of 1.  Other columns are
     ignored; an empty table gives no rows.
     """
     spark = docs.sparkSession
@@ -128,7 +199,7 @@ def fingerprinted(docs: DataFrame, ranges: int | None = None) -> DataFrame:
     def run(batches):
         held = None
         for b in slices(batches, "packed", 1 << 20):
-            out = {k: [] for k in ("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next")}
+            out = {k: [] for k in ("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next", "covered_edited", "covered_next")}
             for doc_id, text, bucket, guest in zip(b.column("doc_id").to_pylist(), unpacked(b.column("packed")), b.column("bucket").to_pylist(), b.column("guest").to_pylist(), strict=True):
                 text, prefixes = text.decode("utf-8", "surrogatepass"), None
                 if held is not None and held[2] == bucket:
@@ -136,10 +207,12 @@ def fingerprinted(docs: DataFrame, ranges: int | None = None) -> DataFrame:
                     prefixes = Prefixes(text)
                     changed = edited(own_text, text)
                     other = Prefixes(changed, own, len(own_text) - len(own_text) // 2)
-                    values = (own_id, len(own_text), hashlib.sha256(changed.encode("utf-8", "surrogatepass")).hexdigest(), own.fingerprint(), other.fingerprint(), own.likeness(other), own.likeness(prefixes))
+                    other.spans_of(own, len(own_text) - len(own_text) // 2, prefixes)
+                    ends, next_ends = own.ends(other), own.ends(prefixes)
+                    values = (own_id, len(own_text), hashlib.sha256(changed.encode("utf-8", "surrogatepass")).hexdigest(), own.fingerprint(), other.fingerprint(), own.likeness(other, ends), own.likeness(prefixes, next_ends), own.covered(other, ends), own.covered(prefixes, next_ends))
                     for k, v in zip(out, values, strict=True):
                         out[k].append(v)
                 held = None if guest else (doc_id, text, bucket, prefixes or Prefixes(text))
-            yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()), strict=True)], names=list(out))
+            yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64(), pa.float64(), pa.float64()), strict=True)], names=list(out))
 
-    return lined.mapInArrow(run, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
+    return lined.mapInArrow(run, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, covered_edited double, covered_next double")

@@ -51,6 +51,46 @@ def test_span_equality_and_extension():
         assert x.forward(i, y, j) == k
 
 
+def covered(a, b):
+    longest = max(len(a), len(b))
+    if not longest:
+        return 1.0
+    i = j = 0
+    while i < min(len(a), len(b)) and a[i] == b[i]:
+        i += 1
+    while j < min(len(a), len(b)) and a[-1 - j] == b[-1 - j]:
+        j += 1
+    spans = lambda t: [t[k : k + prefix_hashes.SPAN] for k in range(len(t) - prefix_hashes.SPAN + 1)]
+    counts = []
+    for own, other in ((a, b), (b, a)):
+        held, places = set(spans(other)), {*range(i), *range(len(own) - j, len(own))}
+        for k, span in enumerate(spans(own)):
+            if span in held:
+                places.update(range(k, k + prefix_hashes.SPAN))
+        counts.append(len(places))
+    return min(counts) / longest
+
+
+def test_covered_equals_brute_force(docs):
+    source = sorted(((r["doc_id"], r["text"] or "") for r in docs.collect()), reverse=True)
+    found = {r["doc_id"]: r for r in prefix_hashes.fingerprinted(docs).collect()}
+    for k, (i, text) in enumerate(source):
+        follower = source[(k + 1) % len(source)][1]
+        assert found[i]["covered_next"] == pytest.approx(covered(text, follower))
+        assert found[i]["covered_edited"] == pytest.approx(covered(text, prefix_hashes.edited(text, follower)))
+
+
+def test_edits_near_both_ends_and_shifted_text():
+    rng = random.Random(5)
+    text = "".join(rng.choice("abcdeé 😀") for _ in range(2000))
+    other = text[:3] + "#" + text[4:1000] + "##" + text[1000:1995] + "#" + text[1996:]
+    a, b = Prefixes(text), Prefixes(other)
+    assert a.likeness(b) < 0.01 and a.covered(b) == pytest.approx(b.covered(a)) and a.covered(b) > 0.99
+    moved = Prefixes(text[1200:] + text[:1200])
+    assert a.likeness(moved) < 0.1 and a.covered(moved) == 1.0
+    assert a.covered(Prefixes(text + text)) == 0.5 and a.covered(Prefixes("z" * 2000)) == 0
+
+
 def test_odd_rows(spark, odd_docs, no_docs):
     assert prefix_hashes.fingerprinted(odd_docs).count() == odd_docs.count()
     assert prefix_hashes.fingerprinted(no_docs).collect() == []
