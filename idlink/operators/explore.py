@@ -120,11 +120,16 @@ class Learner:
         return candidates.join(trust.keep(idents).select(F.col("key").alias("ident")), "ident", "left_semi")
 
 
-def run(learner: Learner, seeds: DataFrame, policy: Policy, budget: int, max_rounds: int = 50) -> tuple[DataFrame, list[dict]]:
+class Unfinished(RuntimeError):
+    """The bound of rounds came before the end."""
+
+
+def run(learner: Learner, seeds: DataFrame, policy: Policy, budget: int, max_rounds: int = 50, whole: bool = False) -> tuple[DataFrame, list[dict]]:
     """Trusted candidates of all admitted sections, and what each round cost and found.
 
     Ends when a round admits no section and no unused identifier is left.  All
-    state is tables; of each round only counts come to the driver.
+    state is tables; of each round only counts come to the driver.  whole:
+    Unfinished is raised where max_rounds come before that end.
     """
     used = keywords = materialised(seeds.select("ident").distinct())
     seen = done = every = words = kept = None
@@ -148,13 +153,17 @@ def run(learner: Learner, seeds: DataFrame, policy: Policy, budget: int, max_rou
         if not sections and not keywords.count():
             break
         used = materialised(used.unionByName(keywords))
+    else:
+        if whole:
+            raise Unfinished(f"exploration isn't at its end after {max_rounds} rounds")
     return kept if kept is not None else used.limit(0), history
 
 
-def replay(postings: DataFrame, candidates: DataFrame, sizes: DataFrame, seeds: DataFrame, policy: Policy, budget: int, max_rounds: int = 30) -> tuple[DataFrame, list[dict]]:
+def replay(postings: DataFrame, candidates: DataFrame, sizes: DataFrame, seeds: DataFrame, policy: Policy, budget: int, max_rounds: int = 30, whole: bool = False) -> tuple[DataFrame, list[dict]]:
     """The rounds of run() where each section's candidates are known beforehand: what policies cost, without learning again.
 
-    Returns section and ident with the round that first found them, and the history.
+    Returns section and ident with the round that first found them, and the
+    history.  whole: Unfinished is raised where max_rounds come before the end.
     """
     used = keywords = materialised(seeds.select("ident").distinct())
     seen = done = None
@@ -174,6 +183,9 @@ def replay(postings: DataFrame, candidates: DataFrame, sizes: DataFrame, seeds:
         if not sections and not fresh:
             break
         used = materialised(used.unionByName(keywords))
+    else:
+        if whole:
+            raise Unfinished(f"the replay isn't at its end after {max_rounds} rounds")
     if done is None:
         done = sizes.limit(0).withColumn("round", F.lit(0))
     return candidates.select("section", "ident", "page_id").join(done.select("section", "round"), "section"), history

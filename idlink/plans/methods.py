@@ -772,16 +772,17 @@ def _(spark, d):
 
 @query("explore_history")
 def _(spark, d):
+    """Rounds until nothing is left to find; keywords and pages of a round are shares of all pages."""
     learner = _learner(spark, d)
     total = learner.sizes.agg(F.sum("n_pages")).first()[0]
-    _, history = explore.run(learner, _seeds(spark, d).where("role = 'seed'"), explore.EvidenceFirst(k=2000, min_hits=5), budget=max(100, total // 3), max_rounds=6)
+    _, history = explore.run(learner, _seeds(spark, d).where("role = 'seed'"), explore.EvidenceFirst(k=max(10, total // 5), min_hits=5), budget=max(100, total // 3), max_rounds=60, whole=True)
     return measure.page_cost(spark, history)
 
 
-def _replayed(spark, d, policy, budget, rounds=12):
+def _replayed(spark, d, policy, budget, rounds=100, whole=True):
     words = materialised(_tokens(spark, d))
     candidates = materialised(_headlines(spark, d).where(F.col("ident").rlike("^G[0-9A-F]{7}$")).select("section", "page_id", "ident"))
-    return explore.replay(words.select("token", "section", "page_id"), candidates, materialised(_sizes(spark, d)), _seeds(spark, d).where("role = 'seed'"), policy, budget, rounds)
+    return explore.replay(words.select("token", "section", "page_id"), candidates, materialised(_sizes(spark, d)), _seeds(spark, d).where("role = 'seed'"), policy, budget, rounds, whole)
 
 
 def _policies(k):
@@ -791,7 +792,7 @@ def _policies(k):
 
 @query("policy_rounds")
 def _(spark, d):
-    """What both policies find, round by round, under the same bound of pages."""
+    """What the policies find, round by round until nothing is left to find, under the same bound of pages."""
     out = None
     total = _sizes(spark, d).agg(F.sum("n_pages")).first()[0]
     for policy in _policies(max(10, total // 19)):
@@ -809,7 +810,7 @@ def _(spark, d):
     total = _sizes(spark, d).agg(F.sum("n_pages")).first()[0]
     for share in (50, 10):
         for policy in _policies(max(10, total // 19)):
-            found, _ = _replayed(spark, d, policy, max(20, total // share), 4)
+            found, _ = _replayed(spark, d, policy, max(20, total // share), 4, False)
             row = found.agg(F.count_distinct("section").alias("sections"), F.count_distinct("ident").alias("idents")).select(F.lit(policy.name).alias("policy"), F.lit(max(20, total // share)).alias("budget"), "sections", "idents")
             out = row if out is None else out.unionByName(row)
     return out
