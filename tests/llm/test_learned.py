@@ -118,10 +118,10 @@ def test_language_models_keep_every_gram(odd_docs, spark, monkeypatch):
     sent = language_models.learned(odd_docs, most_sent=1 << 40)
     kept = language_models.learned(odd_docs, most_sent=0)
     assert isinstance(sent, language_models.Models) and isinstance(kept, language_models.Tables)
-    assert kept.seen[-1].count() == len(sent.codes[-1])
-    assert [len(c) for c in sent.codes] == [s.count() for s in kept.seen]
-    rare = {r["code"]: r["p"] for r in kept.of(spark.createDataFrame([(int(c),) for c in sent.codes[-1]], "code long")).collect()}
-    expected = dict(zip(sent.codes[-1].tolist(), np.exp(sent.of(sent.codes[-1]).astype(float)), strict=True))
+    codes = [np.unique(np.concatenate([m.codes[k] for m in sent.each])) for k in range(language_models.ORDER)]
+    assert [len(c) for c in codes] == [s.count() for s in kept.seen]
+    rare = {r["code"]: r["p"] for r in kept.of(spark.createDataFrame([(int(c),) for c in codes[-1]], "code long")).collect()}
+    expected = dict(zip(codes[-1].tolist(), np.exp(sent.of(codes[-1]).astype(float)), strict=True))
     assert all(rare[c] == pytest.approx(expected[c], rel=1e-4) for c in expected)
     key = lambda r: (str(r["doc_id"]), r["entropy"] or 0)
     a, b = (sorted(language_models.entropies(odd_docs, m).collect(), key=key) for m in (sent, kept))
@@ -146,3 +146,118 @@ def test_language_odd_rows(odd_docs, no_docs):
     assert {i for i, s in seen.items() if not s} == {i for i, has in letters.items() if not has}
     assert language_models.identified(no_docs).collect() == []
     assert {r["lang_pred"] for r in language_models.identified(odd_docs.drop("lang").selectExpr("*", "cast(null as string) lang")).collect()} == {"und"}
+
+
+def test_letters_never_share_a_spelling():
+    letters = [chr(c) for c in (*range(0x61, 0x17F), *range(0x4E00, 0x9FFF, 7), *range(0xAC00, 0xD7A3, 11), 0x20000, 0x2FA1D, 0x7FF, 0x800) if chr(c).isalpha()]
+    code, word = language_models.grams(letters)
+    spelt = {}
+    for c, w in zip(code.tolist(), word.tolist()):
+        spelt.setdefault(w, []).append(c)
+    assert len({tuple(v) for v in spelt.values()}) == len(letters)
+    one, of = language_models.grams(["a丞b", "xy"])
+    assert len(one[of == 0]) == 5 and len(one[of == 1]) == 3
+
+
+def test_language_probabilities_equal_a_plain_reference():
+    """Interpolated Kneser-Ney over dictionaries of symbol tuples, every order, against the sorted arrays."""
+    words = ["ana", "anna", "nana", "banana", "ban", "a", "na", "丞相", "丞丞"]
+    times = [3, 1, 2, 5, 1, 7, 1, 2, 1]
+
+    def symbols(word):
+        out = []
+        for c in map(ord, word):
+            out += [c + 2] if c < 2048 else [c // 2048 + 2050, c % 2048 + 2]
+        return (0, 0, 0, 0, 1, *out, 1)
+
+    counts = {}
+    for word, n in zip(words, times):
+        s = symbols(word)
+        for i in range(5, len(s)):
+            key = s[i - 4 : i + 1]
+            counts[key] = counts.get(key, 0) + n
+    levels = {5: counts}
+    for order in (4, 3, 2, 1):
+        lower = {}
+        for key in levels[order + 1]:
+            lower[key[1:]] = lower.get(key[1:], 0) + 1
+        levels[order] = lower
+
+    def p(gram):
+        if not gram:
+            return 1 / (language_models.SYMBOLS + 2)
+        level = levels[len(gram)]
+        once, twice = (sum(v == k for v in level.values()) for k in (1, 2))
+        d = min(0.95, max(0.1, once / (once + 2 * twice))) if once else 0.5
+        same = [v for k, v in level.items() if k[:-1] == gram[:-1]]
+        if not same:
+            return p(gram[1:])
+        return max(level.get(gram, 0) - d, 0) / sum(same) + d * len(same) / sum(same) * p(gram[1:])
+
+    code, word = language_models.grams(words)
+    codes, n = language_models._summed(code, np.asarray(times, float)[word])
+    models = language_models.Models(["x"], {"x": (codes, n)})
+    for text in (*words, "band", "zan", "相", "anb"):
+        s, got = symbols(text), models.of(language_models.grams([text])[0])[:, 0]
+        assert [p(s[i - 4 : i + 1]) for i in range(5, len(s))] == pytest.approx(np.exp(got.astype(float)).tolist(), rel=1e-4)
+
+
+def test_toxicity_learns_from_long_texts(spark):
+    """A long text gives segments from all of it, however long it is; nothing is dropped for its size."""
+    words = [f"w{chr(97 + i % 26)}{chr(97 + i // 26 % 26)}{chr(97 + i // 676)}" for i in range(9000)]
+    parts = toxicity_network.segments(" ".join(words), "7")
+    assert len(parts) == toxicity_network.SEGMENTS and parts == toxicity_network.segments(" ".join(words), "7")
+    at = {w: i for i, w in enumerate(words)}
+    starts = [at[p[0]] for p in parts]
+    assert starts == sorted(starts) and starts[-1] > 4500 and all(words[s : s + len(p)] == p for s, p in zip(starts, parts))
+    assert [w for p in toxicity_network.segments("a b c", "") for w in p] == ["a", "b", "c"] and toxicity_network.segments(None) == [[]]
+    toxic, clean = "vile filth spew rotten scum", "calm river stone meadow light"
+    rows = [(i, " ".join([toxic if i % 2 else clean] * (9000 if i % 10 < 2 else 20))) for i in range(120)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame([(i, 0, i % 2) for i, _ in rows], "doc_id long, quality int, toxic int")
+    found = {r["doc_id"]: r["predicted"] for r in toxicity_network.scored(docs, labels).collect()}
+    assert all(found[i] == i % 2 for i, _ in rows)
+
+
+def test_toxicity_forward_pass_equals_a_scalar_loop():
+    """One window at a time, a word at a time, in plain Python."""
+    import math
+
+    net = toxicity_network.Network(np.arange(5, dtype=np.uint64), np.linspace(-1, 1, 5))
+    rng = np.random.default_rng(3)
+    inputs = rng.standard_normal((9, toxicity_network.INPUT)).astype(np.float32)
+    words, size = rng.integers(0, 9, (3, toxicity_network.WINDOW)), np.array([32, 3, 1])
+    got = net.run(*net.projected(inputs), words, size)
+    k, sig = toxicity_network.HIDDEN, lambda v: 1 / (1 + math.exp(-v))
+    times = lambda v, m: [sum(a * float(m[i, j]) for i, a in enumerate(v)) for j in range(m.shape[1])]
+    for row, n, logit in zip(words, size, got):
+        states = [[0.0] * (2 * k) for _ in range(n)]
+        for side, order in (("f", range(n)), ("b", range(n - 1, -1, -1))):
+            h = [0.0] * k
+            for t in order:
+                x = [a + float(c) for a, c in zip(times(inputs[row[t]].tolist(), net.p[f"{side}_x"]), net.p[f"{side}_c"])]
+                u = times(h, net.p[f"{side}_h"])
+                z, r = [sig(x[j] + u[j]) for j in range(k)], [sig(x[k + j] + u[k + j]) for j in range(k)]
+                new = [math.tanh(x[2 * k + j] + r[j] * u[2 * k + j]) for j in range(k)]
+                h = [(1 - z[j]) * new[j] + z[j] * h[j] for j in range(k)]
+                states[t][: k] = h if side == "f" else states[t][:k]
+                if side == "b":
+                    states[t][k:] = h
+        energy = [sum(math.tanh(v) * float(w) for v, w in zip(times(s, net.p["pool_w"]), net.p["pool_v"][:, 0])) for s in states]
+        share = [math.exp(e - max(energy)) for e in energy]
+        pooled = [sum(a * s[j] for a, s in zip(share, states)) / sum(share) for j in range(2 * k)]
+        assert logit == pytest.approx(sum(a * float(w) for a, w in zip(pooled, net.p["out_w"][:, 0])) + float(net.p["out_b"][0]), rel=1e-3, abs=1e-4)
+
+
+def test_quality_column_equals_its_rules_by_hand(spark, docs, tables):
+    import math
+
+    ensemble = quality_rules.learned(tables["documents"], tables["labels"])
+    intercept, rules = ensemble
+    assert rules
+    measures = quality_rules.statistics(quality_rules.F.col("text"))
+    rows = docs.select("doc_id", *(m.cast("double").alias(k) for k, m in measures.items()))
+    found = rows.select("*", quality_rules.compiled(*ensemble).alias("_score")).collect()
+    for r in found:
+        total = intercept + sum(w for w, rule in rules if all(r[n] <= cut if sign == "<=" else r[n] > cut for n, sign, cut in rule))
+        assert r["_score"] == pytest.approx(1 / (1 + math.exp(-total)))
