@@ -4,13 +4,16 @@ A word's input is the sum of learned vectors of its character n-grams and of
 the word as a whole; two gated recurrences read each window of words, one from
 either side, attention pools their states, and a text's score comes from its
 highest window.  Windows overlap by half and cover whole texts.  Training is
-numpy alone, over a bounded sample of labelled rows: vectors start from
-log-odds in the sample, and the windows of a labelled text to learn from are
-those that the network itself finds highest.
+numpy alone, over a bounded sample of labelled rows, of whatever length: texts
+are cut into segments on the executors, and a text of more than SEGMENTS gives
+that many, drawn by a seeded hash over all of it.  Vectors start from log-odds
+in the sample, and the windows of a labelled text to learn from are those that
+the network itself finds highest.
 """
 
 from __future__ import annotations
 
+import zlib
 from itertools import chain
 
 import numpy as np
@@ -19,13 +22,13 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from idlink.llm.common import by_slice, fold, texts
+from idlink.llm.common import by_slice, fold, slices, texts
 from idlink.llm.hashed_words import mixed
 from idlink.llm.labelled import sample
 from idlink.llm.language_models import WIDTH, grams
 
-#: Rows to learn from at most, and the longest of them in bytes.
-SAMPLE, SAMPLE_BYTES = 5000, 1 << 17
+#: Rows to learn from at most; words of a segment of one, and the most segments of a text, drawn from all of it.
+SAMPLE, SEGMENT, SEGMENTS = 5000, 256, 16
 #: Words of a window and between the starts of two.
 WINDOW, STRIDE = 32, 16
 INPUT, HIDDEN, FEATURES = 8, 8, 20_000
@@ -157,17 +160,29 @@ def _matrix(words: np.ndarray, first: np.ndarray, size: np.ndarray) -> np.ndarra
     return words[np.minimum(first[:, None] + np.arange(WINDOW), len(words) - 1)]
 
 
+def segments(text: str | None, seed: str = "", most: int = SEGMENTS) -> list[list[str]]:
+    """The text's words in segments that overlap by half a window; of more than `most` those of least seeded hash, in order."""
+    found = WORDS.findall((text or "").lower())
+    step = SEGMENT - STRIDE
+    starts = list(range(0, max(1, len(found) - STRIDE), step))
+    if len(starts) > most:
+        starts = sorted(sorted(starts, key=lambda a: zlib.crc32(f"{seed}:{a}".encode()))[:most])
+    return [found[a : a + SEGMENT] for a in starts]
+
+
 class Sample:
-    """Texts as numbers of distinct words, with the words' features."""
+    """Texts, each a list of segments, as numbers of distinct words, with the words' features."""
 
-    def __init__(self, rows: list[str]):
+    def __init__(self, rows: list[list[list[str]]]):
         number: dict[str, int] = {}
-        found = [WORDS.findall((t or "").lower()) for t in rows]
-        self.words = np.fromiter((number.setdefault(w, len(number)) for w in chain.from_iterable(found)), np.int64)
-        self.sizes = np.fromiter(map(len, found), np.int64, len(found))
+        every = [part for parts in rows for part in parts]
+        self.words = np.fromiter((number.setdefault(w, len(number)) for w in chain.from_iterable(every)), np.int64)
+        sizes = np.fromiter(map(len, every), np.int64, len(every))
+        owner = np.repeat(np.arange(len(rows)), [len(parts) for parts in rows])
         self.vocabulary = list(number)
-        self.text = np.repeat(np.arange(len(found)), self.sizes)
-        self.windows = windows(self.sizes)
+        self.text = np.repeat(owner, sizes)
+        segment, first, size = windows(sizes)
+        self.windows = owner[segment], first, size
 
     def features(self) -> tuple[np.ndarray, np.ndarray]:
         """Codes of all words' features, and the word of each."""
@@ -194,8 +209,8 @@ class Sample:
         return codes[chosen], np.clip(lead[chosen], -4, 4)
 
 
-def trained(rows: list[str], y: np.ndarray, rounds: int = 3, epochs: int = 3, batch: int = 256, rate: float = 0.01, seed: int = 5) -> Network:
-    """A network of the labelled texts; without both labels one that gives every text the share of label 1."""
+def trained(rows: list[list[list[str]]], y: np.ndarray, rounds: int = 3, epochs: int = 3, batch: int = 256, rate: float = 0.01, seed: int = 5) -> Network:
+    """A network of the labelled texts, each a list of segments; without both labels one that gives every text the share of label 1."""
     data = Sample(rows)
     if len(np.unique(y)) < 2 or not len(data.words):
         net = Network(np.zeros(0, np.uint64), np.zeros(0))
@@ -273,12 +288,25 @@ def scored(docs: DataFrame, labels: DataFrame, most: int = SAMPLE) -> DataFrame:
     """doc_id, held_out, score, predicted and n_windows of every document, by its text alone.
 
     A text without letters (null, empty, digits alone) has no window and the
-    score of the least toxic window there can be; equal texts score alike; a
-    null id is never held out; without labels of both kinds the score is the
-    smoothed share of label 1.  Other columns are ignored.
+    score of the least toxic window there can be; texts of any length are
+    scored whole, and learned from by SEGMENTS segments at most, drawn over all
+    of the text; equal texts score alike, so repeated rows do; a null id is
+    never held out; without labels of both kinds the score is the smoothed
+    share of label 1; an empty table gives no rows.  Other columns are ignored.
+    At most `most` labelled rows are learned from, those of least seeded hash.
     """
-    rows = sample(docs.where(F.octet_length(F.col("text").cast("string")) <= SAMPLE_BYTES), labels, "toxic", 4, 2, most).select("text", "y").toArrow()
-    net = trained(rows["text"].to_pylist(), np.asarray(rows["y"]).astype(np.int64))
+    chosen = sample(docs, labels, "toxic", 4, 2, most)
+
+    def cut(batches):
+        for b in slices(batches):
+            parts = [segments(t, str(i)) for i, t in zip(b.column("doc_id").to_pylist(), b.column("text").to_pylist(), strict=True)]
+            joined = pa.array([[" ".join(p) for p in text] for text in parts], pa.list_(pa.string()))
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), joined, b.column("y")], names=["doc_id", "parts", "y"])
+
+    rows = chosen.select("doc_id", "text", "y").mapInArrow(cut, "doc_id long, parts array<string>, y int").toArrow()
+    order = np.argsort(np.asarray(rows["doc_id"]), kind="stable")
+    rows = rows.take(pa.array(order))
+    net = trained([[p.split() for p in text] for text in rows["parts"].to_pylist()], np.asarray(rows["y"]).astype(np.int64))
     shared = docs.sparkSession.sparkContext.broadcast(net)
 
     def make():
