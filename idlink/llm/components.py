@@ -15,7 +15,8 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     sees, then its smaller ones and itself; trees of depth one are left, in a
     number of rounds that grows with the logarithm of the graph's diameter.
     Rounds are written to the checkpoint folder; only a count and a checksum
-    come to the driver.
+    come to the driver.  RuntimeError is raised where `most_rounds` come before
+    the end.
     """
 
     def canonical(df: DataFrame) -> DataFrame:
@@ -29,9 +30,7 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
 
     edges = checkpointed(canonical(edges))
     seen = mark(edges)
-    for _ in range(most_rounds):
-        if not seen[0]:
-            break
+    for _ in range(most_rounds if seen[0] else 0):
         both = edges.select(F.col("a").alias("node"), F.col("b").alias("near")).unionByName(edges.select(F.col("b").alias("node"), F.col("a").alias("near")))
         low = least(both).select("node", F.least("node", "near").alias("low"))
         large = both.where(F.col("near") > F.col("node")).join(low, "node").select(F.col("low").alias("a"), F.col("near").alias("b"))
@@ -44,4 +43,7 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         if now == seen:
             break
         seen = now
+    else:
+        if seen[0]:
+            raise RuntimeError(f"components aren't stable after {most_rounds} rounds")
     return edges.select(F.col("b").alias("node"), F.col("a").alias("component")).unionByName(edges.select(F.col("a").alias("node"), F.col("a").alias("component"))).distinct()
