@@ -47,6 +47,22 @@ def test_cascade_is_exact_over_its_universe(spark, monkeypatch):
     assert {r[0] for r, h in zip(rows, has) if h} == listed
 
 
+def test_shards_and_levels(spark, monkeypatch):
+    """Few bits to a level: many shards, the same verdicts; and no unfinished cascade is handed out."""
+    rows = [(i, u) for i, u in enumerate(URLS)] * 2 + [(i, f"http://h{i}.example.{'net' if i % 2 else 'com'}/{('en', 'de', 'fr')[i % 3]}/{i}") for i in range(100, 900)]
+    pages = spark.createDataFrame(rows, "page_id long, url string")
+    monkeypatch.setattr(url_cascade, "MOST_BITS", 7)
+    calls, shards_of = [], url_cascade.shards_of
+    monkeypatch.setattr(url_cascade, "shards_of", lambda *a: calls.append(shards_of(*a)) or calls[-1])
+    found = sorted(map(tuple, url_cascade.judged(pages, BLOCK, ALLOW).collect()), key=str)
+    assert max(calls) > 3 and found == sorted(((i, *by_hand(u)) for i, u in rows), key=str)
+    monkeypatch.setattr(url_cascade, "BITS", 1)
+    frame = lambda ks: spark.createDataFrame([(k,) for k in ks], "key string")
+    keys = [f"k{i}" for i in range(400)]
+    with pytest.raises(RuntimeError):
+        url_cascade.built(frame(keys), frame(keys[::2]), most_levels=2)
+
+
 def test_rules_need_a_host(spark):
     with pytest.raises(ValueError):
         url_cascade.judged(spark.createDataFrame([(1, "http://a/")], "page_id long, url string"), ["/path"], [])
