@@ -237,5 +237,5 @@ def _by_shard(rows: DataFrame, lists: list[list[Broadcast]], names: tuple[str, .
 
     hits = spread.mapInArrow(ask, "row long, at int, key string, verdict byte")
     best = hits.groupBy("row").agg(F.min(F.struct("at", "key", "verdict")).alias("best"))
-    verdict = F.coalesce(F.element_at(F.array(*map(F.lit, names)), F.col("best.verdict").cast("int")), F.lit(otherwise))
+    verdict = F.when(F.col("best.verdict") == 1, names[0]).when(F.col("best.verdict") == 2, names[1]).otherwise(otherwise)
     return rows.join(best, "row", "left").select("page_id", "host", "path", F.col("best.key").alias("rule"), verdict.alias("verdict"))
