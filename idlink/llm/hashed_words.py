@@ -42,14 +42,20 @@ def ascii_lower(raw: np.ndarray) -> np.ndarray:
     return _ASCII_LOWER[raw]
 
 
-def words(raw: np.ndarray, starts: np.ndarray, within: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Hash, text's index, first byte and end of each run of bytes that are `within` words; none crosses texts."""
+def words(raw: np.ndarray, starts: np.ndarray, within: np.ndarray, alone: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Hash, text's index, first place and end of each run of bytes (or code points) that are `within` words; none crosses texts.
+
+    alone: those that are words by themselves.
+    """
     n = len(raw)
     if not n or not within.any():
         none = np.zeros(0, np.int64)
         return none.astype(np.uint64), none, none, none
     edge = np.zeros(n + 1, bool)
     edge[starts] = True
+    if alone is not None:
+        edge[:n] |= alone
+        edge[1:] |= alone
     first = within.copy()
     first[1:] &= ~within[:-1] | edge[1:n]
     last = within.copy()

@@ -33,6 +33,38 @@ def test_tiles_equal_exhaustive_greedy(seed):
             assert sum(n for *_, n in string_tiling.tiles(doc, item, least)) == brute(doc, item, least)
 
 
+def test_pairs_left_out_change_nothing():
+    """Coverage with pairs left out by their bound against exhaustive greedy over all pairs."""
+    import pyarrow as pa
+
+    rng = random.Random(8)
+    texts = lambda n, size: [" ".join(rng.choice("abcd") for _ in range(rng.randrange(size))) for _ in range(n)]
+    docs, bench = [*texts(60, 80), "", None], texts(25, 30)
+    items = string_tiling.Items(list(range(25)), pa.array(bench), 5)
+    for doc, of in zip(docs, items.coverage(pa.array(docs), 0.5), strict=True):
+        # only words under shared seeds are tiled, so that the greedy order is that of the whole text
+        every = {i: brute((doc or "").split(), b.split(), 5) / len(b.split()) for i, b in enumerate(bench) if len(b.split()) >= 5}
+        most = max(every.values(), default=0)
+        assert {i for i, c in of.items() if c >= 0.5} == {i for i, c in every.items() if c >= 0.5}
+        assert max(of.values(), default=0) == pytest.approx(most)
+        assert {i for i, c in of.items() if c == most} == {i for i, c in every.items() if c == most and most}
+
+
+def test_unspaced_scripts(spark):
+    item = "北京是中国的首都。上海是最大的城市，人口超过两千万。"
+    docs = spark.createDataFrame([(1, f"前言：{item}后记"), (2, "北京是中国的首都"), (3, "กรุงเทพมหานครเป็นเมืองหลวง"), (4, "东京是日本的首都，大阪是商业城市。")], "doc_id long, text string")
+    bench = spark.createDataFrame([(1, item), (2, "กรุงเทพมหานครเป็นเมืองหลวง")], "item_id long, text string")
+    found = {r["doc_id"]: (r["contaminated"], r["item_id"]) for r in string_tiling.tested(docs, bench).collect()}
+    assert found[1] == (True, 1) and found[3] == (True, 2) and not found[2][0] and not found[4][0]
+
+
+def test_blocks_are_passes_of_their_own(spark):
+    docs, bench = (spark.read.parquet(f"/root/testdata/sf0.001/{t}.parquet") for t in ("documents", "benchmark"))
+    one, many = string_tiling.tested(docs, bench), string_tiling.tested(docs, bench, block_bytes=2000)
+    assert "MapInArrow" not in many._jdf.queryExecution().optimizedPlan().toString()
+    assert sorted(map(tuple, one.select(many.columns).collect())) == sorted(map(tuple, many.collect()))
+
+
 def test_reordered_passages_and_odd_rows(spark, odd_docs, no_docs):
     item = "one two three four five six. Seven eight nine ten eleven twelve! Alpha beta gamma delta epsilon zeta"
     moved = "before ALPHA beta, gamma delta epsilon zeta and then seven eight nine ten eleven twelve but one two three four five six after"
