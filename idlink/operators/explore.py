@@ -2,19 +2,29 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from idlink.operators import rules, select, tokens, trust
+from idlink.operators import dom, rules, select, tokens, trust
 from idlink.plans.state import materialised
 
 
-def search(postings: DataFrame, keywords: DataFrame) -> DataFrame:
-    """The postings of the keywords."""
-    return postings.join(keywords.select(F.col("ident").alias("token")).distinct(), "token", "left_semi")
+Provider = Callable[[DataFrame], DataFrame]
+
+
+def search(provider: DataFrame | Provider, keywords: DataFrame) -> DataFrame:
+    """Where the keywords (ident) are found: by an inverted index, a table with column token, or by any other provider.
+
+    A provider takes the keywords and gives (token, section, page_id) rows,
+    such as those of a search service.
+    """
+    if callable(provider) and not isinstance(provider, DataFrame):
+        return provider(keywords)
+    return provider.join(keywords.select(F.col("ident").alias("token")).distinct(), "token", "left_semi")
 
 
 def matches(hits: DataFrame) -> DataFrame:
@@ -28,7 +38,12 @@ def gate(matches: DataFrame, sizes: DataFrame, min_hits: int = 100, min_share: f
 
 
 def bound(admitted: DataFrame, budget: int, order: list[Column]) -> DataFrame:
-    """The first sections, in order, whose pages together stay within the budget; the first one in any case."""
+    """The first sections, in order, whose pages together stay within the budget; the first one in any case.
+
+    Each has a page at least, so that no more than `budget` sections are in
+    question, and the running sum is over these alone.
+    """
+    admitted = admitted.orderBy(*order, "section").limit(max(1, budget))
     running = F.sum("n_pages").over(W.orderBy(*order, "section").rowsBetween(W.unboundedPreceding, W.currentRow))
     return admitted.withColumn("cost", running).where((F.col("cost") <= budget) | (F.col("cost") == F.col("n_pages")))
 
@@ -91,33 +106,44 @@ class UniformRandom:
 Policy = EvidenceFirst | UniformRandom
 
 
+def page_words(pages: DataFrame) -> DataFrame:
+    """section, page_id and the distinct tokens of each page's html without its tags: what a search engine knows, and no tree."""
+    text = F.regexp_replace("html", r"(?s)<(script|style)\b.*?</\1>|<[^>]*>", " ")
+    return pages.select("section", "page_id", F.explode(F.array_distinct(tokens.split(text))).alias("token"))
+
+
 class Learner:
-    """Rules and candidates of admitted sections, from leaves that were parsed once."""
+    """Rules and candidates of admitted sections; a page is parsed once, when its section is admitted.
+
+    pages: section, page_id, html.  provider: what search() takes; by default
+    an inverted index of the pages' words.  relative: rules are cut relative to
+    their section's best, in place of one threshold for rules and identifiers.
+    """
 
-    def __init__(self, leaves: DataFrame, unique_share: float = 0.30, relative: bool = True, trust_rounds: int = 5, min_pages: int = rules.MIN_PAGES):
-        self.leaves, self.unique_share, self.relative, self.trust_rounds, self.min_pages = leaves, unique_share, relative, trust_rounds, min_pages
-        words = F.explode(F.array_distinct(tokens.split(F.col("text"))))
-        self.postings = materialised(leaves.select("section", "page_id", "leaf_id", words.alias("token")))
-        self.frequency = materialised(self.postings.groupBy("token").agg(F.count_distinct("page_id").alias("pages")))
-        self.sizes = materialised(leaves.groupBy("section").agg(F.count_distinct("page_id").alias("n_pages")))
+    def __init__(self, pages: DataFrame, unique_share: float = 0.30, relative: bool = False, trust_rounds: int = 5, min_pages: int = rules.MIN_PAGES, provider: DataFrame | Provider | None = None):
+        self.pages, self.unique_share, self.relative, self.trust_rounds, self.min_pages = pages, unique_share, relative, trust_rounds, min_pages
+        words = materialised(page_words(pages))
+        self.provider = words if provider is None else provider
+        self.frequency = materialised(words.groupBy("token").agg(F.count("*").alias("pages")))
+        self.sizes = materialised(pages.groupBy("section").agg(F.count_distinct("page_id").alias("n_pages")))
 
     def learn(self, sections: DataFrame, keywords: DataFrame) -> tuple[DataFrame, DataFrame]:
         """Candidates of the sections and the tokens of their kept regions."""
-        inside = materialised(self.leaves.join(sections.select("section"), "section", "left_semi"))
-        hits = search(self.postings.join(sections.select("section"), "section", "left_semi"), keywords)
-        made = rules.generate(hits, inside, self.unique_share)
+        inside = materialised(dom.leaves(self.pages.join(sections.select("section"), "section", "left_semi")))
+        held = inside.select("section", "page_id", "leaf_id", F.explode(F.array_distinct(tokens.split(F.col("text")))).alias("token"))
+        made = rules.generate(search(held, keywords), inside, self.unique_share)
         applied = materialised(rules.apply(made, inside))
         kept = rules.of(rules.validate(applied, min_pages=self.min_pages), applied)
         words = materialised(tokens.exploded(kept))
         return materialised(select.choose(words, self.frequency)), words
 
     def trusted(self, candidates: DataFrame, words: DataFrame) -> DataFrame:
-        """Candidates whose rule, or whose identifier, the bipartite graph vouches for."""
+        """Candidates whose rule and whose identifier the bipartite graph vouches for."""
         edges = materialised(trust.edges(candidates, words))
-        idents, by_rule, _ = trust.reinforce(edges, max_rounds=self.trust_rounds)
+        idents, by_rule, _ = trust.reinforce(edges, eps=0.0, max_rounds=self.trust_rounds)
         if self.relative:
             return candidates.join(trust.keep_relative(by_rule, edges).select(F.col("key").alias("rule_id")), "rule_id", "left_semi")
-        return candidates.join(trust.keep(idents).select(F.col("key").alias("ident")), "ident", "left_semi")
+        return trust.kept(candidates, idents, by_rule)
 
 
 class Unfinished(RuntimeError):
@@ -135,7 +161,7 @@ def run(learner: Learner, seeds: DataFrame, policy: Policy, budget: int, max_rou
     seen = done = every = words = kept = None
     known, history = 0, []
     for n in range(1, max_rounds + 1):
-        seen = materialised(accumulate(seen, search(learner.postings, keywords)))
+        seen = materialised(accumulate(seen, search(learner.provider, keywords)))
         waiting = seen if done is None else seen.join(done, "section", "left_anti")
         admitted, order = policy.sections(matches(waiting), learner.sizes, n)
         admitted = materialised(bound(admitted, budget, order).select("section", "n_pages"))

@@ -31,7 +31,10 @@ def pairs(candidates: DataFrame, senses: DataFrame | None = None) -> DataFrame:
 
 
 def connected(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
-    """node and component (the least node) over the edges (a, b): neighbours take the least label, labels are followed to their own."""
+    """node and component (the least node) over the edges (a, b): neighbours take the least label, labels are followed to their own.
+
+    RuntimeError is raised where `most_rounds` come before the end.
+    """
 
     def canonical(df: DataFrame) -> DataFrame:
         return materialised(df.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
@@ -51,6 +54,8 @@ def connected(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         if now == before:
             break
         before = now
+    else:
+        raise RuntimeError(f"components aren't stable after {most_rounds} rounds")
     return edges.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(edges.select(F.col("b").alias("node"), F.col("b").alias("component"))).distinct()
 
 

@@ -164,3 +164,80 @@ def in_text_share(candidates: DataFrame, tokens: DataFrame, min_tokens: int) ->
     """Chosen identifiers that stand among `min_tokens` tokens or more."""
     size = tokens.groupBy("rule_id", "page_id").agg(F.count("*").alias("n"))
     return candidates.join(size, ["rule_id", "page_id"]).agg(F.sum((F.col("n") >= min_tokens).cast("long")).alias("in_text"), F.count("*").alias("chosen")).withColumn("share", F.round(F.try_divide(F.col("in_text").cast("double"), F.col("chosen")), 6))
+
+
+def graded(found: DataFrame, gold: DataFrame, by: list[str]) -> DataFrame:
+    """ident_prf() for each value of `by`, which columns `found` has; gold (page_id, ident) is the same for all."""
+    found, gold = found.select(*by, "page_id", "ident").distinct(), gold.select("page_id", "ident").distinct()
+    marked = found.join(gold.withColumn("good", F.lit(1)), ["page_id", "ident"], "left")
+    counts = marked.groupBy(*by).agg(F.count("good").alias("right"), F.count("*").alias("found")).crossJoin(F.broadcast(gold.agg(F.count("*").alias("true"))))
+    share = lambda whole: F.round(F.try_divide(F.col("right").cast("double"), F.col(whole)), 6)
+    return counts.select(*by, "right", "found", "true", share("found").alias("precision"), share("true").alias("recall"))
+
+
+def link_stages(stages: dict[str, DataFrame], truth: DataFrame) -> DataFrame:
+    """For each named set of candidates its rules, identifiers, pages and page pairs, and how many pairs are of one truth (page_id, truth).
+
+    A pair that shares several identifiers counts with each.  Pairs are counted
+    by identifier and truth, and none is built.
+    """
+    pairs = lambda n: F.coalesce(F.sum(F.expr(f"{n} * ({n} - 1) div 2")), F.lit(0))
+    out = None
+    for name, rows in stages.items():
+        sums = rows.agg(F.count_distinct("rule_id").alias("rules"), F.count_distinct("ident").alias("idents"), F.count_distinct("page_id").alias("pages"))
+        cells = rows.select("ident", "page_id").distinct().join(truth, "page_id").groupBy("ident", "truth").agg(F.count("*").alias("n"))
+        right = cells.agg(pairs("n").alias("right"))
+        every = cells.groupBy("ident").agg(F.sum("n").alias("n")).agg(pairs("n").alias("pairs"))
+        row = sums.crossJoin(every).crossJoin(right).select(F.lit(name).alias("stage"), "*", F.round(F.try_divide(F.col("right").cast("double"), F.col("pairs")), 6).alias("precision"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def link_mix_idents(candidates: DataFrame) -> DataFrame:
+    """Identifiers of several sections and their page pairs, by head and tail of the identifiers' pages."""
+    from idlink.operators.sections import head_tail
+
+    shared = candidates.groupBy("ident").agg(F.count_distinct("page_id").alias("n_occ"), F.count_distinct("section").alias("sections")).where("sections > 1")
+    classes = head_tail(shared.select("ident", "n_occ"), "n_occ", "ident")
+    return classes.groupBy("class").agg(F.count("*").alias("idents"), F.sum(F.expr("n_occ * (n_occ - 1) div 2")).alias("pairs"))
+
+
+def ident_classes(candidates: DataFrame) -> DataFrame:
+    """ident and class: `single` of one section, else head or tail by the pages that have it."""
+    from idlink.operators.sections import head_tail
+
+    spread = candidates.groupBy("ident").agg(F.count_distinct("page_id").alias("n_occ"), F.count_distinct("section").alias("sections"))
+    shared = head_tail(spread.where("sections > 1").select("ident", "n_occ"), "n_occ", "ident").select("ident", "class")
+    return shared.unionByName(spread.where("sections = 1").select("ident", F.lit("single").alias("class")))
+
+
+def class_curves(found: DataFrame, sections: DataFrame) -> DataFrame:
+    """round, kind, class, fresh and total: identifiers and sections by the round that first found them, and page pairs.
+
+    found: section, page_id, ident, round; sections: section, class.  Kinds:
+    `idents`, `sections`, `links_by_ident` (single, head, tail identifiers) and
+    `links_by_section` (head_head, tail_tail, head_tail).
+    """
+    classes = ident_classes(found)
+    first = lambda key, of, kind: found.groupBy(key).agg(F.min("round").alias("round")).join(of, key).groupBy("round", "class").agg(F.count("*").alias("fresh")).withColumn("kind", F.lit(kind))
+    pages = found.select("ident", "section", "page_id", "round").distinct().join(sections.select("section", "class"), "section")
+    n = pages.groupBy("ident", "round").agg(F.count_if(F.col("class") == "head").alias("h"), F.count_if(F.col("class") == "tail").alias("t"))
+    so_far = W.partitionBy("ident").orderBy("round").rowsBetween(W.unboundedPreceding, W.currentRow)
+    n = n.withColumns({"H": F.sum("h").over(so_far), "T": F.sum("t").over(so_far)})
+    pairs = lambda x: f"({x}) * (({x}) - 1) div 2"
+    counted = n.select("ident", "round", F.expr(f"{pairs('H')} - {pairs('H - h')}").alias("head_head"), F.expr(f"{pairs('T')} - {pairs('T - t')}").alias("tail_tail"), F.expr("H * T - (H - h) * (T - t)").alias("head_tail"))
+    by_section = counted.unpivot(["ident", "round"], ["head_head", "tail_tail", "head_tail"], "class", "n")
+    links = lambda df, kind: df.groupBy("round", "class").agg(F.sum("n").alias("fresh")).withColumn("kind", F.lit(kind))
+    by_ident = by_section.groupBy("ident", "round").agg(F.sum("n").alias("n")).join(classes, "ident")
+    rows = first("ident", classes, "idents")
+    for more in (first("section", sections.select("section", "class"), "sections"), links(by_ident, "links_by_ident"), links(by_section, "links_by_section")):
+        rows = rows.unionByName(more)
+    total = F.sum("fresh").over(W.partitionBy("kind", "class").orderBy("round").rowsBetween(W.unboundedPreceding, W.currentRow))
+    return rows.select("round", "kind", "class", "fresh", total.alias("total"))
+
+
+def presence(pages: DataFrame, has_ident: Column, noisy: Column) -> DataFrame:
+    """Pages that show their identifier, noisy pages, and their shares of all."""
+    n = F.col("pages")
+    sums = pages.agg(F.count_if(has_ident).alias("with_ident"), F.count_if(noisy).alias("noisy"), F.count("*").alias("pages"))
+    return sums.withColumns({"ident_share": F.round(F.try_divide(F.col("with_ident").cast("double"), n), 6), "noisy_share": F.round(F.try_divide(F.col("noisy").cast("double"), n), 6)})

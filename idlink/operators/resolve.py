@@ -13,14 +13,27 @@ from pyspark.sql import functions as F
 from idlink.operators.link import connected
 
 
-def companions(baskets: DataFrame, min_support: int = 2) -> DataFrame:
-    """ident_a < ident_b and the number of sections that hold both; identifiers of fewer sections than asked for go first."""
+#: Identifiers of a section that are paired in one task, about.
+PART = 1000
+
+
+def companions(baskets: DataFrame, min_support: int = 2, part: int = PART) -> DataFrame:
+    """ident_a < ident_b and the number of sections that hold both; identifiers of fewer sections than asked for go first.
+
+    A large section's identifiers are dealt to parts by a hash, and each two
+    parts meet under a key of their own, so that no key has more than a square
+    of `part` pairs, about.
+    """
     baskets = baskets.select("section", "ident").distinct()
     spread = baskets.groupBy("ident").agg(F.count("*").alias("n")).where(F.col("n") >= min_support)
     kept = baskets.join(spread.select("ident"), "ident", "left_semi")
-    a, b = kept.alias("a"), kept.alias("b")
-    both = a.join(b, (F.col("a.section") == F.col("b.section")) & (F.col("a.ident") < F.col("b.ident")))
-    return both.groupBy(F.col("a.ident").alias("ident_a"), F.col("b.ident").alias("ident_b")).agg(F.count("*").alias("n_sections")).where(F.col("n_sections") >= min_support)
+    parts = kept.groupBy("section").agg(F.ceil(F.count("*") / part).cast("int").alias("parts"))
+    dealt = kept.join(parts, "section").withColumn("own", F.pmod(F.xxhash64("ident"), F.col("parts")).cast("int"))
+    a = dealt.select("section", "ident", F.col("own").alias("low"), F.explode(F.sequence("own", F.col("parts") - 1)).alias("high"))
+    b = dealt.select("section", F.col("ident").alias("other"), F.explode(F.sequence(F.lit(0), "own")).alias("low"), F.col("own").alias("high"))
+    both = a.join(b, ["section", "low", "high"]).where((F.col("low") < F.col("high")) | (F.col("ident") < F.col("other")))
+    pairs = both.groupBy(F.least("ident", "other").alias("ident_a"), F.greatest("ident", "other").alias("ident_b"))
+    return pairs.agg(F.count("*").alias("n_sections")).where(F.col("n_sections") >= min_support)
 
 
 def reliable(pairs: DataFrame, min_companions: int = 1) -> DataFrame:

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections import Counter
+
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -34,12 +37,48 @@ def generate(hits: DataFrame, leaves: DataFrame, unique_share: float = 0.30, fal
     return below.select("section", label.alias("pivot"), key.alias("path_key")).distinct().withColumn("rule_id", F.concat_ws("#", "section", "pivot", "path_key"))
 
 
-def placed(leaves: DataFrame) -> DataFrame:
-    """Each leaf under each of its ancestors, with the way down: section, page_id, leaf_id, text, pivot, node, path_key."""
+def generate_grouped(hits: DataFrame, leaves: DataFrame, unique_share: float = 0.30, fallback: str | None = "root") -> DataFrame:
+    """What generate() gives, a section at a time in pandas: for sections that each fit in a worker, as most do."""
+    marked = leaves.join(hits.select("section", "page_id", "leaf_id").distinct().withColumn("hit", F.lit(True)), ["section", "page_id", "leaf_id"], "left")
+    nodes = F.transform("trail", lambda x: x["node"])
+    rows = marked.select("section", "page_id", F.coalesce("hit", F.lit(False)).alias("hit"), F.transform("trail", lambda x: x["label"]).alias("labels"), F.transform("trail", lambda x: x["nth"]).alias("nths"), nodes.alias("nodes"))
+
+    def infer(pages):
+        bearers: dict[tuple, set] = {}
+        for page, labels, own in zip(pages["page_id"], pages["labels"], pages["nodes"], strict=True):
+            for label, node in zip(labels, own, strict=True):
+                bearers.setdefault((label, page), set()).add(node)
+        once = Counter(label for (label, _), own in bearers.items() if len(own) == 1)
+        least, found = unique_share * pages["page_id"].nunique(), set()
+        chosen = pages[pages["hit"]]
+        for labels, nths in zip(chosen["labels"], chosen["nths"], strict=True):
+            depth = max((d for d, label in enumerate(labels) if once[label] and once[label] >= least), default=None)
+            if depth is None and fallback is None:
+                continue
+            start = 0 if depth is None else depth + 1
+            way = "/".join(f"{label}[{nth}]" for label, nth in zip(labels[start:], nths[start:], strict=True))
+            found.add(("^" if depth is None else labels[depth], way))
+        section = pages["section"].iloc[0]
+        return pd.DataFrame([(section, p, w, f"{section}#{p}#{w}") for p, w in sorted(found)], columns=["section", "pivot", "path_key", "rule_id"])
+
+    return rows.groupBy("section").applyInPandas(infer, "section string, pivot string, path_key string, rule_id string")
+
+
+def placed(leaves: DataFrame, pivots: DataFrame | None = None) -> DataFrame:
+    """Each leaf under each of its ancestors, with the way down: section, page_id, leaf_id, text, pivot, node, path_key.
+
+    pivots (section, pivot): leaves of other sections, and ancestors of other
+    labels, go before any way is spelt.
+    """
+    if pivots is not None:
+        leaves = leaves.join(pivots.select("section").distinct(), "section", "left_semi")
     way = lambda from_: F.concat_ws("/", F.transform(F.slice("trail", from_, F.greatest(F.size("trail"), F.lit(1))), lambda x: F.concat(x["label"], F.lit("["), x["nth"].cast("string"), F.lit("]"))))
     rooted = leaves.select("section", "page_id", "leaf_id", "text", F.lit("^").alias("pivot"), F.lit(0).cast("long").alias("node"), way(F.lit(1)).alias("path_key"))
-    under = leaves.select("*", F.posexplode("trail").alias("depth", "step")).select("section", "page_id", "leaf_id", "text", F.col("step.label").alias("pivot"), F.col("step.node").alias("node"), way(F.col("depth") + 2).alias("path_key"))
-    return rooted.unionByName(under)
+    under = leaves.select("*", F.posexplode("trail").alias("depth", "step")).withColumns({"pivot": F.col("step.label"), "node": F.col("step.node")})
+    if pivots is not None:
+        under = under.join(pivots, ["section", "pivot"], "left_semi")
+        rooted = rooted.join(pivots, ["section", "pivot"], "left_semi")
+    return rooted.unionByName(under.select("section", "page_id", "leaf_id", "text", "pivot", "node", way(F.col("depth") + 2).alias("path_key")))
 
 
 def apply(rules: DataFrame, leaves: DataFrame, multi: str = "null") -> DataFrame:
@@ -50,7 +89,7 @@ def apply(rules: DataFrame, leaves: DataFrame, multi: str = "null") -> DataFrame
     first leaf's.
     """
     every = rules.join(leaves.select("section", "page_id").distinct(), "section")
-    wanted = placed(leaves).join(rules.select("section", "pivot", "path_key", "rule_id"), ["section", "pivot", "path_key"])
+    wanted = placed(leaves, rules.select("section", "pivot").distinct()).join(rules.select("section", "pivot", "path_key", "rule_id"), ["section", "pivot", "path_key"])
     found = wanted.groupBy("section", "rule_id", "page_id").agg(F.min_by("text", "leaf_id").alias("text"), F.count("*").alias("n"))
     if multi == "null":
         found = found.withColumn("text", F.when(F.col("n") == 1, F.col("text")))

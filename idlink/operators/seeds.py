@@ -28,8 +28,15 @@ def subset(gold: DataFrame, share: float, salt: str = "subset") -> DataFrame:
 
 def corrupt(keywords: DataFrame, tokens: DataFrame, share: float, salt: str = "noise") -> DataFrame:
     """keywords (section, ident) and, for each section, random tokens of its pages: `share` times as many as keywords, rounded up."""
+    return corrupted(keywords, tokens, (share,), salt).drop("noise")
+
+
+def corrupted(keywords: DataFrame, tokens: DataFrame, shares: tuple[float, ...], salt: str = "noise") -> DataFrame:
+    """corrupt() at each of the shares, as column noise."""
     counts = keywords.groupBy("section").agg(F.count("*").alias("n"))
     wrong = tokens.select("section", F.col("token").alias("ident")).distinct().join(keywords, ["section", "ident"], "left_anti")
     place = F.row_number().over(W.partitionBy("section").orderBy(F.md5(F.concat_ws("|", F.lit(salt), "section", "ident")), "ident"))
-    added = wrong.withColumn("place", place).join(counts, "section").where(F.col("place") <= F.ceil(share * F.col("n"))).select("section", "ident")
-    return keywords.select("section", "ident", F.lit(True).alias("right")).unionByName(added.withColumn("right", F.lit(False)))
+    each = F.explode(F.array(*map(F.lit, shares))).alias("noise")
+    added = wrong.withColumn("place", place).join(counts, "section").select("section", "ident", "place", "n", each)
+    added = added.where(F.col("place") <= F.ceil(F.col("noise") * F.col("n"))).select("section", "ident", F.lit(False).alias("right"), "noise")
+    return keywords.select("section", "ident", F.lit(True).alias("right"), each).unionByName(added)

@@ -30,13 +30,13 @@ def rank(tokens: DataFrame, frequency: DataFrame, k: int) -> DataFrame:
     return scored.withColumn("place", place).where(F.col("place") <= k).select("section", "rule_id", "page_id", "token", "pages", "place")
 
 
-def by_rarity(candidates: DataFrame, max_pages: int | None = None, top_share: float | None = None) -> DataFrame:
-    """Distinct identifiers kept by rarity alone: under a count of pages, or the rarest share."""
-    idents = candidates.groupBy("ident").agg(F.min("pages").alias("pages"))
+def by_rarity(candidates: DataFrame, max_pages: int | None = None, top_share: float | None = None, by: tuple[str, ...] = ()) -> DataFrame:
+    """Distinct identifiers kept by rarity alone: under a count of pages, or the rarest share (within each value of `by`)."""
+    idents = candidates.groupBy(*by, "ident").agg(F.min("pages").alias("pages"))
     if max_pages is not None:
         return idents.where(F.col("pages") <= max_pages)
-    counts = idents.groupBy("pages").agg(F.count("*").alias("n"))
-    upto = F.sum("n").over(W.orderBy("pages").rowsBetween(W.unboundedPreceding, W.currentRow)) - F.col("n")
-    total = F.sum("n").over(W.partitionBy())
-    cut = counts.select("pages", upto.alias("before"), total.alias("total")).where(F.col("before") < top_share * F.col("total")).select("pages")
-    return idents.join(F.broadcast(cut), "pages", "left_semi")
+    counts = idents.groupBy(*by, "pages").agg(F.count("*").alias("n"))
+    upto = F.sum("n").over(W.partitionBy(*by).orderBy("pages").rowsBetween(W.unboundedPreceding, W.currentRow)) - F.col("n")
+    total = F.sum("n").over(W.partitionBy(*by))
+    cut = counts.select(*by, "pages", upto.alias("before"), total.alias("total")).where(F.col("before") < top_share * F.col("total")).select(*by, "pages")
+    return idents.join(cut, [*by, "pages"], "left_semi")

@@ -19,9 +19,10 @@ def exploded(applied: DataFrame, distinct: bool = True) -> DataFrame:
     return applied.where(F.col("text").isNotNull()).select("section", "rule_id", "page_id", F.explode(F.array_distinct(tokens) if distinct else tokens).alias("token"))
 
 
-def document_frequency(tokens: DataFrame) -> DataFrame:
-    """token, the number of pages that have it, and of its occurrences."""
-    return tokens.groupBy("token").agg(F.count_distinct("page_id").alias("pages"), F.count("*").alias("occurrences"))
+def document_frequency(tokens: DataFrame, scope: str = "page") -> DataFrame:
+    """token, the number of pages (scope `region`: of regions of pages) that have it, and of its occurrences."""
+    unit = {"page": ["page_id"], "region": ["rule_id", "page_id"]}[scope]
+    return tokens.groupBy("token").agg(F.count_distinct(*unit).alias("pages"), F.count("*").alias("occurrences"))
 
 
 def rarity(frequency: DataFrame, n_pages: DataFrame | int, count: str = "pages") -> DataFrame:
@@ -31,7 +32,10 @@ def rarity(frequency: DataFrame, n_pages: DataFrame | int, count: str = "pages")
     return frequency.crossJoin(F.broadcast(n_pages)).select("token", "pages", "occurrences", F.ln(F.col("n_pages") / F.col(count)).alias("rarity"))
 
 
-def collection_size(applied: DataFrame) -> DataFrame:
+def collection_size(applied: DataFrame, scope: str = "page") -> DataFrame:
+    """The number of pages, or of regions that have a text."""
+    if scope == "region":
+        return applied.where(F.col("text").isNotNull()).agg(F.count_distinct("rule_id", "page_id").alias("n_pages"))
     return applied.agg(F.count_distinct("page_id").alias("n_pages"))
 
 

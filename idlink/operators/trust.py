@@ -73,25 +73,29 @@ def reinforce(edges: DataFrame, alpha: float = 0.5, eps: float = 1e-6, max_round
 
     Each round sums a rule's identifiers from its weights, then the reverse,
     and divides by the largest (or another norm).  scope `component` divides
-    within each connected part, `section` within each rule's section.  Rounds
-    are written out, so that plans stay short and a lost executor costs one
-    round; a single number a round comes to the driver.
+    within each connected part, `section` within each rule's section, `graph`
+    within what stands before the first `|` of the keys, for several graphs at
+    once.  Beliefs of identifiers only pass through a round, so that it is
+    enough to divide those of the last one.  Rounds are written out, so that
+    plans stay short and a lost executor costs one round; a single number a
+    round comes to the driver, and none where eps is 0.
     """
     groups = None
     if scope != "global":
         groups = _parts(edges, scope)
     edges = materialised(edges.select("ident", "rule_id", "w"))
     rules = materialised(edges.select(F.col("rule_id").alias("key")).distinct().withColumn("belief", F.lit(float(alpha))))
-    idents = rules.limit(0)
-    for n in range(1, max_rounds + 1):
+    before, n = rules, 0
+    while n < max_rounds:
+        n += 1
         raw = _half(edges, rules, "rule_id", "ident")
-        idents = materialised(_normalised(raw, norm, groups and groups[0]))
-        fresh = materialised(_normalised(_half(edges, idents, "ident", "rule_id"), norm, groups and groups[1]))
-        change = delta(fresh, rules).first()[0]
-        rules = fresh
-        if change is None or change < eps:
-            return idents, rules, n
-    return idents, rules, max_rounds
+        before, rules = rules, materialised(_normalised(_half(edges, raw, "ident", "rule_id"), norm, groups and groups[1]))
+        if eps > 0:
+            change = delta(rules, before).first()[0]
+            if change is None or change < eps:
+                break
+    idents = materialised(_normalised(_half(edges, before, "rule_id", "ident"), norm, groups and groups[0]))
+    return idents, rules, n
 
 
 def _parts(edges: DataFrame, scope: str) -> tuple[DataFrame, DataFrame]:
@@ -99,6 +103,8 @@ def _parts(edges: DataFrame, scope: str) -> tuple[DataFrame, DataFrame]:
     if scope == "section":
         rules = edges.select(F.col("rule_id").alias("key"), F.col("section").alias("part")).distinct()
         return edges.groupBy(F.col("ident").alias("key")).agg(F.lit("all").alias("part")), rules
+    if scope == "graph":
+        return tuple(edges.select(F.col(c).alias("key"), F.substring_index(c, "|", 1).alias("part")).distinct() for c in ("ident", "rule_id"))
     from idlink.operators.link import connected
 
     parts = connected(edges.select(F.concat(F.lit("i"), "ident").alias("a"), F.concat(F.lit("r"), "rule_id").alias("b")))
@@ -110,6 +116,12 @@ def keep(beliefs: DataFrame, threshold: float = 0.5) -> DataFrame:
     return beliefs.where(F.col("belief") > threshold)
 
 
+def kept(candidates: DataFrame, idents: DataFrame, rules: DataFrame, threshold: float = 0.5) -> DataFrame:
+    """Candidates whose identifier and whose rule are believed beyond the threshold."""
+    rules = keep(rules, threshold).select(F.col("key").alias("rule_id"))
+    return candidates.join(keep(idents, threshold).select(F.col("key").alias("ident")), "ident", "left_semi").join(rules, "rule_id", "left_semi")
+
+
 def keep_relative(rule_beliefs: DataFrame, edges: DataFrame, threshold: float = 0.5) -> DataFrame:
     """Rules whose belief exceeds the threshold's share of the best in their section."""
     sections = edges.select(F.col("rule_id").alias("key"), "section").distinct()

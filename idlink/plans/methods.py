@@ -67,16 +67,36 @@ CHAIN = AP + TESTED + TOK + CAND
 GRAPH = CHAIN + EDGES + ",\nedges AS (SELECT *, 1.0::DOUBLE / (1 + lost + reused) AS w FROM flags)"
 
 
-def _unrolled(n: int) -> str:
+NORMS = {"max": "max(x) OVER ({})", "l1": "sum(x) OVER ({})", "l2": "sqrt(sum(x * x) OVER ({}))"}
+
+
+def _unrolled(n: int, norm: str = "max", idents: str = "", by_rule: str = "") -> str:
+    """Rounds of reinforcement; idents and by_rule: what beliefs are divided within."""
     out = ",\nr0 AS (SELECT DISTINCT rule_id, 0.5::DOUBLE AS b FROM edges)"
     for i in range(1, n + 1):
         out += f""",
-i{i} AS (SELECT ident, x / max(x) OVER () AS b FROM (SELECT ident, sum(w * b) AS x FROM edges JOIN r{i - 1} USING (rule_id) GROUP BY ident)),
-r{i} AS (SELECT rule_id, x / max(x) OVER () AS b FROM (SELECT rule_id, sum(w * b) AS x FROM edges JOIN i{i} USING (ident) GROUP BY rule_id))"""
+i{i} AS (SELECT ident, x / {NORMS[norm].format(idents)} AS b
+  FROM (SELECT ident, sum(w * b) AS x FROM edges JOIN r{i - 1} USING (rule_id) GROUP BY ident)),
+r{i} AS (SELECT rule_id, x / {NORMS[norm].format(by_rule)} AS b
+  FROM (SELECT rule_id, sum(w * b) AS x FROM edges JOIN i{i} USING (ident) GROUP BY rule_id))"""
     return out
 
 
 BELIEFS = GRAPH + _unrolled(5)
+#: What Algorithm 1's thresholds keep, and what a cut relative to the section's best rule keeps.
+PLAIN = """,
+kept AS (SELECT * FROM cand WHERE ident IN (SELECT ident FROM i5 WHERE b > 0.5) AND rule_id IN (SELECT rule_id FROM r5 WHERE b > 0.5))"""
+RELATIVE = """,
+kept AS (SELECT * FROM cand WHERE rule_id IN (
+  SELECT rule_id FROM (SELECT rule_id, b, max(b) OVER (PARTITION BY split_part(rule_id, '#', 1)) AS best FROM r5) WHERE b > 0.5 * best))"""
+RESOLVED = """,
+basket AS (SELECT DISTINCT section, ident FROM kept),
+companions AS (
+  SELECT a.ident AS ident_a, b.ident AS ident_b, count(*) AS n_sections
+  FROM basket a JOIN basket b ON a.section = b.section AND a.ident < b.ident GROUP BY 1, 2 HAVING count(*) >= 2),
+reliable AS (SELECT ident, count(*) AS n_companions FROM (SELECT ident_a AS ident FROM companions UNION ALL SELECT ident_b FROM companions) GROUP BY ident),
+hc AS (SELECT * FROM kept WHERE ident IN (SELECT ident FROM reliable))"""
+LINKED = BELIEFS + RELATIVE + RESOLVED
 
 
 def query(name: str, sql: str | None = None):
@@ -92,8 +112,8 @@ def query(name: str, sql: str | None = None):
 # the catalogue pages' chain
 
 
-def _applied(spark, d, regions=catalog.REGIONS):
-    return catalog.applied(catalog.pages(spark, d), regions)
+def _applied(spark, d, regions=catalog.REGIONS, **options):
+    return catalog.applied(catalog.pages(spark, d, **options), regions)
 
 
 def _tokens(spark, d):
@@ -118,6 +138,26 @@ def _edges(spark, d, **options):
     return trust.edges(materialised(select.choose(words, _frequency(spark, d))), words, **options)
 
 
+def _believed(spark, d, relative=True, **options):
+    """Candidates of validated rules, what the belief filter keeps of them, and of those the ones of reliable identifiers."""
+    applied = materialised(_applied(spark, d, **options))
+    words = materialised(tokens.exploded(rules.of(rules.validate(applied), applied)))
+    candidates = materialised(select.choose(words, tokens.document_frequency(tokens.exploded(applied))))
+    edges = materialised(trust.edges(candidates, words))
+    idents, by_rule, _ = trust.reinforce(edges, eps=0.0, max_rounds=5)
+    if relative:
+        kept = candidates.join(trust.keep_relative(by_rule, edges).select(F.col("key").alias("rule_id")), "rule_id", "left_semi")
+    else:
+        kept = trust.kept(candidates, idents, by_rule)
+    kept = materialised(kept.select(*candidates.columns))
+    reliable = resolve.reliable(resolve.companions(kept))
+    return candidates, kept, materialised(kept.join(reliable.select("ident"), "ident", "left_semi").select(*candidates.columns))
+
+
+def _linkable(spark, d):
+    return _believed(spark, d)[2]
+
+
 def _sizes(spark, d):
     return sections.sizes(catalog.pages(spark, d))
 
@@ -183,6 +223,13 @@ def _(spark, d):
     return tokens.rarity(_frequency(spark, d), tokens.collection_size(_applied(spark, d))).withColumn("rarity", F.round("rarity", 9))
 
 
+@query("rarity_regions", f"WITH {AP} {TOK}, held AS (SELECT token, count(*) AS pages FROM tok GROUP BY token) SELECT token, pages, pages AS occurrences, round(ln((SELECT count(*) FROM ap WHERE text IS NOT NULL) / pages), 9) AS rarity FROM held")
+def _(spark, d):
+    """Rarity among regions of pages, not pages."""
+    found = tokens.document_frequency(_tokens(spark, d), "region")
+    return tokens.rarity(found, tokens.collection_size(_applied(spark, d), "region")).withColumn("rarity", F.round("rarity", 9))
+
+
 @query("rarity_by_occurrences", f"WITH {AP} {TOK} SELECT token, pages, occurrences, round(ln((SELECT count(DISTINCT page_id) FROM cp) / occurrences), 9) AS rarity FROM df")
 def _(spark, d):
     return tokens.rarity(_frequency(spark, d), tokens.collection_size(_applied(spark, d)), "occurrences").withColumn("rarity", F.round("rarity", 9))
@@ -302,14 +349,16 @@ def _(spark, d):
     return _beliefs(spark, d, scope="component")[2]
 
 
-@query("reinforce_sections")
+@query("reinforce_sections", f"""WITH {GRAPH} {_unrolled(5, by_rule="PARTITION BY split_part(rule_id, '#', 1)")}
+SELECT rule_id AS key, round(b, 6) AS belief FROM r5""")
 def _(spark, d):
-    return _beliefs(spark, d, scope="section")[2]
+    return _beliefs(spark, d, scope="section")[2].withColumn("belief", F.round("belief", 6))
 
 
-@query("reinforce_l2")
-def _(spark, d):
-    return _beliefs(spark, d, norm="l2")[2]
+for _norm in ("l1", "l2"):
+    query(f"reinforce_{_norm}", f"WITH {GRAPH} {_unrolled(5, _norm)} SELECT rule_id AS key, round(b, 6) AS belief FROM r5")(
+        lambda spark, d, n=_norm: _beliefs(spark, d, norm=n)[2].withColumn("belief", F.round("belief", 6))
+    )
 
 
 EXAMPLE = (("a", "r1", 1.0), ("a", "r2", 1.0), ("a", "r3", 1.0), ("a", "r4", 1.0), ("a", "r5", 1.0), ("a", "r6", 1.0), ("b", "r1", 1.0), ("b", "r3", 1.0), ("b", "r5", 1.0), ("b", "r6", 1.0), ("c", "r1", 1.0), ("c", "r2", 1.0), ("c", "r3", 1.0), ("d", "r2", 0.5), ("e", "r4", 0.5))
@@ -387,26 +436,14 @@ def _(spark, d):
 # resolution and linking
 
 
-HEADLINE = CHAIN + ", hc AS (SELECT * FROM cand WHERE rule_id LIKE '%#headline')"
-
-
-def _headlines(spark, d):
-    return _candidates(spark, d).where(F.col("rule_id").endswith("#headline"))
-
-
-COMPANIONS = HEADLINE + """,
-basket AS (SELECT DISTINCT section, ident FROM hc),
-companions AS (SELECT a.ident AS ident_a, b.ident AS ident_b, count(*) AS n_sections FROM basket a JOIN basket b ON a.section = b.section AND a.ident < b.ident GROUP BY 1, 2 HAVING count(*) >= 2)"""
-
-
-@query("companions", f"WITH {COMPANIONS} SELECT * FROM companions")
+@query("companions", f"WITH {LINKED} SELECT * FROM companions")
 def _(spark, d):
-    return resolve.companions(_headlines(spark, d))
+    return resolve.companions(_believed(spark, d)[1])
 
 
-@query("reliable_ids", f"WITH {COMPANIONS} SELECT ident, count(*) AS n_companions FROM (SELECT ident_a AS ident FROM companions UNION ALL SELECT ident_b FROM companions) GROUP BY ident")
+@query("reliable_ids", f"WITH {LINKED} SELECT * FROM reliable")
 def _(spark, d):
-    return resolve.reliable(resolve.companions(_headlines(spark, d)))
+    return resolve.reliable(resolve.companions(_believed(spark, d)[1]))
 
 
 BASKETS = {"s1": "ABC", "s2": "BCtu", "s3": "BCD", "s4": "ABCm", "s5": "ACmn", "s6": "tuv"}
@@ -423,41 +460,108 @@ def _(spark, d):
     return resolve.kind(_candidates(spark, d))
 
 
-@query("link_groups", f"WITH {HEADLINE} SELECT ident, 'all' AS sense, count(DISTINCT page_id) AS n_pages, count(DISTINCT section) AS n_sections FROM hc GROUP BY ident")
+@query("link_groups", f"WITH {LINKED} SELECT ident, 'all' AS sense, count(DISTINCT page_id) AS n_pages, count(DISTINCT section) AS n_sections FROM hc GROUP BY ident")
 def _(spark, d):
-    return link.groups(_headlines(spark, d))
+    return link.groups(_linkable(spark, d))
 
 
-@query("link_counts", f"WITH {HEADLINE} SELECT ident, 'all' AS sense, count(DISTINCT page_id) AS n_pages, count(DISTINCT page_id) * (count(DISTINCT page_id) - 1) // 2 AS n_pairs FROM hc GROUP BY ident")
+@query("link_counts", f"WITH {LINKED} SELECT ident, 'all' AS sense, count(DISTINCT page_id) AS n_pages, count(DISTINCT page_id) * (count(DISTINCT page_id) - 1) // 2 AS n_pairs FROM hc GROUP BY ident")
 def _(spark, d):
-    return link.counts(link.groups(_headlines(spark, d)))
+    return link.counts(link.groups(_linkable(spark, d)))
 
 
 CLASSES = ", sizes AS (SELECT section, count(*) AS n_pages FROM cp GROUP BY section) " + HEAD_TAIL.format(mass="n_pages", table="sizes", key="section")
 
 
-@query("link_mix", f"WITH {HEADLINE} {CLASSES}, n AS (SELECT ident, count(*) FILTER (class = 'head') AS h, count(*) FILTER (class = 'tail') AS t FROM (SELECT DISTINCT ident, section, page_id FROM hc) JOIN classes USING (section) GROUP BY ident) SELECT sum(h * (h - 1) // 2)::BIGINT AS head_head, sum(t * (t - 1) // 2)::BIGINT AS tail_tail, sum(h * t)::BIGINT AS head_tail FROM n")
+@query("link_mix", f"WITH {LINKED} {CLASSES}, n AS (SELECT ident, count(*) FILTER (class = 'head') AS h, count(*) FILTER (class = 'tail') AS t FROM (SELECT DISTINCT ident, section, page_id FROM hc) JOIN classes USING (section) GROUP BY ident) SELECT sum(h * (h - 1) // 2)::BIGINT AS head_head, sum(t * (t - 1) // 2)::BIGINT AS tail_tail, sum(h * t)::BIGINT AS head_tail FROM n")
 def _(spark, d):
-    return measure.link_mix(_headlines(spark, d), sections.head_tail(_sizes(spark, d)))
-
-
-JUDGED = ", judged AS (SELECT a.page_id AS page_a, b.page_id AS page_b FROM cp a JOIN cp b ON a.truth = b.truth AND a.page_id < b.page_id WHERE a.truth % 20 = 0)"
+    return measure.link_mix(_linkable(spark, d), sections.head_tail(_sizes(spark, d)))
 
 
-@query("link_recall", f"WITH {HEADLINE} {JUDGED}, linked AS (SELECT DISTINCT a.page_id AS page_a, b.page_id AS page_b FROM hc a JOIN hc b ON a.ident = b.ident AND a.page_id < b.page_id) SELECT *, round(found / \"true\", 6) AS recall FROM (SELECT (SELECT count(*) FROM judged SEMI JOIN linked USING (page_a, page_b)) AS found, (SELECT count(*) FROM judged) AS \"true\")")
+@query("link_mix_idents", f"""WITH {LINKED},
+occ AS (SELECT ident, count(DISTINCT page_id) AS n_occ FROM hc GROUP BY ident HAVING count(DISTINCT section) > 1)
+{HEAD_TAIL.format(mass="n_occ", table="occ", key="ident")}
+SELECT class, count(*) AS idents, sum(n_occ * (n_occ - 1) // 2)::BIGINT AS pairs FROM classes GROUP BY class""")
 def _(spark, d):
-    cp = catalog.pages(spark, d)
-    sample = cp.where("truth % 20 = 0").select("page_id", F.col("truth").cast("string").alias("ident"), "section")
-    judged = link.pairs(sample).withColumn("same", F.lit(True))
-    names = sample.select("page_id")
-    mine = _headlines(spark, d).join(names, "page_id", "left_semi")
-    return measure.pair_recall(link.pairs(mine), judged)
+    return measure.link_mix_idents(_linkable(spark, d))
 
 
-@query("link_recall_whole", f"WITH {HEADLINE}, held AS (SELECT DISTINCT page_id, truth, ident FROM cp JOIN (SELECT page_id, ident FROM hc) USING (page_id)), sizes AS (SELECT truth, count(*) AS n FROM cp GROUP BY truth), linked AS (SELECT DISTINCT a.page_id AS page_a, b.page_id AS page_b FROM held a JOIN held b ON a.truth = b.truth AND a.ident = b.ident AND a.page_id < b.page_id) SELECT *, round(found / \"true\", 6) AS recall FROM (SELECT (SELECT count(*) FROM linked) AS found, (SELECT sum(n * (n - 1) // 2)::BIGINT FROM sizes) AS \"true\")")
+@query("link_recall", f"""WITH {LINKED},
+held AS (SELECT DISTINCT page_id, truth, ident FROM cp JOIN (SELECT page_id, ident FROM hc) USING (page_id)),
+sizes AS (SELECT truth, count(*) AS n FROM cp GROUP BY truth),
+linked AS (
+  SELECT DISTINCT a.page_id AS page_a, b.page_id AS page_b
+  FROM held a JOIN held b ON a.truth = b.truth AND a.ident = b.ident AND a.page_id < b.page_id)
+SELECT *, round(found / "true", 6) AS recall
+FROM (SELECT (SELECT count(*) FROM linked) AS found, (SELECT sum(n * (n - 1) // 2)::BIGINT FROM sizes) AS "true")""")
 def _(spark, d):
     """All products; pages are counted by product and set of identifiers, and no page pair is built."""
-    return measure.whole_recall(_headlines(spark, d), catalog.pages(spark, d).select("page_id", "truth"))
+    return measure.whole_recall(_linkable(spark, d), catalog.pages(spark, d).select("page_id", "truth"))
+
+
+@query("link_recall_sample", f"""WITH {LINKED} {MICRO[len(CP):]},
+picked AS (SELECT ident FROM seeds WHERE role = 'heldout' ORDER BY md5('pick' || ident), ident LIMIT 1000),
+shown AS (SELECT DISTINCT token AS ident, page_id FROM tok WHERE token IN (SELECT ident FROM picked)),
+pool AS (SELECT DISTINCT a.page_id AS page_a, b.page_id AS page_b FROM shown a JOIN shown b ON a.ident = b.ident AND a.page_id < b.page_id),
+drawn AS (SELECT * FROM pool ORDER BY md5('pair' || page_a || '|' || page_b), page_a, page_b LIMIT 1500),
+judged AS (
+  SELECT page_a, page_b FROM drawn JOIN cp x ON page_a = x.page_id JOIN cp y ON page_b = y.page_id WHERE x.truth = y.truth),
+linked AS (
+  SELECT DISTINCT page_a, page_b FROM judged JOIN hc p ON p.page_id = page_a JOIN hc q ON q.page_id = page_b AND q.ident = p.ident)
+SELECT *, CASE WHEN "true" > 0 THEN round(found / "true", 6) END AS recall
+FROM (SELECT (SELECT count(*) FROM drawn) AS drawn, (SELECT count(*) FROM judged) AS "true", (SELECT count(*) FROM linked) AS found)""")
+def _(spark, d):
+    """A thousand held-out identifiers are searched, and 1,500 of the pairs of pages that show one are judged: the sample is the measure."""
+    lot = lambda salt, *cols: F.md5(F.concat(F.lit(salt), F.concat_ws("|", *cols)))
+    picked = _seeds(spark, d).where("role = 'heldout'").orderBy(lot("pick", "ident"), "ident").limit(1000)
+    shown = explore.search(tokens.postings(_applied(spark, d)), picked)
+    pool = link.pairs(shown.select(F.col("token").alias("ident"), "section", "page_id"))
+    drawn = materialised(pool.orderBy(lot("pair", "page_a", "page_b"), "page_a", "page_b").limit(1500))
+    truth = catalog.pages(spark, d).select("page_id", "truth")
+    side = lambda c: truth.select(F.col("page_id").alias(c), F.col("truth").alias(f"t_{c}"))
+    judged = drawn.join(side("page_a"), "page_a").join(side("page_b"), "page_b").where("t_page_a = t_page_b").select("page_a", "page_b")
+    held = _linkable(spark, d).select("page_id", "ident").distinct()
+    mine = lambda c: held.select(F.col("page_id").alias(c), "ident")
+    found = judged.join(mine("page_a"), "page_a").join(mine("page_b"), ["page_b", "ident"]).select("page_a", "page_b").distinct()
+    counts = drawn.agg(F.count("*").alias("drawn")).crossJoin(judged.agg(F.count("*").alias("true"))).crossJoin(found.agg(F.count("*").alias("found")))
+    return counts.withColumn("recall", F.round(F.try_divide(F.col("found").cast("double"), F.col("true")), 6))
+
+
+def _stages_sql(chain):
+    def row(name, rows):
+        return f"""
+SELECT '{name}' AS stage, count(DISTINCT rule_id) AS rules, count(DISTINCT ident) AS idents, count(DISTINCT page_id) AS pages,
+       (SELECT coalesce(sum(n * (n - 1) // 2), 0)::BIGINT FROM (SELECT count(DISTINCT page_id) AS n FROM {rows} GROUP BY ident)) AS pairs,
+       (SELECT coalesce(sum(n * (n - 1) // 2), 0)::BIGINT FROM (
+          SELECT count(DISTINCT page_id) AS n FROM {rows} JOIN (SELECT page_id, truth FROM cp) USING (page_id) GROUP BY ident, truth)) AS "right"
+FROM {rows}"""
+
+    stages = " UNION ALL ".join(row(n, t) for n, t in (("chosen", "cand"), ("believed", "kept"), ("reliable", "hc")))
+    return f"WITH {chain}, stages AS ({stages}) SELECT *, CASE WHEN pairs > 0 THEN round(\"right\" / pairs, 6) END AS precision FROM stages"
+
+
+def _end_to_end(spark, d, relative, **options):
+    """From all regions as rules through validation, choice, the belief filter and reliable identifiers to links."""
+    stages = dict(zip(("chosen", "believed", "reliable"), _believed(spark, d, relative, **options), strict=True))
+    return measure.link_stages(stages, catalog.pages(spark, d, **options).select("page_id", "truth"))
+
+
+_others = ", ".join(_gid(f"(k + {37 * i}) % (SELECT count(*) FROM part)") for i in range(1, 11))
+#: Three in ten pages list other products; and all pages, not thinned to head and tail.
+_shown = f"concat_ws(' ', p_name, p_brand, CASE WHEN (7 * k + 13 * s) % 100 >= 9 THEN {_gid('k')} END)"
+CP_NOISE = CP.replace(_shown, f"CASE WHEN (31 * k + s) % 10 < 3 THEN concat_ws(' ', {_others}) ELSE {_shown} END")
+CP_FULL = CP.replace(" WHERE l_partkey % (1 + l_suppkey % 20) = 0", "")
+assert CP not in (CP_NOISE, CP_FULL)
+
+query("link_end_to_end", _stages_sql(BELIEFS + PLAIN + RESOLVED))(lambda spark, d: _end_to_end(spark, d, False))
+query("link_end_to_end_relative", _stages_sql(LINKED))(lambda spark, d: _end_to_end(spark, d, True))
+query("link_end_to_end_noise", _stages_sql(LINKED.replace(CP, CP_NOISE)))(lambda spark, d: _end_to_end(spark, d, True, noise=True))
+query("choose_ident_full", f"WITH {CHAIN.replace(CP, CP_FULL)} SELECT * FROM cand")(lambda spark, d: _choice(spark, d, full=True))
+
+
+def _choice(spark, d, **options):
+    applied = _applied(spark, d, **options)
+    return select.choose(tokens.exploded(rules.of(rules.validate(applied), applied)), tokens.document_frequency(tokens.exploded(applied)))
 
 
 @query("head_only", f"WITH {CHAIN} {CLASSES} SELECT c.section, rule_id, page_id, ident, pages FROM cand c JOIN classes k ON c.section = k.section AND class = 'head'")
@@ -465,13 +569,54 @@ def _(spark, d):
     return baselines.head_only(_candidates(spark, d), sections.head_tail(_sizes(spark, d)))
 
 
-@query("senses")
+def _pairwise(source, name):
+    """The pairwise measures of (cluster_id, truth) rows as the one row of CTE `name`."""
+    pairs = "sum(n * (n - 1) // 2)::BIGINT"
+    return f"""{name}_cells AS (SELECT cluster_id, truth, count(*) AS n FROM {source} GROUP BY cluster_id, truth),
+{name}_sums AS (
+  SELECT (SELECT {pairs} FROM {name}_cells) AS "right",
+         (SELECT {pairs} FROM (SELECT sum(n)::BIGINT AS n FROM {name}_cells GROUP BY cluster_id)) AS got,
+         (SELECT {pairs} FROM (SELECT sum(n)::BIGINT AS n FROM {name}_cells GROUP BY truth)) AS "true",
+         (SELECT sum(n)::BIGINT FROM {name}_cells) AS pages,
+         (SELECT sum(most)::BIGINT FROM (SELECT max(n) AS most FROM {name}_cells GROUP BY cluster_id)) AS pure),
+{name} AS (
+  SELECT "right", got, "true", pages, CASE WHEN got > 0 THEN round("right" / got, 6) END AS precision,
+         CASE WHEN "true" > 0 THEN round("right" / "true", 6) END AS recall, round(pure / pages, 6) AS purity
+  FROM {name}_sums)"""
+
+
+def _labels(n, left, right, name):
+    """The least label of each `left` by n rounds over the edges (left, right, from CTE `name`), from its own column own."""
+    out = f",\n{name}_l0 AS (SELECT DISTINCT {left}, own AS l FROM {name})"
+    for i in range(1, n + 1):
+        out += f""",
+{name}_m{i} AS (SELECT {right}, min(l) AS l FROM {name} JOIN {name}_l{i - 1} USING ({left}) GROUP BY {right}),
+{name}_l{i} AS (SELECT {left}, min(l) AS l FROM {name} JOIN {name}_m{i} USING ({right}) GROUP BY {left})"""
+    return out
+
+
+SENSES = """,
+either AS (SELECT ident_a AS ident, ident_b AS other FROM companions UNION ALL SELECT ident_b, ident_a FROM companions),
+met AS (
+  SELECT b.ident, b.section, other, b.section AS own
+  FROM either e JOIN basket b ON b.ident = e.ident JOIN basket o ON o.ident = e.other AND o.section = b.section)""" + _labels(12, "ident, section", "ident, other", "met") + """,
+senses AS (SELECT ident, section, coalesce(l, section) AS sense FROM basket LEFT JOIN met_l12 USING (ident, section))"""
+
+
+@query("senses", f"WITH {LINKED} {SENSES} SELECT * FROM senses")
 def _(spark, d):
-    rows = _candidates(spark, d).where(F.col("rule_id").endswith("#headline"))
+    rows = _believed(spark, d)[1]
     return resolve.senses(rows, resolve.companions(rows))
 
 
-@query("resolve_gain")
+_clashing = _gid("CASE WHEN k % 10 = 0 THEN k % 97 ELSE k END")
+CP_CLASH = CP.replace(f"{_gid('k')} AS gid", f"{_clashing} AS gid")
+CLASHES = CP_CLASH + ",\nkept AS (SELECT section, page_id, gid AS ident FROM cp)" + RESOLVED + SENSES
+@query("resolve_gain", f"""WITH {CLASHES},
+one AS (SELECT page_id, gid AS cluster_id, truth FROM cp),
+many AS (SELECT page_id, gid || '|' || sense AS cluster_id, truth FROM cp JOIN senses ON gid = senses.ident AND cp.section = senses.section),
+{_pairwise("one", "whole")}, {_pairwise("many", "split")}
+SELECT *, false AS resolved FROM whole UNION ALL SELECT *, true FROM split""")
 def _(spark, d):
     """Pairwise quality where identifiers clash, with senses told apart and without."""
     cp = materialised(catalog.pages(spark, d, clash=True))
@@ -483,22 +628,46 @@ def _(spark, d):
     return whole.unionByName(measure.pairwise(split, truth).withColumn("resolved", F.lit(True)))
 
 
-@query("partition")
+PARTITION = LINKED + ",\nshows AS (SELECT DISTINCT page_id, ident, page_id AS own FROM hc)" + _labels(16, "page_id", "ident", "shows")
+
+
+@query("partition", f"WITH {PARTITION} SELECT page_id, l AS cluster_id FROM shows_l16")
 def _(spark, d):
-    return link.partition(_headlines(spark, d).where(F.col("ident").rlike("^G[0-9A-F]{7}$")))
+    return link.partition(_linkable(spark, d))
 
 
-@query("partition_quality")
+@query("partition_quality", f"WITH {PARTITION}, part_of AS (SELECT page_id, l AS cluster_id, truth FROM shows_l16 JOIN cp USING (page_id)), {_pairwise('part_of', 'judged')} SELECT * FROM judged")
 def _(spark, d):
-    rows = _headlines(spark, d).where(F.col("ident").rlike("^G[0-9A-F]{7}$"))
-    return measure.pairwise(link.partition(rows), catalog.pages(spark, d).select("page_id", "truth"))
+    return measure.pairwise(link.partition(_linkable(spark, d)), catalog.pages(spark, d).select("page_id", "truth"))
 
 
 # experiments: quality against keywords, noise
 
 
 DRAWN = "('0x' || substr(md5('subset' || section || '|' || gid), 1, 8))::BIGINT / 4294967296.0"
-SHARED = f", shares AS (SELECT unnest([{', '.join(map(str, SHARES))}])::DOUBLE AS share), kw AS (SELECT DISTINCT share, section, gid AS ident FROM cp, shares WHERE {DRAWN} < share), made AS (SELECT DISTINCT share, t.section, rule_id FROM tok t JOIN kw ON t.section = kw.section AND t.token = kw.ident)"
+MADE = ", made AS (SELECT DISTINCT share, t.section, rule_id FROM tok t JOIN kw ON t.section = kw.section AND t.token = kw.ident)"
+SHARED = f"""
+, shares AS (SELECT unnest([{", ".join(map(str, SHARES))}])::DOUBLE AS share),
+kw AS (SELECT DISTINCT share, section, gid AS ident FROM cp, shares WHERE {DRAWN} < share){MADE}"""
+#: How many wrong keywords come with the right ones, as a share of these.
+NOISES = (0.0, 0.2, 0.5, 1.0)
+
+
+def _noised_sql(share):
+    return f"""
+, shares AS (SELECT unnest([{", ".join(map(str, NOISES))}])::DOUBLE AS share),
+good AS (SELECT DISTINCT section, gid AS ident FROM cp WHERE {DRAWN} < {share}),
+n AS (SELECT section, count(*) AS n FROM good GROUP BY section),
+wrong AS (
+  SELECT section, token AS ident FROM (SELECT DISTINCT section, token FROM tok) t
+  WHERE NOT EXISTS (SELECT 1 FROM good WHERE good.section = t.section AND good.ident = t.token)),
+placed AS (
+  SELECT w.section, w.ident, row_number() OVER (PARTITION BY w.section ORDER BY md5('noise|' || w.section || '|' || w.ident), w.ident) AS place, n
+  FROM wrong w JOIN n USING (section)),
+kw AS (SELECT share, section, ident FROM good, shares UNION ALL SELECT share, section, ident FROM placed, shares WHERE place <= ceil(share * n)){MADE}"""
+
+
+NOISED = _noised_sql(0.2)
 
 
 def _keywords(spark, d, shares=SHARES):
@@ -508,39 +677,87 @@ def _keywords(spark, d, shares=SHARES):
     return gold.select("section", "ident", each).where(drawn < F.col("share"))
 
 
-def _made(spark, d, keywords):
-    words = _tokens(spark, d).select("section", "rule_id", F.col("token").alias("ident"))
-    return words.join(keywords, ["section", "ident"]).select("share", "section", "rule_id").distinct()
+def _noised(words, spark, d, share):
+    right = _keywords(spark, d, (share,)).select("section", "ident")
+    return seeds.corrupted(right, words, NOISES).select("section", "ident", F.col("noise").alias("share"))
+
+
+def _made(words, keywords):
+    """share, section, rule_id: the regions where keywords stand."""
+    return words.select("section", "rule_id", F.col("token").alias("ident")).join(keywords, ["section", "ident"]).select("share", "section", "rule_id").distinct()
 
 
-def _extraction(spark, d, validated):
+def _mean_rules(made):
+    return made.groupBy("share").agg(F.round(F.count("*") / F.count_distinct("section"), 6).alias("rules"))
+
+
+def _chosen_rules(spark, d, validated, noise):
     applied = _applied(spark, d)
-    made = _made(spark, d, _keywords(spark, d))
+    words = tokens.exploded(applied)
+    made = _made(words, _noised(words, spark, d, 0.2) if noise else _keywords(spark, d))
     if validated:
         made = made.join(rules.validate(applied).select("rule_id"), "rule_id", "left_semi")
+    return applied, words, made
+
+
+def _extraction(spark, d, validated, noise=False):
+    applied, _, made = _chosen_rules(spark, d, validated, noise)
     texts = applied.where("text is not null")
     got = texts.join(made.select("share", "rule_id"), "rule_id").select("share", "section", F.col("text").alias("value"))
-    each = F.explode(F.array(*map(F.lit, SHARES))).alias("share")
+    each = F.explode(F.array(*map(F.lit, NOISES if noise else SHARES))).alias("share")
     gold = texts.where(F.col("region").isin(*catalog.GOLDEN)).select("section", F.col("text").alias("value"), each)
-    return measure.macro(measure.value_prf(got, gold, ["share", "section"]), "share")
+    out = measure.macro(measure.value_prf(got, gold, ["share", "section"]), "share")
+    return out.join(_mean_rules(made), "share").withColumnRenamed("share", "noise") if noise else out
 
 
-def _extraction_sql(validated):
-    chosen = "SELECT * FROM made WHERE rule_id IN (SELECT rule_id FROM valid)" if validated else "SELECT * FROM made"
-    return f"""WITH {AP} {TESTED} {TOK} {SHARED}, chosen AS ({chosen}),
-    got AS (SELECT DISTINCT share, a.section, text AS value FROM ap a JOIN chosen USING (rule_id) WHERE text IS NOT NULL),
-    gold AS (SELECT DISTINCT share, section, text AS value FROM ap, shares WHERE text IS NOT NULL AND region IN ('headline', 'spec')),
-    prf AS (SELECT share, section, count(*) FILTER (g.value IS NOT NULL AND t.value IS NOT NULL) AS common, count(g.value) AS got, count(t.value) AS gold FROM got g FULL JOIN gold t USING (share, section, value) GROUP BY share, section)
-    SELECT share, round(avg(CASE WHEN got > 0 THEN common / got END), 6) AS precision, round(avg(CASE WHEN gold > 0 THEN common / gold END), 6) AS recall, count(*) AS groups FROM prf GROUP BY share"""
+def _selection(spark, d, validated, noise=False):
+    """Precision and recall of the tokens chosen in the rules' regions."""
+    _, words, made = _chosen_rules(spark, d, validated, noise)
+    chosen = select.choose(words, tokens.document_frequency(words)).join(made.select("share", "rule_id"), "rule_id")
+    out = measure.graded(chosen, catalog.pages(spark, d).select("page_id", F.col("gid").alias("ident")), ["share"])
+    return out.withColumnRenamed("share", "noise") if noise else out
 
 
-# g.value is merged by USING in SQL: keep both sides apart
-def _apart(sql):
-    return sql.replace("SELECT share, section, count(*) FILTER (g.value IS NOT NULL AND t.value IS NOT NULL) AS common, count(g.value) AS got, count(t.value) AS gold FROM got g FULL JOIN gold t USING (share, section, value) GROUP BY share, section", "SELECT share, section, count(*) FILTER (a = 1 AND b = 1) AS common, count(*) FILTER (a = 1) AS got, count(*) FILTER (b = 1) AS gold FROM (SELECT share, section, value, max(a) AS a, max(b) AS b FROM (SELECT share, section, value, 1 AS a, 0 AS b FROM got UNION ALL SELECT share, section, value, 0, 1 FROM gold) GROUP BY ALL) GROUP BY share, section")
+def _chosen_sql(validated, knobs):
+    only = " WHERE rule_id IN (SELECT rule_id FROM valid)" if validated else ""
+    return f"WITH {AP} {TESTED} {TOK} {knobs}, picked AS (SELECT * FROM made{only})"
 
 
-query("extract_quality_on", _apart(_extraction_sql(True)))(lambda spark, d: _extraction(spark, d, True))
-query("extract_quality_off", _apart(_extraction_sql(False)))(lambda spark, d: _extraction(spark, d, False))
+def _extraction_sql(validated, noise=False):
+    rest = f"""{_chosen_sql(validated, NOISED if noise else SHARED)},
+    got AS (SELECT DISTINCT share, a.section, text AS value FROM ap a JOIN picked USING (rule_id) WHERE text IS NOT NULL),
+    gold AS (SELECT DISTINCT share, section, text AS value FROM ap, shares WHERE text IS NOT NULL AND region IN ('headline', 'spec')),
+    sides AS (
+      SELECT share, section, value, max(a) AS a, max(b) AS b
+      FROM (SELECT share, section, value, 1 AS a, 0 AS b FROM got UNION ALL SELECT share, section, value, 0, 1 FROM gold) GROUP BY ALL),
+    prf AS (
+      SELECT share, section, count(*) FILTER (a = 1 AND b = 1) AS common, count(*) FILTER (a = 1) AS got, count(*) FILTER (b = 1) AS gold
+      FROM sides GROUP BY share, section),
+    macro AS (
+      SELECT share, round(avg(CASE WHEN got > 0 THEN common / got END), 6) AS precision, round(avg(CASE WHEN gold > 0 THEN common / gold END), 6) AS recall,
+             count(*) AS groups
+      FROM prf GROUP BY share)"""
+    if not noise:
+        return rest + " SELECT * FROM macro"
+    return rest + """ SELECT share AS noise, precision, recall, groups, rules
+    FROM macro JOIN (SELECT share, round(count(*) / count(DISTINCT section), 6) AS rules FROM picked GROUP BY share) USING (share)"""
+
+
+def _selection_sql(validated, noise=False):
+    return f"""{_chosen_sql(validated, NOISED if noise else SHARED)},
+    every AS (SELECT rule_id, page_id, token AS ident FROM tok JOIN df USING (token) QUALIFY row_number() OVER (PARTITION BY rule_id, page_id ORDER BY pages, token) = 1),
+    found AS (SELECT DISTINCT share, page_id, ident FROM every JOIN picked USING (rule_id)),
+    graded AS (
+      SELECT share, count(*) FILTER (ident = gid) AS "right", count(*) AS found, (SELECT count(*) FROM cp) AS "true"
+      FROM found JOIN cp USING (page_id) GROUP BY share)
+    SELECT share{" AS noise" if noise else ""}, "right", found, "true", round("right" / found, 6) AS precision, round("right" / "true", 6) AS recall FROM graded"""
+
+
+for _arm, _on in (("on", True), ("off", False)):
+    query(f"extract_quality_{_arm}", _extraction_sql(_on))(lambda spark, d, v=_on: _extraction(spark, d, v))
+    query(f"select_quality_{_arm}", _selection_sql(_on))(lambda spark, d, v=_on: _selection(spark, d, v))
+    query(f"noise_quality_{_arm}", _extraction_sql(_on, True))(lambda spark, d, v=_on: _extraction(spark, d, v, True))
+    query(f"noise_selection_{_arm}", _selection_sql(_on, True))(lambda spark, d, v=_on: _selection(spark, d, v, True))
 
 
 @query("select_quality", f"WITH {CHAIN} SELECT *, round(\"right\" / found, 6) AS precision, round(\"right\" / \"true\", 6) AS recall FROM (SELECT (SELECT count(*) FROM (SELECT DISTINCT page_id, ident FROM cand) c JOIN cp ON c.page_id = cp.page_id AND ident = gid) AS \"right\", (SELECT count(*) FROM (SELECT DISTINCT page_id, ident FROM cand)) AS found, (SELECT count(*) FROM cp) AS \"true\")")
@@ -556,46 +773,77 @@ def _(spark, d):
     return seeds.corrupt(_keywords(spark, d, (0.2,)).select("section", "ident"), _tokens(spark, d), 0.5)
 
 
-@query("noise_rules")
+@query("noise_rules", f"""WITH {AP} {TESTED} {TOK} {NOISED},
+mean AS (
+  SELECT share, count(*) / count(DISTINCT section) AS rules_off,
+         count(*) FILTER (good) / count(DISTINCT section) FILTER (good) AS rules_on
+  FROM (SELECT share, section, rule_id IN (SELECT rule_id FROM valid) AS good FROM made) GROUP BY share)
+SELECT share AS noise, round(rules_off, 6) AS rules_off, round(rules_on, 6) AS rules_on FROM mean""")
 def _(spark, d):
     """Mean number of rules a section, with and without validation, as keywords are spoilt."""
-    applied, words = _applied(spark, d), materialised(_tokens(spark, d))
-    right = materialised(_keywords(spark, d, (0.2,)).select("section", "ident"))
-    valid = materialised(rules.validate(applied).select("rule_id"))
-    out = None
-    for share in (0.0, 0.2, 0.5, 1.0):
-        keywords = (seeds.corrupt(right, words, share) if share else right).select("section", "ident")
-        made = words.withColumnRenamed("token", "ident").join(keywords, ["section", "ident"]).select("section", "rule_id").distinct()
-        count = lambda df, name: measure.rule_counts(df).agg(F.round(F.avg("n_rules"), 6).alias(name))
-        row = count(made, "rules_off").crossJoin(count(made.join(valid, "rule_id", "left_semi"), "rules_on")).withColumn("noise", F.lit(share))
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
-@query("filter_quality")
-def _(spark, d):
-    """Identifiers kept by rarity alone, by global beliefs and by section-relative ones, under spoilt keywords."""
-    applied = _applied(spark, d)
-    words = materialised(_tokens(spark, d))
-    keywords = seeds.corrupt(_keywords(spark, d, (0.25,)).select("section", "ident"), words, 0.5).select("section", "ident")
-    made = words.withColumnRenamed("token", "ident").join(keywords, ["section", "ident"]).select("rule_id").distinct()
-    valid = rules.of(rules.validate(rules.of(made, applied)), applied)
-    kept = materialised(tokens.exploded(valid))
-    candidates = materialised(select.choose(kept, _frequency(spark, d)))
-    edges = materialised(trust.edges(candidates, kept))
-    idents, by_rule, _ = trust.reinforce(edges, max_rounds=5)
-    gold = catalog.pages(spark, d).select("page_id", F.col("gid").alias("ident"))
+    off, on = (_mean_rules(_chosen_rules(spark, d, v, True)[2]) for v in (False, True))
+    return off.withColumnRenamed("rules", "rules_off").join(on.withColumnRenamed("rules", "rules_on"), "share").withColumnRenamed("share", "noise")
+
+
+FILTERED = AP + TESTED + TOK + _noised_sql(0.25) + """,
+btok AS (SELECT * FROM tok WHERE rule_id IN (SELECT rule_id FROM valid)),
+bcand AS (
+  SELECT rule_id, page_id, section, token AS ident, pages FROM btok JOIN df USING (token)
+  QUALIFY row_number() OVER (PARTITION BY rule_id, page_id ORDER BY pages, token) = 1),
+vtok AS (
+  SELECT share || '|' || b.section AS section, share || '|' || rule_id AS rule_id, page_id, share || '|' || token AS token
+  FROM btok b JOIN (SELECT share, rule_id FROM made) USING (rule_id)),
+cand AS (
+  SELECT share || '|' || b.section AS section, share || '|' || rule_id AS rule_id, page_id, share || '|' || ident AS ident, pages
+  FROM bcand b JOIN (SELECT share, rule_id FROM made) USING (rule_id))""" + EDGES + """,
+edges AS (SELECT *, 1.0::DOUBLE / (1 + lost + reused) AS w FROM flags)""" + _unrolled(5, "max", "PARTITION BY split_part(ident, '|', 1)", "PARTITION BY split_part(rule_id, '|', 1)") + """,
+rare AS (SELECT split_part(ident, '|', 1) AS g, ident, min(pages) AS pages FROM cand GROUP BY ident),
+cuts AS (
+  SELECT g, pages
+  FROM (SELECT g, pages, sum(n) OVER (PARTITION BY g ORDER BY pages) - n AS before, sum(n) OVER (PARTITION BY g) AS total
+        FROM (SELECT g, pages, count(*) AS n FROM rare GROUP BY g, pages))
+  WHERE before < 0.5 * total),
+ways AS (
+  SELECT 'none' AS filter, page_id, ident FROM cand
+  UNION SELECT 'rarity', page_id, ident FROM cand WHERE ident IN (SELECT ident FROM rare JOIN cuts USING (g, pages))
+  UNION SELECT 'beliefs', page_id, ident FROM cand
+    WHERE ident IN (SELECT ident FROM i5 WHERE b > 0.5) AND rule_id IN (SELECT rule_id FROM r5 WHERE b > 0.5)
+  UNION SELECT 'section_relative', page_id, ident FROM cand WHERE rule_id IN (
+    SELECT rule_id FROM (SELECT rule_id, b, max(b) OVER (PARTITION BY split_part(rule_id, '#', 1)) AS best FROM r5) WHERE b > 0.5 * best))"""
+
+
+@query("filter_quality", f"""WITH {FILTERED},
+graded AS (
+  SELECT split_part(ident, '|', 1)::DOUBLE AS noise, filter, count(*) FILTER (split_part(ident, '|', 2) = gid) AS "right", count(*) AS found,
+         (SELECT count(*) FROM cp) AS "true"
+  FROM ways JOIN cp USING (page_id) GROUP BY 1, 2)
+SELECT *, round("right" / found, 6) AS precision, round("right" / "true", 6) AS recall FROM graded""")
+def _(spark, d):
+    """Identifiers kept by rarity alone, by beliefs with one threshold and by section-relative ones, at each share of wrong keywords.
+
+    The graphs of all shares are reinforced at once, told apart by what their
+    keys begin with.
+    """
+    applied = materialised(_applied(spark, d))
+    words = materialised(tokens.exploded(applied))
+    made = materialised(_made(words, _noised(words, spark, d, 0.25)).select("share", "rule_id"))
+    kept = rules.of(rules.validate(applied), words)
+    tagged = lambda df, *cols: df.join(made, "rule_id").withColumns({c: F.concat_ws("|", F.col("share").cast("string"), c) for c in cols})
+    candidates = materialised(tagged(select.choose(kept, tokens.document_frequency(words)), "section", "rule_id", "ident"))
+    edges = materialised(trust.edges(candidates, tagged(kept, "section", "rule_id", "token")))
+    idents, by_rule, _ = trust.reinforce(edges, eps=0.0, max_rounds=5, scope="graph")
+    relative = trust.keep_relative(by_rule, edges).select(F.col("key").alias("rule_id"))
     ways = {
         "none": candidates,
-        "rarity": candidates.join(select.by_rarity(candidates, top_share=0.5).select("ident"), "ident", "left_semi"),
-        "beliefs": candidates.join(trust.keep(idents).select(F.col("key").alias("ident")), "ident", "left_semi"),
-        "section_relative": candidates.join(trust.keep_relative(by_rule, edges).select(F.col("key").alias("rule_id")), "rule_id", "left_semi"),
+        "rarity": candidates.join(select.by_rarity(candidates, top_share=0.5, by=("share",)).select("ident"), "ident", "left_semi"),
+        "beliefs": trust.kept(candidates, idents, by_rule),
+        "section_relative": candidates.join(relative, "rule_id", "left_semi"),
     }
     out = None
     for name, rows in ways.items():
-        row = measure.ident_prf(rows, gold).withColumn("filter", F.lit(name))
+        row = rows.select(F.col("share").alias("noise"), F.lit(name).alias("filter"), "page_id", F.substring_index("ident", "|", -1).alias("ident"))
         out = row if out is None else out.unionByName(row)
-    return out
+    return measure.graded(out, catalog.pages(spark, d).select("page_id", F.col("gid").alias("ident")), ["noise", "filter"])
 
 
 @query("rarity_filter", f"WITH {CHAIN} SELECT ident, min(pages) AS pages FROM cand GROUP BY ident HAVING min(pages) <= 10")
@@ -607,14 +855,21 @@ def _per_page_sql(source):
     return f", per AS (SELECT page_id, count(DISTINCT rule_id) AS n_rules FROM {source} GROUP BY page_id) SELECT n_rules, count(*) AS n_page_ids, (SELECT quantile_cont(n_rules, 0.5) FROM per)::DOUBLE AS median FROM per GROUP BY n_rules"
 
 
-@query("rules_per_page_before", f"WITH {CHAIN} {_per_page_sql('(SELECT * FROM ap WHERE text IS NOT NULL)')}")
+@query("rules_per_page_before", f"WITH {CHAIN} {_per_page_sql('cand')}")
 def _(spark, d):
-    return measure.spread(_applied(spark, d).where("text is not null"), "page_id")
+    """Regions of validated rules on each page."""
+    return measure.spread(_candidates(spark, d), "page_id")
 
 
-@query("rules_per_page_after", f"WITH {CHAIN} {_per_page_sql('cand')}")
+@query("rules_per_page_after", f"WITH {BELIEFS} {PLAIN} {_per_page_sql('kept')}")
 def _(spark, d):
-    return measure.spread(_candidates(spark, d), "page_id")
+    """Those left by the belief filter with its thresholds."""
+    return measure.spread(_believed(spark, d, False)[1], "page_id")
+
+
+@query("rules_per_page_after_relative", f"WITH {BELIEFS} {RELATIVE} {_per_page_sql('kept')}")
+def _(spark, d):
+    return measure.spread(_believed(spark, d)[1], "page_id")
 
 
 @query("rules_per_section", f"WITH {CHAIN}, per AS (SELECT section, count(DISTINCT rule_id) AS n_rules FROM cand GROUP BY section) SELECT n_rules, count(*) AS n_sections, (SELECT quantile_cont(n_rules, 0.5) FROM per)::DOUBLE AS median FROM per GROUP BY n_rules")
@@ -622,14 +877,14 @@ def _(spark, d):
     return measure.spread(_candidates(spark, d), "section")
 
 
-@query("filter_survivors", f"WITH {BELIEFS}, kept AS (SELECT * FROM cand WHERE rule_id IN (SELECT rule_id FROM (SELECT *, max(b) OVER (PARTITION BY section) AS best FROM r5 JOIN (SELECT DISTINCT rule_id, section FROM edges) USING (rule_id)) WHERE b > 0.5 * best)) " + " UNION ALL ".join(f"SELECT '{n}' AS stage, count(DISTINCT rule_id) AS rules, count(DISTINCT ident) AS idents, (SELECT count(*) FROM (SELECT page_id FROM {t} GROUP BY page_id HAVING count(DISTINCT rule_id) <= 3)) AS pages_up_to_3 FROM {t}" for n, t in (("before", "cand"), ("after", "kept"))))
-def _(spark, d):
-    words = materialised(_kept_tokens(spark, d))
-    candidates = materialised(select.choose(words, _frequency(spark, d)))
-    edges = materialised(trust.edges(candidates, words))
-    _, by_rule, _ = trust.reinforce(edges, eps=0.0, max_rounds=5)
-    kept = candidates.join(trust.keep_relative(by_rule, edges).select(F.col("key").alias("rule_id")), "rule_id", "left_semi")
-    return measure.survivors(candidates, kept)
+def _survivors_sql(cut):
+    few = "(SELECT count(*) FROM (SELECT page_id FROM {0} GROUP BY page_id HAVING count(DISTINCT rule_id) <= 3))"
+    stages = (f"SELECT '{n}' AS stage, count(DISTINCT rule_id) AS rules, count(DISTINCT ident) AS idents, {few.format(t)} AS pages_up_to_3 FROM {t}" for n, t in (("before", "cand"), ("after", "kept")))
+    return f"WITH {BELIEFS} {cut} " + " UNION ALL ".join(stages)
+
+
+query("filter_survivors", _survivors_sql(PLAIN))(lambda spark, d: measure.survivors(*_believed(spark, d, False)[:2]))
+query("filter_survivors_relative", _survivors_sql(RELATIVE))(lambda spark, d: measure.survivors(*_believed(spark, d)[:2]))
 
 
 # measures over the chosen identifiers
@@ -667,6 +922,17 @@ def _(spark, d):
     return cp.agg(F.sum(F.array_contains(held, F.col("gid")).cast("long")).alias("with_ident"), F.count("*").alias("pages")).withColumn("share", F.round(F.col("with_ident") / F.col("pages"), 6))
 
 
+@query("noisy_pages", f"""WITH {CP_NOISE},
+seen AS (SELECT list_contains({SPLIT.format("headline")}, gid) AS has, (31 * (page_id % 1000000000) + site) % 10 < 3 AS noisy FROM cp)
+SELECT *, round(with_ident / pages, 6) AS ident_share, round(noisy / pages, 6) AS noisy_share
+FROM (SELECT count(*) FILTER (has) AS with_ident, count(*) FILTER (noisy) AS noisy, count(*) AS pages FROM seen)""")
+def _(spark, d):
+    """Pages that list other products, and those that show their own identifier."""
+    cp = catalog.pages(spark, d, noise=True)
+    has = F.array_contains(tokens.split(F.col("headline")), F.col("gid"))
+    return measure.presence(cp, has, (31 * F.col("truth") + F.col("site")) % 10 < 3)
+
+
 # attributes and shapes
 
 
@@ -696,13 +962,15 @@ def _(spark, d):
     return baselines.attr_match_cost(_attrs(spark, d))
 
 
-@query("attr_match", f"WITH {ATTRS}, few AS (SELECT * FROM att WHERE page_id % 1000000000 % 40 = 0) SELECT a.page_id AS page_a, b.page_id AS page_b, count(*) AS shared FROM few a JOIN few b ON a.attr = b.attr AND a.value = b.value AND a.page_id < b.page_id AND a.section <> b.section GROUP BY 1, 2 HAVING count(*) >= 4")
-def _(spark, d):
-    """On every fortieth product: comparing all pages by their attributes is what this baseline can't do."""
-    return baselines.attr_match(_attrs(spark, d).where("page_id % 1000000000 % 40 = 0"), 4)
-
-
-@query("attr_match_whole", f"WITH {ATTRS}, sets AS (SELECT page_id, section, string_agg(attr || chr(31) || value, chr(30) ORDER BY attr) AS held FROM att GROUP BY page_id, section HAVING count(value) = 4), classes AS (SELECT held, min(page_id) AS page_a FROM sets GROUP BY held) SELECT page_a, page_id AS page_b, section, n_pages, n_pages * (n_pages - 1) // 2 - inside AS n_pairs FROM sets JOIN classes USING (held) JOIN (SELECT held, sum(n)::BIGINT AS n_pages, sum(n * (n - 1) // 2)::BIGINT AS inside FROM (SELECT held, section, count(*) AS n FROM sets GROUP BY 1, 2) GROUP BY held) USING (held)")
+@query("attr_match", f"""WITH {ATTRS},
+sets AS (
+  SELECT page_id, section, string_agg(attr || chr(31) || value, chr(30) ORDER BY attr) AS held FROM att GROUP BY page_id, section HAVING count(value) = 4),
+classes AS (SELECT held, min(page_id) AS page_a FROM sets GROUP BY held),
+sizes AS (
+  SELECT held, sum(n)::BIGINT AS n_pages, sum(n * (n - 1) // 2)::BIGINT AS inside
+  FROM (SELECT held, section, count(*) AS n FROM sets GROUP BY 1, 2) GROUP BY held)
+SELECT page_a, page_id AS page_b, section, n_pages, n_pages * (n_pages - 1) // 2 - inside AS n_pairs
+FROM sets JOIN classes USING (held) JOIN sizes USING (held)""")
 def _(spark, d):
     """All pages: those that agree on all four attributes are a class, linked through its first page; pairs across sections are counted."""
     return baselines.attr_classes(_attrs(spark, d), 4)
@@ -743,8 +1011,8 @@ def _(spark, d):
 @query("mirror_links", f"WITH {RP}, h AS (SELECT DISTINCT section, regexp_extract(html, '(?s)<h1>(.*?)</h1>', 1) AS heading FROM rp) SELECT a.section AS section_a, b.section AS section_b, count(*) AS shared FROM h a JOIN h b ON a.heading = b.heading AND a.section < b.section GROUP BY 1, 2")
 def _(spark, d):
     rows = _raw(spark, d).select("section", F.regexp_extract("html", r"(?s)<h1>(.*?)</h1>", 1).alias("heading")).distinct()
-    a, b = rows.alias("a"), rows.alias("b")
-    return a.join(b, (F.col("a.heading") == F.col("b.heading")) & (F.col("a.section") < F.col("b.section"))).groupBy(F.col("a.section").alias("section_a"), F.col("b.section").alias("section_b")).agg(F.count("*").alias("shared"))
+    pairs = resolve.companions(rows.select(F.col("heading").alias("section"), F.col("section").alias("ident")), 1)
+    return pairs.withColumnsRenamed({"ident_a": "section_a", "ident_b": "section_b", "n_sections": "shared"})
 
 
 @query("dom_leaves")
@@ -753,36 +1021,71 @@ def _(spark, d):
 
 
 def _learner(spark, d, **options):
-    return explore.Learner(materialised(dom.leaves(catalog.rendered(catalog.pages(spark, d)))), **options)
+    return explore.Learner(materialised(catalog.rendered(catalog.pages(spark, d))), **options)
 
 
-@query("rules_generated")
-def _(spark, d):
+def _hit_leaves(spark, d):
+    """The seeds' hits on rendered pages, and the pages' leaves."""
     leaves = materialised(dom.leaves(catalog.rendered(catalog.pages(spark, d))))
     words = leaves.select("section", "page_id", "leaf_id", F.explode(tokens.split(F.col("text"))).alias("token"))
-    return rules.generate(explore.search(words, _seeds(spark, d)), leaves)
+    return explore.search(words, _seeds(spark, d)), leaves
 
 
-@query("rules_applied")
-def _(spark, d):
-    leaves = materialised(dom.leaves(catalog.rendered(catalog.pages(spark, d))))
-    words = leaves.select("section", "page_id", "leaf_id", F.explode(tokens.split(F.col("text"))).alias("token"))
-    return _rounded(rules.tested(rules.apply(rules.generate(explore.search(words, _seeds(spark, d)), leaves), leaves)))
+for _name, _options in (("rules_generated", {}), ("rules_generated_strict", {"unique_share": 0.95}), ("rules_generated_rootless", {"unique_share": 0.95, "fallback": None})):
+    query(_name)(lambda spark, d, o=_options: rules.generate(*_hit_leaves(spark, d), **o))
 
 
-@query("explore_history")
+@query("rules_generated_grouped")
 def _(spark, d):
+    return rules.generate_grouped(*_hit_leaves(spark, d))
+
+
+for _name, _multi in (("rules_applied", "null"), ("rules_applied_first", "first")):
+
+    @query(_name)
+    def _(spark, d, multi=_multi):
+        hits, leaves = _hit_leaves(spark, d)
+        return _rounded(rules.tested(rules.apply(rules.generate(hits, leaves), leaves, multi)))
+
+
+def _history(spark, d, relative):
     """Rounds until nothing is left to find; keywords and pages of a round are shares of all pages."""
-    learner = _learner(spark, d)
+    learner = _learner(spark, d, relative=relative)
     total = learner.sizes.agg(F.sum("n_pages")).first()[0]
-    _, history = explore.run(learner, _seeds(spark, d).where("role = 'seed'"), explore.EvidenceFirst(k=max(10, total // 5), min_hits=5), budget=max(100, total // 3), max_rounds=60, whole=True)
+    policy = explore.EvidenceFirst(k=max(10, total // 5), min_hits=5)
+    _, history = explore.run(learner, _seeds(spark, d).where("role = 'seed'"), policy, budget=max(100, total // 3), max_rounds=60, whole=True)
     return measure.page_cost(spark, history)
 
 
-def _replayed(spark, d, policy, budget, rounds=100, whole=True):
-    words = materialised(_tokens(spark, d))
-    candidates = materialised(_headlines(spark, d).where(F.col("ident").rlike("^G[0-9A-F]{7}$")).select("section", "page_id", "ident"))
-    return explore.replay(words.select("token", "section", "page_id"), candidates, materialised(_sizes(spark, d)), _seeds(spark, d).where("role = 'seed'"), policy, budget, rounds, whole)
+query("explore_history")(lambda spark, d: _history(spark, d, False))
+query("explore_history_relative")(lambda spark, d: _history(spark, d, True))
+
+
+@query("link_explored")
+def _(spark, d):
+    """Links at the end of an exploration from rendered pages, by reliable identifiers."""
+    learner = _learner(spark, d, relative=True)
+    total = learner.sizes.agg(F.sum("n_pages")).first()[0]
+    policy = explore.EvidenceFirst(k=max(10, total // 5), min_hits=5)
+    kept, _ = explore.run(learner, _seeds(spark, d).where("role = 'seed'"), policy, budget=max(100, total // 3), max_rounds=60, whole=True)
+    reliable = resolve.reliable(resolve.companions(kept))
+    stages = {"believed": kept, "reliable": kept.join(reliable.select("ident"), "ident", "left_semi")}
+    return measure.link_stages(stages, catalog.pages(spark, d).select("page_id", "truth"))
+
+
+class _Replay:
+    """What replays of several policies share."""
+
+    def __init__(self, spark, d):
+        self.words = materialised(_tokens(spark, d).select("token", "section", "page_id").distinct())
+        self.candidates = materialised(_believed(spark, d)[1].select("section", "page_id", "ident").distinct())
+        self.sizes = materialised(_sizes(spark, d))
+        self.seeds = materialised(_seeds(spark, d).where("role = 'seed'"))
+        self.total = self.sizes.agg(F.sum("n_pages")).first()[0]
+        self.classes = sections.head_tail(self.sizes)
+
+    def run(self, policy, budget, rounds=100, whole=True):
+        return materialised(explore.replay(self.words, self.candidates, self.sizes, self.seeds, policy, budget, rounds, whole)[0])
 
 
 def _policies(k):
@@ -792,25 +1095,69 @@ def _policies(k):
 
 @query("policy_rounds")
 def _(spark, d):
-    """What the policies find, round by round until nothing is left to find, under the same bound of pages."""
-    out = None
-    total = _sizes(spark, d).agg(F.sum("n_pages")).first()[0]
-    for policy in _policies(max(10, total // 19)):
-        found, _ = _replayed(spark, d, policy, max(50, total // 8))
-        found = materialised(found)
-        curve = measure.discovery_curve(found, "ident").select("round", F.col("total").alias("idents")).join(measure.discovery_curve(found, "section").select("round", F.col("total").alias("sections")), "round", "left").join(measure.link_curve(found), "round").withColumn("policy", F.lit(policy.name))
+    """What the policies find, round by round until nothing is left to find, under the same bound of pages, by head and tail."""
+    replay, out = _Replay(spark, d), None
+    for policy in _policies(max(10, replay.total // 19)):
+        curve = measure.class_curves(replay.run(policy, max(50, replay.total // 8)), replay.classes).withColumn("policy", F.lit(policy.name))
         out = curve if out is None else out.unionByName(curve)
     return out
 
 
+@query("policy_agreement")
+def _(spark, d):
+    """Whether the policies end with the same identifiers, and the rounds each takes to 99 in 100 of its identifiers and sections."""
+    replay, out, first = _Replay(spark, d), None, None
+    for policy in _policies(max(10, replay.total // 19)):
+        found = replay.run(policy, max(50, replay.total // 8))
+        first = found if first is None else first
+        to = [measure.rounds_to(measure.discovery_curve(found, key)).select(F.col("round").alias(f"rounds_to_{key}s")) for key in ("ident", "section")]
+        row = measure.agreement(first, found).crossJoin(to[0]).crossJoin(to[1]).withColumn("policy", F.lit(policy.name))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+#: Bounds of the small-budget experiment, as shares of the main bound.
+BOUNDS = (0.001, 0.005, 0.01, 0.1)
+
+
 @query("policy_budget_sweep")
 def _(spark, d):
-    """Sections and identifiers found in few rounds as the bound shrinks."""
-    out = None
-    total = _sizes(spark, d).agg(F.sum("n_pages")).first()[0]
-    for share in (50, 10):
-        for policy in _policies(max(10, total // 19)):
-            found, _ = _replayed(spark, d, policy, max(20, total // share), 4, False)
-            row = found.agg(F.count_distinct("section").alias("sections"), F.count_distinct("ident").alias("idents")).select(F.lit(policy.name).alias("policy"), F.lit(max(20, total // share)).alias("budget"), "sections", "idents")
+    """Sections and identifiers found in the first six rounds as the bound shrinks."""
+    replay, out = _Replay(spark, d), None
+    main = max(50, replay.total // 8)
+    for share in BOUNDS:
+        for policy in _policies(max(10, replay.total // 19))[::2]:
+            found = replay.run(policy, max(1, int(main * share)), 6, False)
+            row = found.agg(F.count_distinct("section").alias("sections"), F.count_distinct("ident").alias("idents"))
+            row = row.select(F.lit(policy.name).alias("policy"), F.lit(share).alias("bound"), "sections", "idents")
             out = row if out is None else out.unionByName(row)
     return out
+
+
+# the linkage tables under SQL
+
+VIEWS = ("page_leaves", "rules", "candidates", "trust_edges", "idents", "links")
+
+
+def views(spark, d):
+    """Temporary views: page_leaves, rules (validated), candidates, trust_edges, idents (believed and reliable) and links."""
+    applied = materialised(_applied(spark, d))
+    valid = rules.validate(applied)
+    words = materialised(tokens.exploded(rules.of(valid, applied)))
+    candidates = materialised(select.choose(words, tokens.document_frequency(tokens.exploded(applied))))
+    held = _linkable(spark, d)
+    frames = (dom.leaves(_raw(spark, d)), valid, candidates, trust.edges(candidates, words), resolve.kind(held), held.select("ident", "section", "page_id").distinct())
+    for name, frame in zip(VIEWS, frames, strict=True):
+        frame.createOrReplaceTempView(name)
+
+
+@query("sql_links", f"""WITH {LINKED}
+SELECT c.section, count(DISTINCT c.rule_id) AS rules, count(DISTINCT h.page_id) AS linked_pages, count(DISTINCT h.ident) AS linked_idents
+FROM cand c LEFT JOIN hc h ON c.section = h.section AND c.page_id = h.page_id AND c.ident = h.ident GROUP BY c.section""")
+def _(spark, d):
+    views(spark, d)
+    return spark.sql("""
+        SELECT c.section, count(DISTINCT c.rule_id) AS rules, count(DISTINCT l.page_id) AS linked_pages, count(DISTINCT l.ident) AS linked_idents
+        FROM candidates c JOIN rules r ON c.rule_id = r.rule_id
+        LEFT JOIN links l ON c.section = l.section AND c.page_id = l.page_id AND c.ident = l.ident
+        GROUP BY c.section""")

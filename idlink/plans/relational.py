@@ -112,14 +112,12 @@ def _(s, d):
     return table(s, d, "supplier").join(nation, c("s_nationkey") == c("n_nationkey")).join(region, c("n_regionkey") == c("r_regionkey")).groupBy("r_name").agg(F.count("*").alias("n"), F.round(F.avg("s_acctbal"), 4).alias("mean"))
 
 
-for _how in ("left", "right", "full"):
-    query(f"join_{_how}", f"SELECT c_custkey, o_orderkey FROM (SELECT * FROM customer WHERE c_custkey % 3 = 0) {_how.upper()} JOIN (SELECT * FROM orders WHERE o_orderkey % 5 = 0) ON c_custkey = o_custkey")(
-        lambda s, d, h=_how: table(s, d, "customer").where("c_custkey % 3 = 0").join(table(s, d, "orders").where("o_orderkey % 5 = 0"), c("c_custkey") == c("o_custkey"), h).select("c_custkey", "o_orderkey")
-    )
-# the same joins of whole tables; unmatched are customers none of whose orders is within twenty times their balance, and orders beyond it
+# unmatched are customers none of whose orders is within twenty times their balance, and orders beyond it
 WITHIN = "c_custkey = o_custkey AND o_totalprice < 20 * c_acctbal"
 for _how in ("left", "right", "full"):
-    query(f"join_{_how}_whole", f"SELECT c_custkey, o_orderkey FROM customer {_how.upper()} JOIN orders ON {WITHIN}")(lambda s, d, h=_how: table(s, d, "customer").join(table(s, d, "orders"), F.expr(WITHIN), h).select("c_custkey", "o_orderkey"))
+    query(f"join_{_how}", f"SELECT c_custkey, o_orderkey FROM customer {_how.upper()} JOIN orders ON {WITHIN}")(
+        lambda s, d, h=_how: table(s, d, "customer").join(table(s, d, "orders"), F.expr(WITHIN), h).select("c_custkey", "o_orderkey")
+    )
 query("join_semi", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_totalprice > 300000)")(lambda s, d: table(s, d, "customer", ["c_custkey"]).join(table(s, d, "orders").where("o_totalprice > 300000"), c("c_custkey") == c("o_custkey"), "left_semi"))
 query("join_anti", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_custkey IS NOT NULL)")(lambda s, d: table(s, d, "customer", ["c_custkey"]).join(table(s, d, "orders"), c("c_custkey") == c("o_custkey"), "left_anti"))
 query("join_cross", "SELECT n_name, r_name FROM nation, region")(lambda s, d: table(s, d, "nation", ["n_name"]).crossJoin(table(s, d, "region", ["r_name"])))
@@ -163,15 +161,7 @@ def _(s, d):
     return click.join(buy, ["user_id", "bin"]).where(F.abs(c("t") - c("at")) <= wide).select("click", "purchase")
 
 
-@query("join_nullsafe", "SELECT count(*) AS n FROM (SELECT CASE WHEN o_orderkey % 2 = 0 THEN o_orderpriority END AS k FROM orders WHERE o_orderkey < 200) a JOIN (SELECT DISTINCT CASE WHEN o_orderkey % 3 = 0 THEN o_orderpriority END AS k FROM orders WHERE o_orderkey < 200) b ON a.k IS NOT DISTINCT FROM b.k")
-def _(s, d):
-    o = table(s, d, "orders").where("o_orderkey < 200")
-    x = o.select(F.when(c("o_orderkey") % 2 == 0, c("o_orderpriority")).alias("k"))
-    y = o.select(F.when(c("o_orderkey") % 3 == 0, c("o_orderpriority")).alias("j")).distinct()
-    return x.join(y, c("k").eqNullSafe(c("j"))).agg(F.count("*").alias("n"))
-
-
-@query("join_nullsafe_whole", "WITH a AS (SELECT CASE WHEN o_orderstatus <> 'P' THEN o_orderpriority END AS k, count(*) AS n FROM orders GROUP BY 1), b AS (SELECT CASE WHEN o_orderstatus <> 'O' THEN o_orderpriority END AS k, count(*) AS n FROM orders GROUP BY 1) SELECT sum(a.n * b.n)::BIGINT AS n FROM a JOIN b ON a.k IS NOT DISTINCT FROM b.k")
+@query("join_nullsafe", "WITH a AS (SELECT CASE WHEN o_orderstatus <> 'P' THEN o_orderpriority END AS k, count(*) AS n FROM orders GROUP BY 1), b AS (SELECT CASE WHEN o_orderstatus <> 'O' THEN o_orderpriority END AS k, count(*) AS n FROM orders GROUP BY 1) SELECT sum(a.n * b.n)::BIGINT AS n FROM a JOIN b ON a.k IS NOT DISTINCT FROM b.k")
 def _(s, d):
     """Pairs of all orders with equal keys, nulls among them, from the counts of each key."""
     side = lambda status, k, n: table(s, d, "orders").groupBy(F.when(c("o_orderstatus") != status, c("o_orderpriority")).alias(k)).agg(F.count("*").alias(n))
@@ -186,13 +176,7 @@ def _(s, d):
     return lines.join(parts, (c("l_partkey") == c("p_partkey")) & (lines["salt"] == parts["salt"])).groupBy("p_brand").agg(F.count("*").alias("n"))
 
 
-@query("join_lateral", "SELECT c_custkey, o_orderkey FROM customer JOIN orders ON o_custkey = c_custkey WHERE c_custkey < 50 QUALIFY row_number() OVER (PARTITION BY c_custkey ORDER BY o_totalprice DESC, o_orderkey) <= 2")
-def _(s, d):
-    best = table(s, d, "orders").where(c("o_custkey") == c("c_custkey").outer()).orderBy(F.desc("o_totalprice"), "o_orderkey").limit(2).select("o_orderkey")
-    return table(s, d, "customer", ["c_custkey"]).where("c_custkey < 50").lateralJoin(best)
-
-
-@query("join_lateral_whole", "SELECT c_custkey, o_orderkey FROM customer JOIN orders ON o_custkey = c_custkey QUALIFY row_number() OVER (PARTITION BY c_custkey ORDER BY o_totalprice DESC, o_orderkey) <= 2")
+@query("join_lateral", "SELECT c_custkey, o_orderkey FROM customer JOIN orders ON o_custkey = c_custkey QUALIFY row_number() OVER (PARTITION BY c_custkey ORDER BY o_totalprice DESC, o_orderkey) <= 2")
 def _(s, d):
     best = table(s, d, "orders").where(c("o_custkey") == c("c_custkey").outer()).orderBy(F.desc("o_totalprice"), "o_orderkey").limit(2).select("o_orderkey")
     return table(s, d, "customer", ["c_custkey"]).lateralJoin(best)
@@ -216,9 +200,19 @@ def _(s, d):
     return table(s, d, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("parts"), F.count_distinct("l_suppkey").alias("sites"), F.sum_distinct("l_linenumber").alias("lines"))
 
 
-@query("agg_approx")
+@query("agg_approx", "SELECT count(DISTINCT l_partkey) AS parts, quantile_disc(l_quantity, 0.5) AS median, true AS counted_near, true AS sketched_near, true AS median_near, true AS sketch_bounded FROM lineitem")
 def _(s, d):
-    return table(s, d, "lineitem").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("sketched"), F.percentile_approx("l_quantity", 0.5).alias("median"), F.octet_length(F.count_min_sketch("l_partkey", F.lit(0.01), F.lit(0.95), F.lit(7))).alias("sketch_bytes"))
+    """Sketches beside the exact values, and whether each is within its stated error."""
+    sketches = table(s, d, "lineitem").agg(
+        F.count_distinct("l_partkey").alias("parts"),
+        F.approx_count_distinct("l_partkey", 0.02).alias("counted"),
+        F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("sketched"),
+        F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY l_quantity)").alias("median"),
+        F.percentile_approx("l_quantity", 0.5).alias("near"),
+        F.octet_length(F.count_min_sketch("l_partkey", F.lit(0.01), F.lit(0.95), F.lit(7))).alias("bytes"),
+    )
+    within = lambda x: F.abs(c(x) - c("parts")) <= 0.08 * c("parts") + 1
+    return sketches.select("parts", "median", within("counted").alias("counted_near"), within("sketched").alias("sketched_near"), (F.abs(c("near") - c("median")) <= 1).alias("median_near"), (c("bytes") < 1 << 16).alias("sketch_bounded"))
 
 
 @query("agg_stats", "SELECT l_linestatus, median(l_quantity) AS med, quantile_cont(l_quantity, 0.9) AS p90, round(stddev_samp(l_quantity), 6) AS sd, round(corr(l_quantity, l_extendedprice), 6) AS r FROM lineitem GROUP BY 1")
@@ -299,22 +293,6 @@ def _(s, d):
     return table(s, d, "part").withColumn("rn", rn).where("rn <= 3").select("p_type", "p_partkey")
 
 
-def _keys(s, d, n):
-    return table(s, d, "orders").where(f"o_orderkey % {n} = 0").select((c("o_custkey") % 50).alias("k"))
-
-
-def _keys_sql(op):
-    return f"SELECT o_custkey % 50 AS k FROM orders WHERE o_orderkey % 2 = 0 {op} SELECT o_custkey % 50 FROM orders WHERE o_orderkey % 3 = 0"
-
-
-query("set_union_all", _keys_sql("UNION ALL"))(lambda s, d: _keys(s, d, 2).unionByName(_keys(s, d, 3)))
-query("set_union", _keys_sql("UNION"))(lambda s, d: _keys(s, d, 2).union(_keys(s, d, 3)).distinct())
-query("set_intersect", _keys_sql("INTERSECT"))(lambda s, d: _keys(s, d, 2).intersect(_keys(s, d, 3)))
-query("set_intersect_all", _keys_sql("INTERSECT ALL"))(lambda s, d: _keys(s, d, 2).intersectAll(_keys(s, d, 3)))
-query("set_except", _keys_sql("EXCEPT"))(lambda s, d: _keys(s, d, 2).subtract(_keys(s, d, 3)))
-query("set_except_all", _keys_sql("EXCEPT ALL"))(lambda s, d: _keys(s, d, 2).exceptAll(_keys(s, d, 3)))
-
-
 def _buyers(s, d, done):
     """Customers of the finished orders, or of all others: each order is on one side."""
     return table(s, d, "orders").where(c("o_orderstatus").eqNullSafe("F") == F.lit(done)).select(c("o_custkey").alias("k"))
@@ -324,12 +302,12 @@ def _buyers_sql(op):
     return f"SELECT o_custkey AS k FROM orders WHERE o_orderstatus IS NOT DISTINCT FROM 'F' {op} SELECT o_custkey FROM orders WHERE o_orderstatus IS DISTINCT FROM 'F'"
 
 
-query("set_union_all_whole", _buyers_sql("UNION ALL"))(lambda s, d: _buyers(s, d, True).unionByName(_buyers(s, d, False)))
-query("set_union_whole", _buyers_sql("UNION"))(lambda s, d: _buyers(s, d, True).union(_buyers(s, d, False)).distinct())
-query("set_intersect_whole", _buyers_sql("INTERSECT"))(lambda s, d: _buyers(s, d, True).intersect(_buyers(s, d, False)))
-query("set_intersect_all_whole", _buyers_sql("INTERSECT ALL"))(lambda s, d: _buyers(s, d, True).intersectAll(_buyers(s, d, False)))
-query("set_except_whole", _buyers_sql("EXCEPT"))(lambda s, d: _buyers(s, d, True).subtract(_buyers(s, d, False)))
-query("set_except_all_whole", _buyers_sql("EXCEPT ALL"))(lambda s, d: _buyers(s, d, True).exceptAll(_buyers(s, d, False)))
+query("set_union_all", _buyers_sql("UNION ALL"))(lambda s, d: _buyers(s, d, True).unionByName(_buyers(s, d, False)))
+query("set_union", _buyers_sql("UNION"))(lambda s, d: _buyers(s, d, True).union(_buyers(s, d, False)).distinct())
+query("set_intersect", _buyers_sql("INTERSECT"))(lambda s, d: _buyers(s, d, True).intersect(_buyers(s, d, False)))
+query("set_intersect_all", _buyers_sql("INTERSECT ALL"))(lambda s, d: _buyers(s, d, True).intersectAll(_buyers(s, d, False)))
+query("set_except", _buyers_sql("EXCEPT"))(lambda s, d: _buyers(s, d, True).subtract(_buyers(s, d, False)))
+query("set_except_all", _buyers_sql("EXCEPT ALL"))(lambda s, d: _buyers(s, d, True).exceptAll(_buyers(s, d, False)))
 
 
 def _sql(s, d, text, *names):
@@ -452,7 +430,15 @@ def _(s, d):
     return _sql(s, d, "SELECT p_partkey, round(token_rarity(p_size, 1000), 9) AS rare, round(edge_trust(p_size % 2, p_size % 3 % 2), 9) AS trust FROM part", "part")
 
 
-@query("sql_links", "SELECT l_suppkey, count(*) AS n FROM (SELECT DISTINCT l_suppkey, l_partkey FROM lineitem) GROUP BY l_suppkey")
+@query("win_mass_median", """WITH sizes AS (SELECT n_regionkey AS region, s_nationkey AS nation, count(*) AS n FROM supplier JOIN nation ON s_nationkey = n_nationkey GROUP BY 1, 2),
+above AS (SELECT *, sum(n) OVER (PARTITION BY region ORDER BY n DESC RANGE BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - n * count(*) OVER (PARTITION BY region, n) AS above, sum(n) OVER (PARTITION BY region) AS total FROM sizes)
+SELECT region, nation, n, min(CASE WHEN 2 * above < total THEN n END) OVER (PARTITION BY region) AS threshold FROM above""")
 def _(s, d):
-    table(s, d, "lineitem", ["l_suppkey", "l_partkey"]).distinct().createOrReplaceTempView("sold_parts")
-    return s.sql("SELECT l_suppkey, count(*) AS n FROM sold_parts GROUP BY l_suppkey")
+    """The size at which a region's largest nations together hold half of its suppliers, beside each nation, by windows alone."""
+    nation = tables.bounded(table(s, d, "nation", ["n_nationkey", "n_regionkey"]), 1 << 20)
+    sizes = table(s, d, "supplier", ["s_nationkey"]).join(nation, c("s_nationkey") == c("n_nationkey")).groupBy(c("n_regionkey").alias("region"), c("s_nationkey").alias("nation")).agg(F.count("*").alias("n"))
+    upto = W.partitionBy("region").orderBy(F.desc("n")).rangeBetween(W.unboundedPreceding, W.currentRow)
+    every = W.partitionBy("region")
+    above = F.sum("n").over(upto) - c("n") * F.count("*").over(W.partitionBy("region", "n"))
+    rows = sizes.withColumns({"above": above, "total": F.sum("n").over(every)})
+    return rows.select("region", "nation", "n", F.min(F.when(2 * c("above") < c("total"), c("n"))).over(every).alias("threshold"))

@@ -53,35 +53,41 @@ def near_in_time(clicks: DataFrame, purchases: DataFrame, within: str = "15 minu
     return a.join(b, (F.col("who") == F.col("user_id")) & (F.col("ts") >= F.col("clicked")) & (F.col("ts") <= F.col("clicked") + F.expr(f"interval {within}"))).select("click", "purchase")
 
 
-def ident_counter(candidates: DataFrame) -> DataFrame:
-    """How many sections have held each identifier (ident, section), updated as pages arrive."""
+def ident_counter(candidates: DataFrame, parts: int = 16) -> DataFrame:
+    """How many sections have held each identifier (ident, section), updated as pages arrive.
+
+    A popular identifier's sections are dealt to `parts` states by a hash; the
+    latest n_sections of its parts add up.
+    """
 
     def count(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         seen = set(state.get[0]) if state.exists else set()
         for b in batches:
             seen.update(b["section"])
         state.update((sorted(seen),))
-        yield pd.DataFrame({"ident": [key[0]], "n_sections": [len(seen)]})
+        yield pd.DataFrame({"ident": [key[0]], "part": [key[1]], "n_sections": [len(seen)]})
 
-    return candidates.groupBy("ident").applyInPandasWithState(count, "ident string, n_sections long", "sections array<string>", "update", GroupStateTimeout.NoTimeout)
+    dealt = candidates.select("ident", "section", F.pmod(F.xxhash64("section"), F.lit(parts)).alias("part"))
+    return dealt.groupBy("ident", "part").applyInPandasWithState(count, "ident string, part long, n_sections long", "sections array<string>", "update", GroupStateTimeout.NoTimeout)
 
 
 def refresh_frequency(spark: SparkSession, folder: str):
-    """For foreachBatch: adds a batch's token counts (token, page_id) to the running table in `folder`, once per batch number.
+    """For foreachBatch: adds a batch's tokens and their pages to the running table in `folder`, once per batch number.
 
     Each batch writes its own folder, so that a batch that runs again replaces
-    what it wrote.
+    what it wrote.  Pages are kept, not counts of them: a page's tokens may
+    come in several batches.
     """
 
     def put(batch: DataFrame, n: int) -> None:
-        batch.groupBy("token").agg(F.count_distinct("page_id").alias("pages")).write.mode("overwrite").parquet(f"{folder}/batch={n}")
+        batch.select("token", "page_id").distinct().write.mode("overwrite").parquet(f"{folder}/batch={n}")
 
     return put
 
 
 def frequency(spark: SparkSession, folder: str) -> DataFrame:
     """The running table: pages of each token over all batches."""
-    return spark.read.parquet(folder).groupBy("token").agg(F.sum("pages").alias("pages"))
+    return spark.read.parquet(folder).groupBy("token").agg(F.count_distinct("page_id").alias("pages"))
 
 
 def finish(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:

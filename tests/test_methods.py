@@ -204,7 +204,7 @@ def test_policies_and_bounds(spark, cp, graph):
 
 def test_explore_learns_from_rendered_pages(spark, cp):
     small = cp.where("site <= 6")
-    learner = explore.Learner(dom.leaves(catalog.rendered(small)), min_pages=4)
+    learner = explore.Learner(catalog.rendered(small), min_pages=4, relative=True)
     start = seeds.from_microdata(catalog.microdata(cp), share=0.5).where("role = 'seed'")
     kept, history = explore.run(learner, start, explore.EvidenceFirst(k=500, min_hits=2), 10_000, 3)
     assert history[0]["sections_new"] > 0
@@ -212,6 +212,82 @@ def test_explore_learns_from_rendered_pages(spark, cp):
     assert prf["precision"] > 0.5
 
 
+def test_pages_are_parsed_once_when_admitted(spark, cp, monkeypatch):
+    """No page is parsed before its section is admitted, and none twice."""
+    parsed, leaves = Counter(), dom.leaves
+
+    def counted(pages, *rest):
+        parsed.update(r["page_id"] for r in pages.select("page_id").collect())
+        return leaves(pages, *rest)
+
+    monkeypatch.setattr(explore.dom, "leaves", counted)
+    small = cp.where("site <= 6")
+    learner = explore.Learner(catalog.rendered(small), min_pages=4, relative=True)
+    assert not parsed
+    start = seeds.from_microdata(catalog.microdata(cp), share=0.3).where("role = 'seed'")
+    _, history = explore.run(learner, start, explore.EvidenceFirst(k=50, min_hits=2, min_share=0.3), 60, 4)
+    assert set(parsed.values()) == {1} and sum(parsed.values()) == sum(h["pages_cost"] for h in history) < small.count()
+
+
+def test_any_provider_serves_the_search(spark, cp):
+    rendered = catalog.rendered(cp.where("site <= 4"))
+    asked = []
+
+    def provider(keywords):
+        asked.append(keywords.count())
+        return explore.search(explore.page_words(rendered), keywords)
+
+    start = seeds.from_microdata(catalog.microdata(cp), share=0.5).where("role = 'seed'")
+    policy = explore.EvidenceFirst(k=50, min_hits=2)
+    own = explore.run(explore.Learner(rendered, min_pages=4), start, policy, 1000, 2)[1]
+    assert explore.run(explore.Learner(rendered, min_pages=4, provider=provider), start, policy, 1000, 2)[1] == own
+    assert len(asked) == len(own)
+
+
+def test_trusted_keeps_believed_rules_and_identifiers(graph):
+    _, words, _, candidates = graph
+    idents, by_rule, _ = trust.reinforce(trust.edges(candidates, words), eps=0.0, max_rounds=5)
+    i, r = ({x["key"] for x in b.collect() if x["belief"] > 0.5} for b in (idents, by_rule))
+    found = {(x["rule_id"], x["ident"]) for x in trust.kept(candidates, idents, by_rule).collect()}
+    assert found == {(x["rule_id"], x["ident"]) for x in candidates.collect() if x["ident"] in i and x["rule_id"] in r} != set()
+
+
+def test_rules_by_section_in_pandas(spark):
+    hits, leaves = methods._hit_leaves(spark, SF)
+    for options in ({}, {"unique_share": 0.95}, {"unique_share": 1.1, "fallback": None}, {"unique_share": 1.1}):
+        one, other = (sorted(map(tuple, f(hits, leaves, **options).collect())) for f in (rules.generate, rules.generate_grouped))
+        assert one == other and bool(one) == (options.get("fallback", "root") is not None)
+
+
+def test_companions_of_large_sections(spark):
+    rows = [(f"s{s}", f"i{i:02}") for s in range(3) for i in range(40) if (i + s) % 3]
+    baskets = spark.createDataFrame(rows, "section string, ident string")
+    one, parted = (sorted(map(tuple, resolve.companions(baskets, 2, part).collect())) for part in (1000, 4))
+    by = defaultdict(set)
+    for s, i in rows:
+        by[s].add(i)
+    counts = Counter(p for held in by.values() for p in combinations(sorted(held), 2))
+    assert one == parted == sorted((a, b, n) for (a, b), n in counts.items() if n >= 2)
+
+
+def test_page_gives_first_of_repeated_pivots(spark):
+    pages = spark.createDataFrame([(i, "s", f"<ul><li><b>K{i}</b></li></ul>" * (1 + i % 2)) for i in range(6)], "page_id long, section string, html string")
+    leaves = dom.leaves(pages)
+    rule = spark.createDataFrame([("s", "li", "b[1]", "s#li#b[1]")], "section string, pivot string, path_key string, rule_id string")
+    null, first = ({r["page_id"]: r["text"] for r in rules.apply(rule, leaves, m).collect()} for m in ("null", "first"))
+    assert null == {i: None if i % 2 else f"K{i}" for i in range(6)} and first == {i: f"K{i}" for i in range(6)}
+
+
+def test_class_curves_by_hand(spark):
+    found = spark.createDataFrame([("s", 1, "a", 1), ("t", 2, "a", 2), ("t", 3, "a", 2), ("s", 1, "b", 1), ("t", 2, "c", 2), ("s", 4, "c", 3)], "section string, page_id long, ident string, round int")
+    classes = spark.createDataFrame([("s", "head"), ("t", "tail")], "section string, class string")
+    rows = {(r["kind"], r["class"], r["round"]): (r["fresh"], r["total"]) for r in measure.class_curves(found, classes).collect()}
+    assert rows["idents", "head", 1] == (1, 1) and rows["idents", "single", 1] == (1, 1) and rows["idents", "tail", 2] == (1, 1)
+    assert rows["sections", "head", 1] == rows["sections", "tail", 2] == (1, 1)
+    assert rows["links_by_ident", "head", 2] == (3, 3) and rows["links_by_ident", "tail", 3] == (1, 1)
+    assert rows["links_by_section", "tail_tail", 2] == (1, 1) and rows["links_by_section", "head_tail", 2] == (2, 2) and rows["links_by_section", "head_tail", 3] == (1, 3)
+
+
 def test_measures_by_hand(spark):
     got = spark.createDataFrame([("s", "a"), ("s", "b"), ("t", "x")], "section string, value string")
     gold = spark.createDataFrame([("s", "a"), ("s", "c"), ("u", "y")], "section string, value string")

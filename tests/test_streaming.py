@@ -67,13 +67,14 @@ def test_state_of_identifiers(spark, tmp_path):
     pages = catalog.pages(spark, SF).select(F.col("gid").alias("ident"), "section")
     pages.coalesce(1).write.parquet(str(tmp_path / "in"))
     stream = streams.ident_counter(streams.arriving(spark, str(tmp_path / "in"), "ident string, section string"))
-    found = streams.finish(stream, "idents", str(tmp_path / "c"), "update").groupBy("ident").agg(F.max("n_sections"))
+    found = streams.finish(stream, "idents", str(tmp_path / "c"), "update").groupBy("ident", "part").agg(F.max("n_sections").alias("n")).groupBy("ident").agg(F.sum("n"))
     assert rows(found) == rows(pages.groupBy("ident").agg(F.count_distinct("section")))
 
 
 def test_frequency_refresh(spark, tmp_path):
     words = tokens.exploded(catalog.applied(catalog.pages(spark, SF))).select("token", "page_id").distinct()
-    words.repartition(3, "page_id").write.parquet(str(tmp_path / "in"))
+    # a page's tokens, and some rows twice, come in several batches
+    words.union(words.where("page_id % 2 = 0")).repartition(3).write.parquet(str(tmp_path / "in"))
     put = streams.refresh_frequency(spark, str(tmp_path / "df"))
     streams.arriving(spark, str(tmp_path / "in"), "token string, page_id long").writeStream.foreachBatch(put).option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start().awaitTermination()
     assert rows(streams.frequency(spark, str(tmp_path / "df"))) == rows(words.groupBy("token").agg(F.count_distinct("page_id")))

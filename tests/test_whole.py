@@ -1,4 +1,4 @@
-"""Queries named _whole read every row of their tables."""
+"""Queries of joins, sets and matches read every row of their tables."""
 
 from collections import Counter
 
@@ -31,29 +31,29 @@ def test_outer_joins_keep_all_rows(spark, orders, customers, how):
     alone = [(k, None) for k in set(customers) - {k for k, _ in pairs}]
     spare = [(None, o) for o in {r["o_orderkey"] for r in orders} - {o for _, o in pairs}]
     assert pairs and alone and spare
-    assert Counter(rows(spark, f"join_{how}_whole")) == Counter(pairs + alone * (how != "right") + spare * (how != "left"))
+    assert Counter(rows(spark, f"join_{how}")) == Counter(pairs + alone * (how != "right") + spare * (how != "left"))
 
 
 def test_null_safe_join_pairs_all_orders(spark, orders):
     a, b = (Counter(r["o_orderpriority"] if r["o_orderstatus"] != out else None for r in orders) for out in "PO")
-    assert rows(spark, "join_nullsafe_whole") == [(sum(n * b[k] for k, n in a.items()),)]
+    assert rows(spark, "join_nullsafe") == [(sum(n * b[k] for k, n in a.items()),)]
 
 
 def test_lateral_join_serves_every_customer(spark, orders):
-    assert {k for k, _ in rows(spark, "join_lateral_whole")} == {r["o_custkey"] for r in orders}
+    assert {k for k, _ in rows(spark, "join_lateral")} == {r["o_custkey"] for r in orders}
 
 
 def test_sets_take_every_order(spark, orders):
     a, b = (Counter(r["o_custkey"] for r in orders if (r["o_orderstatus"] == "F") == done) for done in (True, False))
     expected = {"union_all": a + b, "union": Counter(set(a) | set(b)), "intersect": Counter(set(a) & set(b)), "intersect_all": a & b, "except": Counter(set(a) - set(b)), "except_all": a - b}
     for name, kept in expected.items():
-        assert Counter(k for (k,) in rows(spark, f"set_{name}_whole")) == kept
+        assert Counter(k for (k,) in rows(spark, f"set_{name}")) == kept
 
 
 def test_attr_classes_hold_every_match(spark):
     attrs = catalog.attributes(catalog.pages(spark, SF))
     expected = {(r["page_a"], r["page_b"]) for r in baselines.attr_match(attrs, 4).collect()}
-    found = methods.QUERIES["attr_match_whole"](spark, SF).collect()
+    found = methods.QUERIES["attr_match"](spark, SF).collect()
     assert {r["page_b"] for r in found} == {r["page_id"] for r in attrs.collect()}
     classes = {}
     for r in found:
@@ -65,8 +65,8 @@ def test_attr_classes_hold_every_match(spark):
 def test_whole_recall_counts_every_product(spark):
     pages = catalog.pages(spark, SF)
     judged = link.pairs(pages.select("page_id", "truth", "section").withColumnRenamed("truth", "ident"))
-    (row,) = methods.QUERIES["link_recall_whole"](spark, SF).collect()
-    links = link.pairs(methods._headlines(spark, SF))
+    (row,) = methods.QUERIES["link_recall"](spark, SF).collect()
+    links = link.pairs(methods._linkable(spark, SF))
     assert row["true"] == judged.count() > 0 and row["found"] == judged.join(links, ["page_a", "page_b"], "left_semi").count()
 
 
