@@ -3,9 +3,15 @@
 Every string of `length` bytes is keyed by the least hashed gram within it, so
 that equal strings meet under one key; the strings that share a key in a text
 follow each other and make one block.  Blocks that are equal as a whole are
-settled by comparing their places.  Only blocks that share a key and differ
-travel with their bytes: per task, the suffixes at their strings' starts are
-sorted to `length` bytes, and in each class of equals the earliest stays.
+settled by comparing their places, by a 64-bit signature of their bytes.  Only
+blocks that share a key and differ travel with their bytes: per task, the
+suffixes at their strings' starts are sorted to `length` bytes, and in each
+class of equals the earliest stays.
+
+A key of many differing blocks is split before that: their strings are parted
+by the place of the gram within the string, CORE places together, and by the
+bytes that all strings of such a part have in common around the gram.  Equal
+strings have the gram at the same place, so that they stay together.
 
 Grams that are frequent in the corpus are avoided as keys where a string has
 others, so that a common passage makes few keys, all of equal blocks; equal
@@ -19,6 +25,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -28,11 +35,14 @@ from idlink.llm.hashed_words import mixed, utf8
 from idlink.llm.suffix_order import ordered
 
 LENGTH, GRAM = 100, 24
+#: Differing blocks of a key from which on it is split, and places of the gram that stay together.
+HOT_ROWS, CORE = 64, 20
 SLICE, PIECE = 2 << 20, 4 << 20
 #: Anchors that a task's summary of frequent ones holds, those kept of all tasks, the least count, and bits of their filter.
 SUMMARY, FREQUENT, LEAST, FILTER_BITS = 50_000, 400_000, 6, 1 << 24
 #: Anchors that a task settles among themselves before the shuffle, and block bytes that it sorts at once.
 CHUNK_ROWS, SORT_BYTES = 200_000, 2 << 20
+_MASK = (1 << 64) - 1
 _BASE = 0x9E3779B97F4A7C15
 
 
@@ -53,10 +63,10 @@ def gram_hashes(raw: np.ndarray, gram: int) -> np.ndarray:
 
 
 def blocks(raw: np.ndarray, starts: np.ndarray, often: np.ndarray | None, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, ...]:
-    """Key, signature, first string's start and number of strings of each block; starts: of the texts and the end of the last."""
+    """Key, signature, first string's start, number of strings and the gram's place in the first of each block; starts: of the texts and the end of the last."""
     none = np.zeros(0, np.int64)
     if len(raw) < length:
-        return none.astype(np.uint64), none.astype(np.uint64), none, none
+        return none.astype(np.uint64), none.astype(np.uint64), none, none, none
     h = gram_hashes(raw, gram)
     width = length - gram + 1
     least = (h >> np.uint64(25) << np.uint64(24)) | np.arange(len(h), dtype=np.uint64)
@@ -75,7 +85,7 @@ def blocks(raw: np.ndarray, starts: np.ndarray, often: np.ndarray | None, length
     np.add.at(inside, starts[1:][long_enough] - length + 1, -1)
     strings = np.flatnonzero(np.cumsum(inside)[: len(least)])
     if not len(strings):
-        return none.astype(np.uint64), none.astype(np.uint64), none, none
+        return none.astype(np.uint64), none.astype(np.uint64), none, none, none
     anchor = (least[strings] & np.uint64((1 << 24) - 1)).astype(np.int64)
     new = np.ones(len(strings), bool)
     new[1:] = (anchor[1:] != anchor[:-1]) | (strings[1:] != strings[:-1] + 1)
@@ -85,7 +95,7 @@ def blocks(raw: np.ndarray, starts: np.ndarray, often: np.ndarray | None, length
     sign = mixed((anchor - begin).astype(np.uint64) * np.uint64(2 * length) + count.astype(np.uint64), 5)
     for i in range(-(-2 * length // gram)):
         sign = mixed(sign ^ h[np.minimum(begin + i * gram, end - gram)], 6)
-    return h[anchor], sign, begin, count
+    return h[anchor], sign, begin, count, anchor - begin
 
 
 def pieces(batch: pa.RecordBatch, length: int = LENGTH):
@@ -132,13 +142,13 @@ SETTLED, OPEN = 0, 1
 
 def anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(frequent(docs, length, gram))
-    names = ["what", "key", "sign", "doc", "tag", "start", "count"]
+    names = ["what", "key", "sign", "doc", "tag", "start", "count", "place"]
 
     def settle(rows: list[tuple[np.ndarray, ...]]):
         """Of equal blocks all but the earliest are settled here."""
-        key, sign, doc, tag, start, count = map(np.concatenate, zip(*rows, strict=True))
+        key, sign, doc, tag, start, count, place = map(np.concatenate, zip(*rows, strict=True))
         order = np.lexsort((start, doc, sign, key))
-        key, sign, doc, tag, start, count = (x[order] for x in (key, sign, doc, tag, start, count))
+        key, sign, doc, tag, start, count, place = (x[order] for x in (key, sign, doc, tag, start, count, place))
         new = np.ones(len(key), bool)
         new[1:] = (key[1:] != key[:-1]) | (sign[1:] != sign[:-1])
         first = np.flatnonzero(new)[np.cumsum(new) - 1]
@@ -146,19 +156,21 @@ def anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
         what = np.where(settled, SETTLED, OPEN).astype(np.int32)
         # settled rows need no partner: their key only spreads them
         key = np.where(settled, mixed(doc.view(np.uint64) ^ start.astype(np.uint64)), key)
-        return pa.RecordBatch.from_arrays([pa.array(what), pa.array(key.view(np.int64)), pa.array(np.where(settled, np.uint64(0), sign).view(np.int64)), pa.array(doc), pa.array(tag), pa.array(start.astype(np.int32)), pa.array(count.astype(np.int32))], names=names)
+        sign = np.where(settled, np.uint64(0), sign).view(np.int64)
+        small = (pa.array(x.astype(t)) for x, t in ((start, np.int32), (count, np.int32), (np.where(settled, 0, place), np.int16)))
+        return pa.RecordBatch.from_arrays([pa.array(what), pa.array(key.view(np.int64)), pa.array(sign), pa.array(doc), pa.array(tag), *small], names=names)
 
     def run(batches):
         often, rows, n = shared.value, [], 0
         for b in slices(batches, limit=SLICE):
             docs_, tags = (np.asarray(b.column(c)).astype(np.int64) for c in ("doc", "tag"))
             for raw, starts, row, offset in pieces(b, length):
-                key, sign, begin, count = blocks(raw, starts, often, length, gram)
+                key, sign, begin, count, place = blocks(raw, starts, often, length, gram)
                 if not len(key):
                     continue
                 text = np.searchsorted(starts, begin, "right") - 1
                 of = row[text]
-                rows.append((key, sign, docs_[of], tags[of], begin - starts[text] + offset[text], count))
+                rows.append((key, sign, docs_[of], tags[of], begin - starts[text] + offset[text], count, place))
                 n += len(key)
             if n > CHUNK_ROWS:
                 yield settle(rows)
@@ -166,7 +178,7 @@ def anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
         if rows:
             yield settle(rows)
 
-    return docs.mapInArrow(run, "what int, key long, sign long, doc long, tag long, start int, count int")
+    return docs.mapInArrow(run, "what int, key long, sign long, doc long, tag long, start int, count int, place short")
 
 
 def _runs(starts: np.ndarray, *same: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -224,16 +236,33 @@ def compared(open_blocks: DataFrame, length: int) -> DataFrame:
     return open_blocks.repartition("key").sortWithinPartitions("key").mapInArrow(run, "doc long, tag long, start int, count int")
 
 
+def split_block(raw: bytes, key: int, start: int, count: int, place: int, length: int, core: int = CORE):
+    """Key, start and count of the parts of a block whose first string has the gram at `place`.
+
+    A part has the strings with the gram at `core` places in a row, counted
+    from a multiple of it; all of them hold the same bytes from the least such
+    place to what the last string's end leaves, and these make the part's key.
+    """
+    for part in range((place - count + 1) // core, place // core + 1):
+        last, first = max(place - count + 1, part * core), min(place, part * core + core - 1)  # the gram's places in the part's last and first string
+        begin = start + place - part * core
+        common = raw[begin : begin + length - core + 1]
+        yield xxhash.xxh64_intdigest(common, (key + part) & _MASK) - (1 << 63), start + place - first, first - last + 1
+
+
 def _bytes_of(joined: DataFrame, length: int) -> DataFrame:
-    """The bytes of each open block of each text."""
+    """The bytes of each open block of each text, and of each part of it under a hot key."""
 
     def run(batches):
         for b in slices(batches, "packed", SLICE):
             out = {k: [] for k in ("key", "doc", "tag", "start", "count", "bytes")}
-            for raw, doc, tag, found in zip(unpacked(b.column("packed")), b.column("doc").to_pylist(), b.column("tag").to_pylist(), b.column("open").to_pylist(), strict=True):
+            columns = (b.column(c).to_pylist() for c in ("doc", "tag", "open"))
+            for raw, doc, tag, found in zip(unpacked(b.column("packed")), *columns, strict=True):
                 for block in found:
-                    for k, v in (("key", block["key"]), ("doc", doc), ("tag", tag), ("start", block["start"]), ("count", block["count"]), ("bytes", raw[block["start"] : block["start"] + block["count"] + length - 1])):
-                        out[k].append(v)
+                    whole = block["key"], block["start"], block["count"]
+                    for key, start, count in split_block(raw, *whole, block["place"], length) if block["hot"] else (whole,):
+                        for column, value in zip(out.values(), (key, doc, tag, start, count, raw[start : start + count + length - 1]), strict=True):
+                            column.append(value)
             types = {"key": pa.int64(), "doc": pa.int64(), "tag": pa.int64(), "start": pa.int32(), "count": pa.int32(), "bytes": pa.binary()}
             yield pa.RecordBatch.from_arrays([pa.array(v, types[k]) for k, v in out.items()], names=list(out))
 
@@ -258,7 +287,7 @@ def kept_bytes(raw: bytes, ranges: list[tuple[int, int]], length: int) -> tuple[
     return b"".join(left), n_removed, n_spans
 
 
-def deduplicated(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, carry: bool = False) -> DataFrame:
+def deduplicated(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, carry: bool = False, hot_rows: int = HOT_ROWS) -> DataFrame:
     """Every document without the bytes covered by a string of `length` bytes that starts earlier too.
 
     Earlier: in a smaller doc_id, or before in the same document; strings are
@@ -279,11 +308,12 @@ def deduplicated(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, carry:
     carried = ["carried"] * carry
     found = anchors(rows.select("doc", "tag", "text"), length, gram)
     key, block = W.partitionBy("what", "key"), W.partitionBy("what", "key", "sign")
-    found = found.withColumns({"low": F.min("sign").over(key), "high": F.max("sign").over(key)}).withColumn("first", F.min(F.struct("doc", "start")).over(block))
+    found = found.withColumns({"low": F.min("sign").over(key), "high": F.max("sign").over(key), "hot": F.count("*").over(key) > hot_rows})
+    found = found.withColumn("first", F.min(F.struct("doc", "start")).over(block))
     settled = (F.col("what") == SETTLED) | (F.struct("doc", "start") > F.col("first"))
     found = found.where(settled | (F.col("low") != F.col("high"))).withColumn("settled", settled)
     place = F.struct("start", "count")
-    of_doc = checkpointed(found.groupBy("doc", "tag").agg(F.collect_list(F.when(F.col("settled"), place)).alias("settled"), F.collect_list(F.when(~F.col("settled"), F.struct("key", "start", "count"))).alias("open")))
+    of_doc = checkpointed(found.groupBy("doc", "tag").agg(F.collect_list(F.when(F.col("settled"), place)).alias("settled"), F.collect_list(F.when(~F.col("settled"), F.struct("key", "start", "count", "place", "hot"))).alias("open")))
 
     # both joins read one shuffle of the texts: the columns are alike, and those joined on never null
     whole = packed(rows).withColumns({"doc": F.coalesce("doc", F.lit(0)), "tag": F.coalesce("tag", F.lit(0))}).repartition(*_width(rows), "doc", "tag")

@@ -38,6 +38,34 @@ def test_equals_the_definition(odd_docs, docs, length, gram):
         assert sorted(map(tuple, found.collect()), key=str) == brute(rows, length)
 
 
+def test_split_keys_equal_the_definition(odd_docs):
+    """Every key of differing blocks is split, and nothing changes."""
+    rows = [(r["doc_id"], r["text"]) for r in odd_docs.collect()]
+    for length, gram in ((100, 24), (40, 8)):
+        found = repeated_bytes.deduplicated(odd_docs, length, gram, hot_rows=0)
+        assert sorted(map(tuple, found.collect()), key=str) == brute(rows, length)
+
+
+def test_parts_of_a_block_have_a_common_core():
+    rng = np.random.default_rng(2)
+    raw = bytes(rng.integers(97, 123, 400).astype(np.uint8))
+    for start, count, place in ((50, 60, 70), (3, 1, 0), (10, 77, 76), (90, 30, 29)):
+        parts = list(repeated_bytes.split_block(raw, 5, start, count, place, 100))
+        strings = [s for _, a, n in parts for s in range(a, a + n)]
+        assert sorted(strings) == list(range(start, start + count))
+        moved = list(repeated_bytes.split_block(b"#" * 9 + raw, 5, start + 9, count, place, 100))
+        assert [k for k, *_ in moved] == [k for k, *_ in parts]
+
+
+def test_a_text_of_several_pieces(spark):
+    rng = np.random.default_rng(1)
+    body = rng.integers(97, 123, repeated_bytes.PIECE + 50_000).astype(np.uint8).tobytes().decode()
+    at = repeated_bytes.PIECE - 150
+    docs = spark.createDataFrame([(1, body), (2, "x" * 99 + body[at : at + 300] + "y"), (3, body[:40])], "doc_id long, text string")
+    found = {r["doc_id"]: (r["n_removed"], r["n_spans"]) for r in repeated_bytes.deduplicated(docs).collect()}
+    assert found == {1: (0, 0), 2: (300, 1), 3: (0, 0)}
+
+
 def test_tables_of_the_driver(spark):
     df = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
     rows = [(r["doc_id"], r["text"]) for r in df.collect()]
@@ -59,7 +87,7 @@ def test_texts_cut_into_pieces(spark, monkeypatch):
     batch = pa.RecordBatch.from_arrays([pa.array([text, "short"])], names=["text"])
     whole = set()
     for raw, starts, row, offset in repeated_bytes.pieces(batch):
-        _, _, begin, count = repeated_bytes.blocks(raw, starts, None)
+        _, _, begin, count, _ = repeated_bytes.blocks(raw, starts, None)
         for b, n in zip(begin.tolist(), count.tolist()):
             whole.update((int(row[0]), int(offset[0]) + b + k) for k in range(n))
     assert whole == {(0, s) for s in range(len(text) - 99)}
