@@ -10,7 +10,8 @@ other has at any place, found by the hashes of all spans.
 
 Each document also meets its neighbour in descending order of ids: rows are
 dealt to ranges of ids, sorted there, and the first row of each range goes to
-the range before it too, so that one shuffle of the texts suffices.
+the range before it too, so that one shuffle of the texts suffices.  An id on
+very many rows is parted further.
 """
 
 from __future__ import annotations
@@ -19,13 +20,15 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from idlink.llm.common import packed, slices, unpacked
+from idlink.llm.common import packed, slices, small_batches, unpacked
 
 #: Moduli and bases of the two hashes.
 MODULI, BASES = (2147483647, 2147483629), (1103515245, 1297531781)
+#: Text bytes of a range of ids, about, where the table is large.
+RANGE_BYTES = 64 << 20
 #: Code points of the shortest passage that counts as shared at any place.
 SPAN = 32
 #: No hash of a span: those have 62 bits.
@@ -164,37 +167,82 @@ def edited(text: str, following: str) -> str:
     return text[: len(text) - half] + following[:half]
 
 
-def bucket_of(at: Column, cuts: list[int]) -> Column:
-    """How many of the sorted cuts are below."""
-    if not cuts:
-        return F.lit(0)
-    return F.aggregate(F.lit(cuts), F.lit(0), lambda n, c: n + (c < at).cast("int"))
+def dealt(rows: DataFrame, parts: int) -> DataFrame:
+    """`rows` (doc_id, text) with bucket and guest, about `parts` buckets that follow each other in descending (id, hash of the text).
 
+    An id that is on more rows than a bucket should have, the null one among
+    them, is parted by the hash.  The first row of each bucket is a guest of the
+    bucket before, and the very first of the last.  Counts by bucket come to the
+    driver, and bounds go to the tasks as arrays of a fixed size.
+    """
+    places = rows.select(F.coalesce("doc_id", F.lit(_FIRST)).alias("at"), F.xxhash64("text").alias("tie"))
+    cuts = places.agg(F.percentile_approx("at", [i / parts for i in range(1, parts)] or [0.5], 10_000)).first()[0] or []
+    # an id that is several cuts at once is hot: its rows are parted by as many
+    hot, times = np.unique(np.array(cuts, np.int64), return_counts=True)
+    parted = rows.sparkSession.sparkContext.broadcast((hot, np.where(times > 1, times, 1)))
+
+    def bucket(at: np.ndarray, tie: np.ndarray) -> np.ndarray:
+        """Numbers that grow with (at, tie): an id's own below or between cuts, or one of several of a cut's."""
+        hot, times = parted.value
+        after = np.searchsorted(hot, at, "left")
+        first = np.concatenate([[0], np.cumsum(times + 1)])
+        on = np.zeros(len(at), bool)
+        if len(hot):
+            on = hot[np.minimum(after, len(hot) - 1)] == at
+        share = ((tie.astype(np.int64).view(np.uint64) ^ np.uint64(1 << 63)) >> np.uint64(11)).astype(np.float64) / float(1 << 53)
+        inside = np.minimum((share * np.append(times, 1)[after]).astype(np.int64), np.append(times, 1)[after] - 1)
+        return first[after] + np.where(on, 1 + inside, 0)
+
+    def tops(batches):
+        best: dict[int, tuple[int, int]] = {}
+        for b in batches:
+            at, tie = (np.asarray(b.column(c)).astype(np.int64) for c in ("at", "tie"))
+            of = bucket(at, tie)
+            order = np.lexsort((tie, at, of))
+            last = np.flatnonzero(np.append(of[order][1:] != of[order][:-1], True)) if len(of) else []
+            for i in order[last].tolist():
+                best[int(of[i])] = max(best.get(int(of[i]), (_FIRST, _FIRST)), (int(at[i]), int(tie[i])))
+        yield pa.RecordBatch.from_arrays([pa.array(list(best), pa.int64()), pa.array([v[0] for v in best.values()], pa.int64()), pa.array([v[1] for v in best.values()], pa.int64())], names=["bucket", "at", "tie"])
+
+    heads = places.mapInArrow(tops, "bucket long, at long, tie long").groupBy("bucket").agg(F.max(F.struct("at", "tie")).alias("top")).select("bucket", "top.*").toArrow().sort_by("bucket")
+    numbers = np.asarray(heads["bucket"]).astype(np.int64)
+    taken = rows.sparkSession.sparkContext.broadcast((numbers, np.asarray(heads["at"]).astype(np.int64), np.asarray(heads["tie"]).astype(np.int64), np.roll(numbers, -1)))
+    names = ["doc_id", "at", "tie", "text", "bucket", "guest"]
+
+    def deal(batches):
+        numbers, top_at, top_tie, above = taken.value
+        for b in batches:
+            if not b.num_rows:
+                continue
+            at, tie = (np.asarray(b.column(c)).astype(np.int64) for c in ("at", "tie"))
+            of = bucket(at, tie)
+            k = np.searchsorted(numbers, of)
+            for rows_, bucket_, guest in ((np.arange(len(at)), of, 0), (np.flatnonzero((top_at[k] == at) & (top_tie[k] == tie)), above[k], 1)):
+                if len(rows_):
+                    part = b.take(pa.array(rows_))
+                    yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names[:4]), pa.array(bucket_[rows_]), pa.array(np.full(len(rows_), guest, np.int32))], names=names)
+
+    whole = small_batches(rows).select("doc_id", F.coalesce("doc_id", F.lit(_FIRST)).alias("at"), F.xxhash64("text").alias("tie"), "text")
+    return whole.mapInArrow(deal, "doc_id long, at long, tie long, text string, bucket long, guest int")
 
-def fingerprinted(docs: DataFrame, ranges: int | None = None) -> DataFrame:
-    """Fingerprints of every text and of its edited form, and how like they and the next text are.
 
-    The next document is the one of the next smaller id, after the last the
-    first.  A null text counts as empty; a null id comes after all others; rows
-    that repeat an id are taken in one fixed order.  Equal texts have
-    equal fingerprints, and two empty ones a likeness and covered share of 1.  Other columns are
-    ignored; an empty table gives no rows.
+def fingerprinted(docs: DataFrame, ranges: int | None = None) -> DataFrame:
+    """Fingerprints of every text and of its edited form, and how like they and the next text's are.
+
+    A text's fingerprint is its prefix arrays; the columns `fingerprint` and
+    `edited_fingerprint` hold their digest (the length and both last entries),
+    and likeness compares the arrays.  The next document is the one of the next
+    smaller id, after the last the first.  A null text counts as empty; a null
+    id comes after all others; rows that repeat an id are taken in the order of
+    a hash of their texts.  Texts of any length are read whole.  Equal texts
+    have equal fingerprints, and two empty ones a likeness and covered share of
+    1.  Other columns are ignored; an empty table gives no rows.
     """
     spark = docs.sparkSession
-    parts = ranges or 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    place = F.coalesce("doc_id", F.lit(_FIRST))
-    cuts = rows.select(place.alias("at")).agg(F.percentile_approx("at", [i / parts for i in range(1, parts)] or [0.5], 10_000)).first()[0] or []
-    cuts = sorted(set(cuts))
-    # the largest id of each range; the range of the ids above takes it as its last row's follower
-    tops = sorted((r["bucket"], r["top"]) for r in rows.select(place.alias("at")).withColumn("bucket", bucket_of(F.col("at"), cuts)).groupBy("bucket").agg(F.max("at").alias("top")).collect())
-    taker = {top: tops[(i + 1) % len(tops)][0] for i, (_, top) in enumerate(tops)}
-    rows = rows.withColumn("at", place).withColumn("bucket", bucket_of(F.col("at"), cuts))
-    extra = F.element_at(F.create_map(*(F.lit(x) for pair in taker.items() for x in pair)), F.col("at")) if taker else F.lit(None).cast("int")
-    own = F.struct(F.col("bucket").cast("int").alias("bucket"), F.lit(0).alias("guest"))
-    dealt = rows.withColumn("to", F.explode(F.array_compact(F.array(own, F.when(extra.isNotNull(), F.struct(extra.cast("int").alias("bucket"), F.lit(1).alias("guest")))))))
-    dealt = dealt.select("doc_id", "at", "text", F.col("to.bucket").alias("bucket"), F.col("to.guest").alias("guest"))
-    lined = packed(dealt).repartition(parts, "bucket").sortWithinPartitions("bucket", "guest", F.desc("at"), "packed")
+    size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    parts = ranges or max(4 * int(spark.conf.get("spark.sql.shuffle.partitions")), size // RANGE_BYTES)
+    lined = packed(dealt(rows, parts)).repartition(parts, "bucket").sortWithinPartitions("bucket", "guest", F.desc("at"), F.desc("tie"), "packed")
 
     def run(batches):
         held = None

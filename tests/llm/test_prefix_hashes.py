@@ -91,6 +91,25 @@ def test_edits_near_both_ends_and_shifted_text():
     assert a.covered(Prefixes(text + text)) == 0.5 and a.covered(Prefixes("z" * 2000)) == 0
 
 
+@pytest.mark.parametrize("ranges", [1, 4, 40])
+def test_repeated_and_null_ids_follow_one_order(spark, ranges):
+    """Half of the rows share an id and a fifth have none: every row has one follower, in one circle over all rows."""
+    from pyspark.sql import functions as F
+
+    rows = [(7 if i % 2 else None if i % 5 == 0 else i, f"text {i} " + "ab" * (i % 17)) for i in range(200)] + [(7, "twice"), (7, "twice"), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    ties = {r["text"]: r["tie"] for r in docs.select(F.coalesce("text", F.lit("")).alias("text"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("tie")).collect()}
+    line = sorted(((i if i is not None else -(1 << 63), ties[t or ""], i, t or "") for i, t in rows), reverse=True, key=lambda r: r[:2])
+    expected = []
+    for k, (_, _, i, text) in enumerate(line):
+        changed = prefix_hashes.edited(text, line[(k + 1) % len(line)][3])
+        expected.append((i, len(text), hashlib.sha256(changed.encode()).hexdigest()))
+    found = [(r["doc_id"], r["n_chars"], r["edited_sha256"]) for r in prefix_hashes.fingerprinted(docs, ranges).collect()]
+    assert sorted(found, key=str) == sorted(expected, key=str)
+    spread = prefix_hashes.dealt(docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")), 40).where("guest = 0").groupBy("bucket").count().agg(F.max("count")).first()[0]
+    assert spread < 30
+
+
 def test_odd_rows(spark, odd_docs, no_docs):
     assert prefix_hashes.fingerprinted(odd_docs).count() == odd_docs.count()
     assert prefix_hashes.fingerprinted(no_docs).collect() == []
