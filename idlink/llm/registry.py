@@ -54,6 +54,37 @@ def op6_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shingle_join.linked(table(spark, sf_dir, "documents"), size=4, percent=85).drop("tag")
 
 
+def _labels(rounds: int) -> str:
+    """The least doc_id reachable in `rounds` steps over links."""
+    out = "l0 AS (SELECT doc_id, doc_id AS l FROM sizes)"
+    for i in range(1, rounds + 1):
+        out += f""",
+l{i} AS (
+  SELECT p.doc_id, least(any_value(p.l), coalesce(min(q.l), any_value(p.l))) AS l
+  FROM l{i - 1} p LEFT JOIN links k ON k.x = p.doc_id LEFT JOIN l{i - 1} q ON q.doc_id = k.y GROUP BY p.doc_id)"""
+    return out
+
+
+OP6_SQL = rf"""
+WITH w AS (
+  SELECT doc_id, list_transform(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'),
+         lambda x: translate(x, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')) AS ws
+  FROM documents),
+sets AS (
+  SELECT doc_id, CASE WHEN len(ws) >= 4 THEN list_distinct(list_transform(range(1, len(ws) - 2), lambda i: array_to_string(ws[i:i + 3], ' ')))
+                      WHEN len(ws) > 0 THEN [array_to_string(ws, ' ')] ELSE [] END AS s
+  FROM w),
+sizes AS (SELECT doc_id, len(s) AS n FROM sets),
+each AS (SELECT doc_id, unnest(s) AS g FROM sets),
+pairs AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS n FROM each a JOIN each b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY 1, 2),
+near AS (
+  SELECT x, y FROM pairs p JOIN sizes a ON a.doc_id = x JOIN sizes b ON b.doc_id = y WHERE 100 * p.n >= 85 * (a.n + b.n - p.n)),
+links AS (SELECT x, y FROM near UNION ALL SELECT y, x FROM near),
+{_labels(10)}
+SELECT doc_id, n AS n_shingles, l AS component_id FROM sizes JOIN l10 USING (doc_id)
+"""
+
+
 def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.sharded(table(spark, sf_dir, "documents"), 24)
 
@@ -75,4 +106,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_url_cascade": OP4_SQL}
+    return {"op4_url_cascade": OP4_SQL, "op6_shingle_join": OP6_SQL}

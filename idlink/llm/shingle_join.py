@@ -9,6 +9,13 @@ verified once by its whole sets.
 Groups of near copies never expand into all pairs: a first round compares the
 nodes of a prefix shingle to its shortest one, and a second round compares
 what is then still apart, so that every link between components is looked at.
+There a shingle's nodes meet by ranges of their size, and those of a common
+shingle are dealt to salts: the shorter of a pair has one, the longer comes to
+each, so that no key holds more than about SALT_ROWS shorter ones.
+
+"Rare first" holds among the shingles counted as frequent; all others tie and
+go by their hash.  The suffix filter bounds the overlap of two sets by their
+counts in ranges of the hash, in place of parting them at a probe.
 """
 
 from __future__ import annotations
@@ -100,6 +107,13 @@ def _overlap(percent: int, a, b):
     return F.floor(((a + b) * percent + (99 + percent)) / F.lit(100 + percent) + F.lit(1e-9)).cast("int")
 
 
+def band(n, percent: int):
+    """The range of set sizes that n is in: of two sizes similar enough, the larger is in the same or the next."""
+    if percent >= 100:
+        return n.cast("int")
+    return F.floor(F.ln(n.cast("double")) / (float(np.log(100 / percent)) * 1.001)).cast("int")
+
+
 def by_range(h: np.ndarray) -> bytes:
     """How many hashes fall in each range, 255 for that or more."""
     bits = (min(MOST_RANGES, max(LEAST_RANGES, len(h) // 2)) - 1).bit_length()
@@ -163,7 +177,8 @@ def linked(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     more; component_id is the smallest doc_id reachable.  A null or wordless
     text has no shingle and links with nothing; nor does a row without an id,
     whose component is null.  Rows that repeat an id are judged each by its own
-    text.  Other columns are ignored; an empty table gives no rows.
+    text; texts of any length by all of their shingles.  Other columns are
+    ignored; an empty table gives no rows.
     """
     docs = texts(docs).withColumn("tag", F.xxhash64("text"))
     every = checkpointed(nodes(docs, size, percent))
@@ -190,14 +205,16 @@ def linked(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
 
     # what is still apart, by shingles that nodes of two components have in their prefixes
     placed = posed.select("h", "at", "n", "doc_id").join(done.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-    mixed_up = placed.groupBy("h").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low != high").select("h")
-    placed = checkpointed(placed.join(mixed_up, "h", "left_semi"))
+    mixed_up = placed.groupBy("h").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.ceil(F.count("*") / SALT_ROWS).cast("int").alias("parts"))
+    placed = checkpointed(placed.join(mixed_up.where("low != high").select("h", "parts"), "h").withColumn("band", band(F.col("n"), percent)))
     sketched = placed.join(sifted(sets.select("doc_id", "sketch"), placed.select("doc_id").distinct(), "doc_id"), "doc_id")
-    x, y = sketched.alias("x"), sketched.alias("y")
     c = F.col
+    x = sketched.withColumn("part", F.pmod(F.xxhash64("doc_id"), c("parts")).cast("int")).alias("x")
+    # the longer of a pair is of the shorter's band or of the next
+    y = sketched.withColumn("band", F.explode(F.array("band", c("band") - 1))).withColumn("part", F.explode(F.sequence(F.lit(0), c("parts") - 1))).alias("y")
     shorter = (c("x.n") < c("y.n")) | ((c("x.n") == c("y.n")) & (c("x.doc_id") < c("y.doc_id")))
     least = F.aggregate(F.zip_with("x.sketch", "y.sketch", lambda i, j: F.least(i, j).cast("int")), F.lit(0), lambda s, i: s + F.when(i == 127, F.lit(1 << 24)).otherwise(i))
-    alike = (c("x.h") == c("y.h")) & (c("x.component") != c("y.component")) & shorter & (100 * c("x.n") >= percent * c("y.n")) & (least >= _overlap(percent, c("x.n"), c("y.n")))
+    alike = (c("x.h") == c("y.h")) & (c("x.band") == c("y.band")) & (c("x.part") == c("y.part")) & (c("x.component") != c("y.component")) & shorter & (100 * c("x.n") >= percent * c("y.n")) & (least >= _overlap(percent, c("x.n"), c("y.n")))
     found = x.join(y, alike).groupBy(c("x.doc_id").alias("a"), c("y.doc_id").alias("b"), c("x.n").alias("n_a"), c("y.n").alias("n_b")).agg(F.count("*").alias("common"), F.max(possible(c("x.n"), c("x.at"), c("y.n"), c("y.at"))).alias("ok"))
     # what lies beyond the prefix that ends first can add no more than its set has left
     beyond = lambda n: F.floor(n * percent / 100 + F.lit(1 - 1e-9)) - 1

@@ -1,3 +1,4 @@
+import random
 import re
 from collections import Counter, defaultdict
 
@@ -52,6 +53,22 @@ def test_tables_of_the_driver(spark):
     assert found == brute(rows, 4, 85)
 
 
+def test_boilerplate_under_the_threshold_makes_few_candidates(spark, monkeypatch):
+    """Texts that share most of their words, but too few: few of their pairs are compared whole."""
+    rng, seen, verified = random.Random(3), [], shingle_join.verified
+    common = " ".join(f"w{i}" for i in range(100))
+    rows = [(i, common + " " + " ".join(f"u{i}x{rng.randrange(10**9)}" for _ in range(25 + i % 9))) for i in range(400)]
+
+    def counted(pairs, *rest):
+        seen.append(pairs.count())
+        return verified(pairs, *rest)
+
+    monkeypatch.setattr(shingle_join, "verified", counted)
+    monkeypatch.setattr(shingle_join, "SALT_ROWS", 50)
+    found = shingle_join.linked(spark.createDataFrame(rows, "doc_id long, text string"), 4, 85).collect()
+    assert all(r["component_id"] == r["doc_id"] for r in found) and sum(seen) < 4 * len(rows)
+
+
 def test_odd_rows(odd_docs, no_docs):
     rows = shingle_join.linked(odd_docs, 4, 85).collect()
     assert len(rows) == odd_docs.count()
