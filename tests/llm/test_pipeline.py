@@ -1,3 +1,6 @@
+import pathlib
+import urllib.parse
+
 import corpus_pipeline
 from idlink.llm import string_tiling
 
@@ -95,4 +98,8 @@ def test_rows_equal_plain_stages(spark):
 
 
 def test_run(spark):
-    assert set(corpus_pipeline.run(spark, "/root/testdata/sf0.001").columns) == {"doc_id", "n_tokens", "ids_sha256", "decoded_sha256"}
+    """Only the last stage's rows are left in the shared folder."""
+    out = corpus_pipeline.run(spark, "/root/testdata/sf0.001")
+    assert set(out.columns) == {"doc_id", "n_tokens", "ids_sha256", "decoded_sha256"}
+    files = [pathlib.Path(urllib.parse.urlparse(f).path) for f in out.inputFiles()]
+    assert [p.name for p in files[0].parents[1].iterdir()] == ["encoding"]
