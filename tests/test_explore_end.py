@@ -35,3 +35,20 @@ def test_history_grows_with_the_pages(spark, monkeypatch):
     monkeypatch.setattr(explore, "run", run)
     methods.QUERIES["explore_history"](spark, SF)
     assert asked["k"] == asked["pages"] // 5 and asked["whole"]
+
+
+def test_history_as_a_whole(spark):
+    """Rounds follow each other up to one that admits nothing; no section is admitted twice."""
+    rows = methods.QUERIES["explore_history"](spark, SF).orderBy("round").collect()
+    sizes = methods._learner(spark, SF, relative=False).sizes.selectExpr("count(section)", "sum(n_pages)").first()
+    assert [r["round"] for r in rows] == list(range(1, len(rows) + 1)) and rows[-1]["sections_new"] == 0
+    assert all(r["sections_new"] > 0 for r in rows[:-1]) and 0 < sum(r["sections_new"] for r in rows) <= sizes[0]
+    spent = [sum(r["pages_cost"] for r in rows[: n + 1]) for n in range(len(rows))]
+    assert [r["pages_total"] for r in rows] == spent and spent[-1] <= sizes[1]
+
+
+def test_bounds_as_a_whole(spark):
+    """A row for each bound and policy; six rounds at the least bound admit six sections at most."""
+    rows = methods.QUERIES["policy_budget_sweep"](spark, SF).collect()
+    assert {(r["policy"], r["bound"]) for r in rows} == {(p, b) for p in ("evidence_first", "uniform_random") for b in methods.BOUNDS} and len(rows) == 2 * len(methods.BOUNDS)
+    assert all(0 < r["sections"] <= 6 for r in rows if r["bound"] == min(methods.BOUNDS)) and all(r["idents"] > 0 for r in rows)

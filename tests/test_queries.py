@@ -13,7 +13,7 @@ from idlink.plans import methods, relational
 
 SF = "/root/testdata/sf0.001"
 QUERIES, SQL = {**methods.QUERIES, **relational.QUERIES}, {**methods.SQL, **relational.SQL}
-#: Those that take long run under the driver's own comparison alone; test_explore_end.py runs what is in them.
+#: Those that take long are run whole in test_explore_end.py.
 SLOW = {"explore_history", "policy_budget_sweep"}
 
 
