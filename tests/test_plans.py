@@ -1,6 +1,9 @@
 """What plans must not do on large tables."""
 
-from idlink.plans import relational
+import pytest
+
+from idlink.plans import methods, relational
+from idlink.sources import tables
 
 SF = "/root/testdata/sf0.001"
 
@@ -11,3 +14,11 @@ def plan(df):
 
 def test_salted_parts_are_not_sent_whole(spark):
     assert "BroadcastHashJoin" not in plan(relational.QUERIES["join_salted"](spark, SF))
+
+
+@pytest.mark.parametrize(("module", "name", "of"), [(methods, "basket_pairs", "events")])
+def test_reads_its_table(spark, monkeypatch, module, name, of):
+    read = []
+    monkeypatch.setattr(module, "table", lambda s, d, n, *cols: read.append(n) or tables.table(s, d, n, *cols))
+    assert module.QUERIES[name](spark, SF).count() > 0
+    assert read == [of]
