@@ -16,7 +16,7 @@ def test_salted_parts_are_not_sent_whole(spark):
     assert "BroadcastHashJoin" not in plan(relational.QUERIES["join_salted"](spark, SF))
 
 
-@pytest.mark.parametrize(("module", "name", "of"), [(methods, "basket_pairs", "events"), (relational, "recursive_seq", "lineitem")])
+@pytest.mark.parametrize(("module", "name", "of"), [(methods, "basket_pairs", "events"), (relational, "recursive_seq", "lineitem"), (methods, "worked_beliefs", "events")])
 def test_reads_its_table(spark, monkeypatch, module, name, of):
     read = []
     monkeypatch.setattr(module, "table", lambda s, d, n, *cols: read.append(n) or tables.table(s, d, n, *cols))
