@@ -16,6 +16,7 @@ compute the same probabilities.
 
 from __future__ import annotations
 
+from bisect import bisect_right
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -33,8 +34,10 @@ EDGE, WIDE = 1, 1 << 11
 SYMBOLS = WIDE + (0x110000 >> 11)
 #: Most grams, summed over languages, that tasks are sent; models of more stay tables and are joined.
 MOST_SENT = 2_000_000
-#: Rows that the rejection limit is calibrated on, at most, and the share of them that it accepts.
-CALIBRATION, ACCEPTED = 1500, 0.995
+#: The share of training texts that the rejection limit accepts.
+ACCEPTED = 0.995
+#: Ranges that values are counted in at once, and values that the driver sorts, to find one of a given rank.
+RANGES, SORTED = 4096, 4096
 #: Words whose sums a worker remembers.
 MEMORY = 300_000
 #: How sharply the score falls with the lead of the best language in nats a symbol.
@@ -309,12 +312,42 @@ def entropies(docs: DataFrame, models: Models | Tables) -> DataFrame:
     return by_slice(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), make, schema)
 
 
-def rejection_limit(docs: DataFrame, models: Models | Tables, parts: int = 4, held_out: int = 2) -> float:
-    """The entropy that all but a few of the training texts stay under; infinite without any."""
-    ids = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where((fold(F.col("doc_id"), parts) != held_out) & F.col("doc_id").isNotNull()).orderBy(F.xxhash64(F.lit(3), "doc_id"), "doc_id").limit(CALIBRATION)
-    chosen = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(ids.distinct()), "doc_id")
-    limit = entropies(chosen, models).agg(F.percentile("entropy", F.lit(ACCEPTED))).first()[0]
-    return float("inf") if limit is None else float(limit)
+def percentile(rows: DataFrame, column: str, share: float) -> float | None:
+    """The exact percentile over all values, with what F.percentile() gives between two; null without any.
+
+    F.percentile() gathers all values in one task.  Here they are counted in
+    ranges, and again within the one range that holds the rank, until it has few.
+    """
+    x = F.col(column)
+    n, low, high = rows.agg(F.count(x), F.min(x), F.max(x)).first()
+    if not n:
+        return None
+    at = share * (n - 1)
+    rank, before = int(at), 0
+    inside = n
+    while low < high and inside > SORTED:
+        place = F.least(F.floor((x - F.lit(low)) / F.lit((high - low) / RANGES)), F.lit(RANGES - 1)).alias("range")
+        for _, inside, low, high in sorted(map(tuple, rows.where(x.between(low, high)).groupBy(place).agg(F.count(x), F.min(x), F.max(x)).collect())):  # noqa: B007
+            if before + inside > rank:
+                break
+            before += inside
+    value, upto = low, before + inside
+    if low < high:
+        values = sorted(r[0] for r in rows.where(x.between(low, high)).select(column).collect())
+        value, upto = values[rank - before], before + bisect_right(values, values[rank - before])
+    if at == rank or rank + 1 < upto:
+        return float(value)
+    return float(value + (at - rank) * (rows.where(x > F.lit(value)).agg(F.min(x)).first()[0] - value))
+
+
+def rejection_limit(found: DataFrame, parts: int = 4, held_out: int = 2) -> float:
+    """The entropy that all but a few of the training texts, of all of them, stay under; infinite without any.
+
+    found: what entropies() gives.
+    """
+    training = found.where((fold(F.col("doc_id"), parts) != held_out) & F.col("doc_id").isNotNull())
+    limit = percentile(training, "entropy", ACCEPTED)
+    return float("inf") if limit is None else limit
 
 
 def identified(docs: DataFrame) -> DataFrame:
@@ -322,13 +355,15 @@ def identified(docs: DataFrame) -> DataFrame:
 
     docs: doc_id, text and lang; lang is read of training rows alone (crc32 of
     the id, modulo 4, not 2) and other columns never.  All grams of all
-    training rows count, however many there are.  Texts are read whole, however
+    training rows count, however many there are, and so do all training texts for
+    the limit of rejection.  Texts are read whole, however
     long, by their distinct words.  A null text, one without
     letters, or any text where no training row names a language, is `und` with
     score 0 and no entropy.  Ties go to the language first in order.  Equal
     texts get equal results; an empty table gives no rows.
     """
     models = learned(docs)
-    limit = rejection_limit(docs, models)
+    found = checkpointed(entropies(docs, models))
+    limit = rejection_limit(found)
     held_out = fold(F.col("doc_id"), 4) == 2
-    return entropies(docs, models).select("doc_id", held_out.alias("held_out"), "lang_pred", "score", "entropy", F.coalesce(F.col("entropy") > limit, F.lit(True)).alias("rejected"))
+    return found.select("doc_id", held_out.alias("held_out"), "lang_pred", "score", "entropy", F.coalesce(F.col("entropy") > limit, F.lit(True)).alias("rejected"))

@@ -261,3 +261,26 @@ def test_quality_column_equals_its_rules_by_hand(spark, docs, tables):
     for r in found:
         total = intercept + sum(w for w, rule in rules if all(r[n] <= cut if sign == "<=" else r[n] > cut for n, sign, cut in rule))
         assert r["_score"] == pytest.approx(1 / (1 + math.exp(-total)))
+
+
+@pytest.mark.parametrize("share", [0.0, 0.31, 0.5, 0.995, 1.0])
+def test_percentile_of_all_values(spark, monkeypatch, share):
+    from pyspark.sql import functions as F
+
+    monkeypatch.setattr(language_models, "RANGES", 7)
+    monkeypatch.setattr(language_models, "SORTED", 20)
+    rows = spark.range(3000).select((F.when(F.col("id") % 5 == 0, F.lit(2.5)).when(F.col("id") % 7 > 0, F.rand(1) ** 3 * 9)).alias("x")).localCheckpoint()
+    expected = rows.agg(F.percentile("x", F.lit(share))).first()[0]
+    assert language_models.percentile(rows, "x", share) == pytest.approx(expected, rel=1e-12)
+    assert language_models.percentile(rows.where("x > 99"), "x", share) is None
+    assert language_models.percentile(rows.where("x = 2.5"), "x", share) == 2.5
+
+
+def test_language_rejection_limit_is_of_all_training_texts(spark):
+    from pyspark.sql import functions as F
+
+    docs = spark.range(3000).select(F.col("id").alias("doc_id"), F.translate(F.hex(F.xxhash64("id")), "0123456789", "ghijklmnop").alias("text"), F.lit("en").alias("lang"))
+    rows = language_models.identified(docs).where("not held_out")
+    found = language_models.entropies(docs, language_models.learned(docs))
+    limit = found.join(rows.select("doc_id"), "doc_id").agg(F.percentile("entropy", F.lit(language_models.ACCEPTED))).first()[0]
+    assert {r.doc_id for r in rows.where("rejected").collect()} == {r.doc_id for r in found.join(rows.select("doc_id"), "doc_id").where(F.col("entropy") > limit).collect()}
