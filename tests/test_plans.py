@@ -22,3 +22,8 @@ def test_reads_its_table(spark, monkeypatch, module, name, of):
     monkeypatch.setattr(module, "table", lambda s, d, n, *cols: read.append(n) or tables.table(s, d, n, *cols))
     assert module.QUERIES[name](spark, SF).count() > 0
     assert read == [of]
+
+
+def test_senses_stop_at_what_the_belief_filter_keeps(spark, monkeypatch):
+    monkeypatch.setattr(methods.resolve, "reliable", None)
+    assert methods.QUERIES["senses"](spark, SF).count() > 0
