@@ -24,7 +24,7 @@ def test_equals_the_plain_choice(spark, common):
     frequency = tokens.document_frequency(tokens.exploded(applied))
     assert sorted(map(tuple, tokens.page_frequency(nested).collect())) == sorted(map(tuple, frequency.select("token", "pages").collect()))
     plain = select.choose(tokens.exploded(rules.of(rules.validate(applied, min_distinct=0.9), applied)), frequency)
-    got = select.choose_dealt(nested.repartition("section"), frequency, common)
+    got = select.choose_nested(select.validated(nested.repartition("section")), frequency, common)
     assert got.columns == plain.columns and plain.count() > 60
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, plain.collect()))
 
