@@ -26,3 +26,8 @@ def test_a_round_writes_only_what_it_adds(spark, monkeypatch):
     assert {tuple(r) for r in explore.matches(explore._outside(seen, done)).collect()} == {("b", 1), ("c", 1)}
     seen = explore._gathered(seen, hits(("b", 6)), done, explore.TOGETHER)
     assert sorted(map(tuple, seen.collect())) == [("b", 3), ("b", 6), ("c", 5)]
+
+
+def test_filter_quality_writes_no_long_table_as_rows(spark, monkeypatch):
+    monkeypatch.setattr(methods, "materialised", None)
+    assert methods.QUERIES["filter_quality"](spark, SF).count() == 4 * len(methods.NOISES)
